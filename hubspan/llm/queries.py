@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from hubspan.llm import contamination, simhash
+from hubspan.llm import contamination, mixing, sharding, simhash
 
 QUERIES = {
     "op4_simhash_groups": simhash.op4_simhash_groups,
+    "op6_mixing": mixing.op6_mixing,
     "op7_decontamination": contamination.op7_decontamination,
+    "op8_sharding": sharding.op8_sharding,
 }
 
 ORACLES = {
+    "op6_mixing": mixing.OP6_SQL,
     "op7_decontamination": contamination.OP7_SQL,
 }
