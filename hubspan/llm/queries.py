@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from hubspan.llm import contamination, mixing, sharding, simhash
+from hubspan.llm import contamination, extraction, mixing, sharding, simhash, syncmers, warc
 
 QUERIES = {
+    "op2_syncmers": syncmers.op2_syncmers,
+    "op3_extraction": extraction.op3_extraction,
     "op4_simhash_groups": simhash.op4_simhash_groups,
     "op6_mixing": mixing.op6_mixing,
     "op7_decontamination": contamination.op7_decontamination,
     "op8_sharding": sharding.op8_sharding,
+    "op10_warc": warc.op10_warc,
 }
 
 ORACLES = {
