@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from hubspan.llm import contamination, extraction, mixing, sharding, simhash, syncmers, warc
+from hubspan.llm import contamination, extraction, mixing, sharding, simhash, suffixes, syncmers, warc
 
 QUERIES = {
+    "op1_suffix_dedup": suffixes.op1_suffix_dedup,
     "op2_syncmers": syncmers.op2_syncmers,
     "op3_extraction": extraction.op3_extraction,
     "op4_simhash_groups": simhash.op4_simhash_groups,
