@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from hubspan.llm import contamination, extraction, mixing, sharding, simhash, suffixes, syncmers, warc
+from hubspan.llm import contamination, extraction, language, mixing, sharding, simhash, suffixes, syncmers, warc
 
 QUERIES = {
     "op1_suffix_dedup": suffixes.op1_suffix_dedup,
@@ -12,6 +12,7 @@ QUERIES = {
     "op6_mixing": mixing.op6_mixing,
     "op7_decontamination": contamination.op7_decontamination,
     "op8_sharding": sharding.op8_sharding,
+    "op9_language": language.op9_language,
     "op10_warc": warc.op10_warc,
 }
 

@@ -12,7 +12,7 @@ from hubspan.scratch import cut
 SHARDS = 16
 ROUNDS = 12
 #: Rows that one window numbers, about.
-CHUNK = 10_000
+CHUNK = 1_000
 
 
 def _literal(spark, rows: list[dict], shape: str) -> DataFrame:
