@@ -198,8 +198,8 @@ def op4_simhash_groups(spark, sf_dir: str) -> DataFrame:
 
 
 def keep_first(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each near-duplicate group the row with the smallest doc_id stays. Copies by row (equal doc_id and text) count once."""
-    found = near_duplicates(docs.select("doc_id", "text"))
-    first = found.where(F.col("id").eqNullSafe(F.col("component_id"))).select(F.col("id").alias("_id")).distinct()
-    kept = docs.join(first, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    """Pipeline stage: of each near-duplicate group the row with the smallest doc_id stays. `docs` is a stored table, so that row numbers hold."""
+    rows = docs.withColumn("_row", F.struct("doc_id", F.monotonically_increasing_id().alias("row")))
+    found = near_duplicates(rows.select("_row", "text"), id_col="_row")
+    first = found.where(F.col("id") == F.col("component_id")).select(F.col("id")["row"].alias("_kept"))
+    return rows.join(first, F.col("_row")["row"] == F.col("_kept"), "left_semi").select(*docs.columns)
