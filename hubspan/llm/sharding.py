@@ -112,9 +112,7 @@ def shard(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shard
     rest = F.array(*[F.struct(F.lit(s).alias("shard"), F.lit(n).cast("long").alias("n")) for s, n in enumerate(free)])
     row = rows.join(plans.withColumnRenamed("g", "pg"), F.col("g") == F.col("pg"), "left")
     row = row.withColumn("total", F.coalesce("total", F.lit(sum(free)).cast("long"))).withColumn("one", F.lit(1).cast("long")).withColumn("_order", F.struct(F.xxhash64(F.lit(2), "id", "g"), "id", "g"))
-    row = row.drop("parts")
-    numbered = _upto(row, ["pg"], F.pmod(F.xxhash64(F.lit(3), "id", "g"), F.floor(F.col("total") / CHUNK) + 1), "one")
-    numbered = numbered.join(plans.select(F.col("g").alias("qg"), "parts"), F.col("pg") == F.col("qg"), "left").withColumn("parts", F.coalesce("parts", rest))
+    numbered = _upto(row, ["pg"], F.pmod(F.xxhash64(F.lit(3), "id", "g"), F.floor(F.col("total") / CHUNK) + 1), "one").withColumn("parts", F.coalesce("parts", rest))
     ends = F.transform("parts", lambda p, i: F.struct(F.aggregate(F.slice("parts", 1, i + 1), F.lit(0).cast("long"), lambda a, x: a + x["n"]).alias("upto"), p["shard"].alias("shard")))
     found = F.element_at(F.filter(ends, lambda e: e["upto"] > F.col("before")), 1)["shard"]
     placed = cut(numbered.select("id", "size", "text_crc32", "g", found.alias("shard"), "one", "_order"))
