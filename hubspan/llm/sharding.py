@@ -36,8 +36,7 @@ def propagate(groups: DataFrame, caps: list[int], rounds: int = ROUNDS) -> DataF
     """(g, shard, n): how many rows of each linked group a shard holds in the end.
 
     `groups` has (g, n), n at least 2. Rows begin dealt evenly. In each round a group's label is the shard, among those with room, that holds most of it; its rows elsewhere
-    that have fewer neighbours around them want to move there. Between two shards as many rows move one way as the other, and beyond these as many as the room allows. No shard
-    ever exceeds its quota (`caps`); a round that moves nothing ends it. Only counts by group and shard are kept: a group of any size is at most one row a shard.
+    that have fewer neighbours around them want to move there. As many move as leave every shard, with its own leaving rows gone, within its room. No shard ever exceeds its quota (`caps`); a round that moves nothing ends it. Only counts by group and shard are kept: a group of any size is at most one row a shard.
     """
     spark, shards = groups.sparkSession, len(caps)
     total = groups.agg(F.count(F.lit(1)).alias("k"), F.coalesce(F.sum("n"), F.lit(0)).alias("rows")).first()
@@ -73,22 +72,24 @@ def propagate(groups: DataFrame, caps: list[int], rounds: int = ROUNDS) -> DataF
 
 
 def _quotas(flows: dict, room: list[int]) -> dict:
-    """How many rows may move from shard to shard: swaps, and for the rest a share of the room."""
-    swaps = {k: min(n, flows.get((k[1], k[0]), 0)) for k, n in flows.items()}
-    over = {k: n - swaps[k] for k, n in flows.items()}
-    out = {}
-    for to, free in enumerate(room):
-        into = sum(n for k, n in over.items() if k[1] == to)
-        for k in (k for k in flows if k[1] == to):
-            out[k] = swaps[k] + (min(over[k], max(free, 0) * over[k] // into) if into else 0)
-    # Room for a few rows only would round to nothing.
-    for to, free in enumerate(room):
-        spare = max(free, 0) - sum(out[k] - swaps[k] for k in flows if k[1] == to)
-        for k in sorted((k for k in flows if k[1] == to), key=lambda k: -over[k]):
-            more = min(max(spare, 0), flows[k] - out[k])
-            out[k] += more
-            spare -= more
-    return out
+    """How many rows may move from shard to shard: as many as are asked for, less what would leave a shard with more than its room after its own rows have gone. What is cut from a
+    shard's arrivals keeps rows in the shards they come from, so this repeats until it holds for all."""
+    out = dict(flows)
+    while True:
+        net = [0] * len(room)
+        for (p, q), n in out.items():
+            net[q] += n
+            net[p] -= n
+        full = [s for s, n in enumerate(net) if n > max(room[s], 0)]
+        if not full:
+            return out
+        for s in full:
+            excess, into = net[s] - max(room[s], 0), [k for k in out if k[1] == s and out[k]]
+            total = sum(out[k] for k in into)
+            for k in sorted(into, key=lambda k: -out[k]):
+                less = min(excess, -(-out[k] * (net[s] - max(room[s], 0)) // total))
+                out[k] -= less
+                excess -= less
 
 
 def shard(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shards: int = SHARDS, rounds: int = ROUNDS) -> DataFrame:
