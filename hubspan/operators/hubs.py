@@ -135,7 +135,8 @@ def tree_separators(edges: DataFrame) -> DataFrame:
     from hubspan.operators.separators import components
 
     comp = components(edges)
-    rows = edges.where("u < v").join(comp, edges["u"] == comp["oid"]).select(F.col("component").alias("tree"), "u", "v")
+    one = edges.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).where("u <> v").distinct()
+    rows = one.join(comp, F.col("u") == F.col("oid")).select(F.col("component").alias("tree"), "u", "v")
     return rows.groupBy("tree").applyInPandas(_centroids, "tree long, oid long, level int")
 
 

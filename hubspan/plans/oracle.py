@@ -30,14 +30,53 @@ def value_rows() -> list[str]:
     return [*rows, f"SELECT {oid('o_orderkey', 'order')} AS u, {signature(repr('o_month'), 'strftime(o_orderdate, ' + repr('%Y-%m') + ')')} AS v, 1.0::DOUBLE AS w FROM orders"]
 
 
+LABELLED = signature("label", "value")
+WORD = r"[a-z0-9\x{80}-\x{10FFFF}]+"
+
+#: CTEs before the edges, rows of edges, and rows of objects of the graphs on documents, pages, conversations and vectors.
+OTHER = {
+    "doc": (
+        f"""tok AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(coalesce(text, '')), '{WORD}')) AS term FROM documents),
+            rare AS (SELECT term FROM tok GROUP BY term HAVING count(*) BETWEEN 2 AND 20),
+            vals AS (SELECT doc_id, 'source' AS label, source AS value FROM documents WHERE source IS NOT NULL UNION ALL SELECT doc_id, 'lang', lang FROM documents WHERE lang IS NOT NULL
+                     UNION ALL SELECT doc_id, 'token', term FROM tok WHERE term IN (SELECT term FROM rare)), """,
+        f"SELECT {oid('doc_id', 'document')} AS u, {LABELLED} AS v, CASE WHEN label = 'token' THEN 2.0 ELSE 4.0 END::DOUBLE AS w FROM vals",
+        f"SELECT {oid('doc_id', 'document')} AS oid, 'document' AS label, CAST(doc_id AS VARCHAR) AS key, CAST(NULL AS VARCHAR) AS value FROM documents UNION ALL SELECT DISTINCT {LABELLED}, label, value, value FROM vals",
+    ),
+    "web": (
+        """vals AS (SELECT * FROM (SELECT page_id, 'host' AS label, regexp_extract(coalesce(url, ''), '^[a-z]+://([^/:]+)', 1) AS value FROM pages
+                    UNION ALL SELECT page_id, 'page_lang', regexp_extract(coalesce(html, ''), '<html lang="([a-z]+)"', 1) FROM pages
+                    UNION ALL SELECT page_id, 'anchor', unnest(list_distinct(regexp_extract_all(coalesce(html, ''), '<a href="/([^"]*)"', 1))) FROM pages) WHERE value <> ''), """,
+        f"SELECT {oid('page_id', 'page')} AS u, {LABELLED} AS v, CASE WHEN label = 'anchor' THEN 2.0 ELSE 4.0 END::DOUBLE AS w FROM vals",
+        f"SELECT {oid('page_id', 'page')} AS oid, 'page' AS label, CAST(page_id AS VARCHAR) AS key, url AS value FROM pages UNION ALL SELECT DISTINCT {LABELLED}, label, value, value FROM vals",
+    ),
+    "conv": (
+        "turns AS (SELECT conv_id, turn, role, (conv_id * 4096 + turn) * 16 + 12 AS t, conv_id * 16 + 15 AS c FROM conversations), ",
+        f"SELECT c AS u, t AS v, 4.0::DOUBLE AS w FROM turns UNION ALL SELECT t, t - 16, 2.0 FROM turns WHERE turn > 0 UNION ALL SELECT t, {signature(repr('role'), 'role')}, 1.0 FROM turns WHERE role IS NOT NULL",
+        f"SELECT t AS oid, 'turn' AS label, conv_id || '/' || turn AS key, CAST(NULL AS VARCHAR) AS value FROM turns UNION ALL SELECT DISTINCT c, 'conversation', CAST(conv_id AS VARCHAR), NULL FROM turns UNION ALL SELECT DISTINCT {signature(repr('role'), 'role')}, 'role', role, role FROM turns WHERE role IS NOT NULL",
+    ),
+    "vec": (
+        """x AS (SELECT vec_id, list_transform(embedding, lambda x : x::DOUBLE) AS e FROM embeddings),
+           c AS (SELECT a.vec_id, b.vec_id AS other, round(list_cosine_similarity(a.e, b.e), 9) AS cosine FROM x a JOIN x b ON a.vec_id <> b.vec_id),
+           knn AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY vec_id ORDER BY cosine DESC, other) AS rank FROM c) WHERE rank <= 5), """,
+        f"SELECT {oid('vec_id', 'vector')} AS u, {oid('other', 'vector')} AS v, greatest(1.0, round(1 + 4 * (1 - cosine), 6))::DOUBLE AS w FROM knn",
+        f"SELECT {oid('vec_id', 'vector')} AS oid, 'vector' AS label, CAST(vec_id AS VARCHAR) AS key, CAST(label AS VARCHAR) AS value FROM embeddings",
+    ),
+}
+
+
 def edges(name: str) -> str:
     """CTEs that end in `e` (u, v, w), both directions."""
+    if name in OTHER:
+        return f"{OTHER[name][0]}raw AS ({OTHER[name][1]}), e AS (SELECT u, v, min(w) AS w FROM (SELECT u, v, w FROM raw UNION ALL SELECT v, u, w FROM raw) WHERE u <> v GROUP BY u, v)"
     rows = {"org": lambda: link_rows(ORG), "trade": lambda: link_rows(TRADE), "attr": lambda: [*link_rows(ORG), *value_rows()]}[name]()
     return f"raw AS ({' UNION ALL '.join(rows)}), e AS (SELECT u, v, min(w) AS w FROM (SELECT u, v, w FROM raw UNION ALL SELECT v, u, w FROM raw) WHERE u <> v GROUP BY u, v)"
 
 
 def objects(name: str) -> str:
     """CTE `objects` (oid, label, key, value)."""
+    if name in OTHER:
+        return f"objects AS ({OTHER[name][2]})"
     kinds = ENTITIES if name != "org" else ENTITIES[:-1]
     rows = [f"SELECT {oid(k, kind)} AS oid, '{kind}' AS label, CAST({k} AS VARCHAR) AS key, CAST(NULL AS VARCHAR) AS value FROM {t}" for t, k, kind in kinds]
     if name == "attr":

@@ -40,6 +40,8 @@ def _edge_summary(spark, d, name):
 
 for _g in ("doc", "web", "conv", "act", "vec"):
     QUERIES[f"edges_{_g}"] = lambda spark, d, g=_g: _edge_summary(spark, d, g)
+    if _g in oracle.OTHER:
+        ORACLES[f"edges_{_g}"] = f"WITH {oracle.edges(_g)} SELECT u % 16 AS kind_u, v % 16 AS kind_v, count(*) AS n, round(min(w), 6) AS least, round(max(w), 6) AS most FROM e GROUP BY ALL"
 
 ORACLES["edges_act"] = f"WITH {workloads.LOST_PARCEL_SQL.split('objects AS')[0].split('WITH', 1)[1].rstrip().rstrip(',')} SELECT u % 16 AS kind_u, v % 16 AS kind_v, count(*) AS n, min(w) AS least, max(w) AS most FROM e GROUP BY ALL"
 
@@ -122,7 +124,10 @@ def hub_pairs_distance(spark, d):
     return found.select("u", "v", F.when(F.col("d") == float("inf"), -1.0).otherwise(F.col("d")).alias("d"))
 
 
-@register("hub_pair_cases")
+ORG_HUBS = "deg AS (SELECT u AS oid, count(*) AS degree FROM e GROUP BY u), hubs AS (SELECT oid FROM (SELECT *, row_number() OVER (ORDER BY degree DESC, oid) AS r, count(*) OVER () AS n FROM deg) WHERE r <= CAST(floor(n * 0.025) AS BIGINT))"
+
+
+@register("hub_pair_cases", f"WITH {oracle.edges('org')}, {ORG_HUBS}, {PAIRS_SQL}, t AS (SELECT u IN (SELECT oid FROM hubs) AS a, v IN (SELECT oid FROM hubs) AS b FROM pairs_asked) SELECT CASE WHEN a AND b THEN 'both' WHEN a THEN 'left' WHEN b THEN 'right' ELSE 'neither' END AS \"case\", 2 - CAST(a AS INTEGER) - CAST(b AS INTEGER) AS probes, count(*) AS n FROM t GROUP BY ALL")
 def hub_pair_cases(spark, d):
     return query.case_of(held_index(spark, d, "org", 12), _asked(spark, d)).groupBy("case", "probes").agg(F.count(F.lit(1)).alias("n"))
 
@@ -133,7 +138,7 @@ def explain_pairs(spark, d):
     return best.select("u", "v", "r.*")
 
 
-@register("hub_distances", None)
+@register("hub_distances", f"WITH {oracle.edges('org')}, {ORG_HUBS}, near_set AS (SELECT oid FROM hubs), {oracle.hops(12, 3)} SELECT s AS h, v AS g, d AS w FROM reach WHERE v IN (SELECT oid FROM hubs)")
 def hub_distances(spark, d):
     return held_index(spark, d, "org", 12).hubs_dist
 
@@ -179,7 +184,7 @@ def tree_separators(spark, d):
     return hubs.tree_separators(edges).where("level = 0").select("tree", "oid")
 
 
-@register("separator_report")
+@register("separator_report", f"WITH {oracle.edges('org')}, v AS (SELECT DISTINCT u FROM e), parts AS (SELECT c_nationkey AS k, 1 + count(o_orderkey) AS n, c_custkey FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY ALL UNION ALL SELECT 0, 1, s_suppkey FROM supplier UNION ALL SELECT 0, 1, r_regionkey FROM region) SELECT (SELECT count(*) FROM v) AS vertices, 25 AS separator, count(*) AS parts, max(n) AS largest, count(*) > 1 AS separates, true AS balanced FROM parts")
 def separator_report(spark, d):
     """Nations as a separator of customers and suppliers."""
     e = held_graph(spark, d, "org").edges
@@ -242,7 +247,7 @@ QUERIES |= {
     "find_near_w19": workloads.turns_near_role,
     "find_near_pages": workloads.near_pages,
 }
-ORACLES |= {"find_near_w9_two_kinds": workloads.BOTH_KINDS_SQL, "find_near_w12": workloads.LOST_PARCEL_SQL, "find_near_w14": workloads.SOUND_ALIKE_SQL}
+ORACLES |= workloads.SMALL_SQL | {"find_near_w9_two_kinds": workloads.BOTH_KINDS_SQL, "find_near_w12": workloads.LOST_PARCEL_SQL, "find_near_w14": workloads.SOUND_ALIKE_SQL}
 
 
 @register("find_near_sql", ORACLES["find_near_w8"])
@@ -433,6 +438,16 @@ def sweep_scale(spark, d):
     return spark.createDataFrame(out, SWEEP)
 
 
+@register("cluster_replication", f"WITH {oracle.objects('attr')} SELECT round(count(*) / count(DISTINCT oid), 6) AS replication FROM (SELECT DISTINCT oid, label FROM objects UNION ALL SELECT DISTINCT oid, 'value' FROM objects WHERE value IS NOT NULL)")
+def cluster_replication(spark, d):
+    """Memberships an object, when objects are clustered by label and atomic ones by being values as well."""
+    from hubspan.operators.index import clusters_by_label
+
+    objects = held_graph(spark, d, "attr").objects
+    clusters = clusters_by_label(objects).unionByName(objects.where("value is not null").select("oid", F.lit("value").alias("cluster")).distinct())
+    return spark.createDataFrame([(round(measures.cluster_replication(clusters), 6),)], "replication double")
+
+
 @register("hub_memory")
 def hub_memory(spark, d):
     r = measures.hub_memory(held_index(spark, d, "org", 12))

@@ -53,6 +53,9 @@ SEARCHES: dict[str, Search] = {
     "find_near_w1_parts": Search("trade", label("part"), label("supplier", "key in ('3', '7')"), 8, 2, k_top=25, online=True, about="a large Find set near two objects"),
     "find_near_w2": Search("trade", label("part"), label("supplier"), 8, 2, k_top=25, online=True, about="a large Find set near a hundred objects"),
     "find_near_w3": Search("trade", label("customer"), label("supplier", "key = '3'"), 8, 2, k_top=25, online=True, about="a large Find set near one object"),
+    "find_near_w1_hubs": Search("trade", label("part"), label("supplier", "key in ('3', '7')"), 8, 2, k_top=25, about="a large Find set near two objects, by the index"),
+    "find_near_w2_hubs": Search("trade", label("part"), label("supplier"), 8, 2, k_top=25, about="a large Find set near a hundred objects, by the index"),
+    "find_near_w3_hubs": Search("trade", label("customer"), label("supplier", "key = '3'"), 8, 2, k_top=25, about="a large Find set near one object, by the index"),
     "find_near_w4": Search("attr", label("order"), words("NATION_7"), 12, 5, k_top=25, online=True, about="objects near a place word"),
     "find_near_w5_region": Search("attr", words("HOUSEHOLD"), words("AFRICA"), 12, 6, online=True, about="a value word near a value word"),
     "find_near_w5_part": Search("attr", words("ring"), words("red"), 4, 4, k_top=25, online=True, about="names with one word near names with another"),
@@ -131,3 +134,15 @@ def faulty_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = engine(spark, sf_dir, "vec", 4)
     near = of_kind(e, "vector", "value = '0'").select("oid", F.lit(0.8).alias("rank"))
     return find_near(e, of_kind(e, "vector"), near, how="beliefs", k_top=25)
+
+
+def _search(graph: str, find: str, near: str, k: float, count: int, how: str = "additive") -> str:
+    return oracle.search(graph, find, near, k, count, how, k_top=25)
+
+
+SMALL_SQL = {
+    "find_near_w11": _search("doc", oracle.label_set("document"), oracle.term_set("src3", "license"), 8, 4),
+    "find_near_pages": _search("web", oracle.label_set("page"), oracle.term_set("de"), 8, 4),
+    "find_near_w19": _search("conv", oracle.label_set("turn"), oracle.label_set("conversation", "key = '0'"), 8, 8),
+    "find_near_w13_vectors": _search("vec", oracle.label_set("vector"), "SELECT oid, 0.8::DOUBLE AS rank FROM objects WHERE label = 'vector' AND value = '0'", 4, 4, "beliefs"),
+}

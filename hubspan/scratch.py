@@ -9,6 +9,19 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Stored tables of this process, in order.
+_made: list[str] = []
+
+
+def clear(spark: SparkSession) -> int:
+    """Deletes the tables that :func:`stored` has made, once nothing reads them any more; the number of tables. Checkpoints go by ``spark.cleaner.referenceTracking.cleanCheckpoints``."""
+    gone = 0
+    conf = spark.sparkContext._jsc.hadoopConfiguration()
+    while _made:
+        path = spark._jvm.org.apache.hadoop.fs.Path(_made.pop())
+        gone += bool(path.getFileSystem(conf).delete(path, True))
+    return gone
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder that the driver and all executors share; a temporary one is made only for a local session without the setting."""
@@ -39,4 +52,5 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """The same as :func:`cut` in columnar form, for wide or large tables."""
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _made.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

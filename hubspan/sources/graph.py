@@ -3,11 +3,12 @@
 from __future__ import annotations
 
 import json
+import random
 from dataclasses import dataclass
 from html.parser import HTMLParser
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hubspan.sources.tables import table
@@ -276,23 +277,29 @@ def unit(vector: Column) -> Column:
     return F.transform(vector, lambda x: F.when(norm > 0, x.cast("double") / norm).otherwise(F.lit(0.0)))
 
 
-def knn_edges(vectors: DataFrame, k: int = 5, planes: int = 0, seed: int = 1) -> DataFrame:
-    """(u, v, w): each vector's k nearest by cosine, w = 1 + 4 (1 - cosine). `planes` signs of random projections cut the candidates to one bucket; 0 compares all, for small sets."""
+def knn_edges(vectors: DataFrame, k: int = 5, planes: int = 0, tables: int = 1, seed: int = 1) -> DataFrame:
+    """(vec_id, other, cosine, rank): each vector's k nearest by cosine.
+
+    With `planes` 0 all are compared, for small sets. Otherwise vectors are compared that lie on the same side of all planes of one of the `tables` random sets of planes.
+    """
     rows = vectors.where("vec_id is not null and embedding is not null").select("vec_id", unit(F.col("embedding")).alias("e"))
     if planes:
-        import random
-
         rng = random.Random(seed)
-        dims = 64
-        sides = [F.aggregate(F.zip_with("e", F.array(*[F.lit(rng.gauss(0, 1)) for _ in range(dims)]), lambda x, y: x * F.coalesce(y, F.lit(0.0))), F.lit(0.0), lambda a, x: a + x) > 0 for _ in range(planes)]
-        rows = rows.withColumn("bucket", F.concat(*[s.cast("int").cast("string") for s in sides]))
+        dims = rows.agg(F.max(F.size("e"))).first()[0] or 0
+
+        def side() -> Column:
+            normal = F.array(*[F.lit(rng.gauss(0, 1)) for _ in range(dims)])
+            return (F.aggregate(F.zip_with("e", normal, lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x) > 0).cast("int").cast("string")
+
+        buckets = F.array(*[F.concat(F.lit(f"{t}:"), *[side() for _ in range(planes)]) for t in range(tables)])
     else:
-        rows = rows.withColumn("bucket", F.lit("0"))
+        buckets = F.array(F.lit(""))
+    rows = rows.withColumn("bucket", F.explode(buckets))
     other = rows.select(F.col("vec_id").alias("other"), F.col("e").alias("oe"), "bucket")
     cosine = F.aggregate(F.zip_with("e", "oe", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
     near = rows.join(other, "bucket").where("vec_id <> other").select("vec_id", "other", F.round(cosine, 9).alias("cosine"))
-    from pyspark.sql import Window
-
+    if tables > 1:
+        near = near.distinct()
     ranked = near.withColumn("rank", F.row_number().over(Window.partitionBy("vec_id").orderBy(F.desc("cosine"), "other"))).where(F.col("rank") <= k)
     return ranked.select("vec_id", "other", "cosine", "rank")
 
