@@ -11,8 +11,13 @@ from hubspan.scratch import cut
 
 SHARDS = 16
 ROUNDS = 12
-#: Rows that one window numbers, about.
-CHUNK = 1_000
+#: Rows that one window numbers: about CHUNK, or fewer as long as that makes no more than LEAST_CHUNKS windows.
+CHUNK, LEAST_CHUNKS = 10_000, 1_000
+
+
+def _chunks(total):
+    """Into how many windows so many rows go; for a column of totals."""
+    return F.greatest(F.floor(total / CHUNK), F.least(F.floor(total / 100), F.lit(LEAST_CHUNKS))) + 1
 
 
 def _literal(spark, rows: list[dict], shape: str) -> DataFrame:
@@ -36,11 +41,11 @@ def propagate(groups: DataFrame, caps: list[int], rounds: int = ROUNDS) -> DataF
     """(g, shard, n): how many rows of each linked group a shard holds in the end.
 
     `groups` has (g, n), n at least 2. Rows begin dealt evenly. In each round a group's label is the shard, among those with room, that holds most of it; its rows elsewhere
-    that have fewer neighbours around them want to move there. As many move as leave every shard, with its own leaving rows gone, within its room. No shard ever exceeds its quota (`caps`); a round that moves nothing ends it. Only counts by group and shard are kept: a group of any size is at most one row a shard.
+    that have fewer neighbours around them want to move there, or else to the shard that holds most of it though it is full, in exchange for others. As many move as leave every shard, with its own leaving rows gone, within its room. No shard ever exceeds its quota (`caps`); a round that moves nothing ends it. Only counts by group and shard are kept: a group of any size is at most one row a shard.
     """
     spark, shards = groups.sparkSession, len(caps)
     total = groups.agg(F.count(F.lit(1)).alias("k"), F.coalesce(F.sum("n"), F.lit(0)).alias("rows")).first()
-    first = _upto(groups.withColumn("one", F.lit(0)).withColumn("_order", F.xxhash64(F.lit(1), "g")), ["one"], F.pmod(F.xxhash64("g"), F.lit(total["k"] // CHUNK + 1)), "n")
+    first = _upto(groups.withColumn("one", F.lit(0)).withColumn("_order", F.xxhash64(F.lit(1), "g")), ["one"], F.pmod(F.xxhash64("g"), _chunks(F.lit(total["k"]))), "n")
     # Row i of all linked rows begins in shard i mod `shards`.
     begun = first.select("g", "n", "before", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"))
     share = F.floor((F.col("before") + F.col("n") + F.lit(shards - 1) - F.col("shard")) / shards) - F.floor((F.col("before") + F.lit(shards - 1) - F.col("shard")) / shards)
@@ -50,10 +55,15 @@ def propagate(groups: DataFrame, caps: list[int], rounds: int = ROUNDS) -> DataF
         held = {r["shard"]: r["n"] for r in now.groupBy("shard").agg(F.sum("n").alias("n")).collect()}
         room = [c - held.get(s, 0) for s, c in enumerate(caps)]
         fits = F.element_at(F.array(*[F.lit(r > 0 or max(room) <= 0) for r in room]), F.col("shard") + 1)
-        rank = F.struct(F.when(fits, F.col("n")).otherwise(F.lit(-1)), F.xxhash64(F.lit(turn), "g", "shard"), "n", "shard")
-        labelled = now.withColumn("best", F.max(rank).over(by_group)).select("g", "shard", "n", F.col("best")["shard"].alias("to"), F.col("best")["n"].alias("to_n"), (F.col("best")["col1"] >= 0).alias("open"))
-        wants = F.col("open") & (F.col("to") != F.col("shard")) & ((F.col("to_n") > F.col("n")) | ((F.col("to_n") == F.col("n")) & (F.xxhash64(F.lit(turn), "g", "to") > F.xxhash64(F.lit(turn), "g", "shard"))))
-        asked = cut(labelled.withColumn("to", F.when(wants, F.col("to"))))
+        rank = F.struct("n", F.xxhash64(F.lit(turn), "g", "shard").alias("tie"), "shard")
+        labelled = now.withColumn("open", F.max(F.when(fits, rank)).over(by_group)).withColumn("any", F.max(rank).over(by_group))
+        mine = F.struct("n", F.xxhash64(F.lit(turn), "g", "shard").alias("tie"))
+
+        def wanted(label: str):
+            best = F.col(label)
+            return F.when(F.struct(best["n"].alias("n"), best["tie"].alias("tie")) > mine, best["shard"])
+
+        asked = cut(labelled.select("g", "shard", "n", F.coalesce(wanted("open"), wanted("any")).alias("to")))
         flows = {(r["shard"], r["to"]): r["n"] for r in asked.where("to is not null").groupBy("shard", "to").agg(F.sum("n").alias("n")).collect()}
         if not flows:
             break
@@ -63,7 +73,9 @@ def propagate(groups: DataFrame, caps: list[int], rounds: int = ROUNDS) -> DataF
         rates = _literal(spark, [{"qs": p, "qt": q, "quota": n} for (p, q), n in quota.items()], "qs int, qt int, quota long")
         movers = asked.where("to is not null").join(F.broadcast(rates), (F.col("shard") == F.col("qs")) & (F.col("to") == F.col("qt"))).drop("qs", "qt")
         movers = movers.withColumn("_order", F.xxhash64(F.lit(turn), "g"))
-        movers = _upto(movers, ["shard", "to"], F.pmod(F.xxhash64("g"), F.lit(total["k"] // CHUNK + 1)), "n")
+        # Small parts first: a group that no shard can hold does not keep the others from settling.
+        part = F.floor(F.log2("n")).cast("long") * (1 << 40) + F.pmod(F.xxhash64("g"), _chunks(F.lit(total["k"])))
+        movers = _upto(movers, ["shard", "to"], part, "n")
         gone = F.greatest(F.lit(0), F.least(F.col("n"), F.col("quota") - F.col("before")))
         movers = movers.withColumn("gone", gone)
         moved = movers.select("g", F.col("to").alias("shard"), F.col("gone").alias("n")).unionByName(movers.select("g", "shard", (F.col("n") - F.col("gone")).alias("n"))).unionByName(asked.where("to is null").select("g", "shard", "n"))
@@ -109,15 +121,16 @@ def shard(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shard
     held = {r["shard"]: r["n"] for r in dealt.groupBy("shard").agg(F.sum("n").alias("n")).collect()}
     free = [c - held.get(s, 0) for s, c in enumerate(caps)]
 
-    plans = dealt.groupBy("g").agg(F.array_sort(F.collect_list(F.struct("shard", "n"))).alias("parts"), F.sum("n").alias("total"))
+    # Stored, so that nothing but exchanges lies below the join and a group with very many rows can be split there.
+    plans = cut(dealt.groupBy("g").agg(F.array_sort(F.collect_list(F.struct("shard", "n"))).alias("parts"), F.sum("n").alias("total")))
     rest = F.array(*[F.struct(F.lit(s).alias("shard"), F.lit(n).cast("long").alias("n")) for s, n in enumerate(free)])
     row = rows.join(plans.withColumnRenamed("g", "pg"), F.col("g") == F.col("pg"), "left")
     row = row.withColumn("total", F.coalesce("total", F.lit(sum(free)).cast("long"))).withColumn("one", F.lit(1).cast("long")).withColumn("_order", F.struct(F.xxhash64(F.lit(2), "id", "g"), "id", "g"))
-    numbered = _upto(row, ["pg"], F.pmod(F.xxhash64(F.lit(3), "id", "g"), F.floor(F.col("total") / CHUNK) + 1), "one").withColumn("parts", F.coalesce("parts", rest))
+    numbered = _upto(row, ["pg"], F.pmod(F.xxhash64(F.lit(3), "id", "g"), _chunks(F.col("total"))), "one").withColumn("parts", F.coalesce("parts", rest))
     ends = F.transform("parts", lambda p, i: F.struct(F.aggregate(F.slice("parts", 1, i + 1), F.lit(0).cast("long"), lambda a, x: a + x["n"]).alias("upto"), p["shard"].alias("shard")))
     found = F.element_at(F.filter(ends, lambda e: e["upto"] > F.col("before")), 1)["shard"]
     placed = cut(numbered.select("id", "size", "text_crc32", "g", found.alias("shard"), "one", "_order"))
-    slots = _upto(placed, ["shard"], F.pmod(F.xxhash64(F.lit(4), "id", "g"), F.lit(n_all // shards // CHUNK + 1)), "one")
+    slots = _upto(placed, ["shard"], F.pmod(F.xxhash64(F.lit(4), "id", "g"), _chunks(F.lit(n_all // shards))), "one")
     return slots.select("id", "size", "text_crc32", "shard", F.col("before").alias("slot"))
 
 
