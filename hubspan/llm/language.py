@@ -130,11 +130,14 @@ def remainder(id_col: str, by: int) -> Column:
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", docs_per_lang: int = DOCS_PER_LANG) -> Classifier:
     """A classifier from at most `docs_per_lang` documents of each language, chosen by a hash of their ids, and at most PIECES_PER_DOC pieces of each (equal texts count once).
 
-    The ids are chosen first, with a limit before the exchange, so the table is read by two columns; the sample's presence bits, 2 KB a piece, go to the driver.
+    The ids are chosen first, from a share of hashes for each language, so the table is read by two columns; the sample's presence bits, 2 KB a piece, go to the driver.
     """
     labelled = docs.where(F.col(label_col).isNotNull() & F.col(text_col).isNotNull())
     order = Window.partitionBy("label").orderBy("h", "id")
-    ids = labelled.select(F.col(id_col).alias("id"), F.col(label_col).alias("label")).withColumn("h", F.xxhash64("id")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= docs_per_lang)
+    each = labelled.select(F.col(id_col).alias("id"), F.col(label_col).alias("label")).withColumn("h", F.pmod(F.xxhash64("id"), F.lit(1 << 40)))
+    # A language's share of hashes that holds about twice the documents wanted, and at least all of few.
+    share = each.groupBy("label").agg(F.count(F.lit(1)).alias("n")).select(F.col("label").alias("l"), ((2.0 * docs_per_lang + 100) / F.col("n") * (1 << 40)).alias("below"))
+    ids = each.join(share, F.col("label") == F.col("l")).where(F.col("h") < F.col("below")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= docs_per_lang)
     ids = ids.select("id", "label").distinct()
 
     def run(batches):
@@ -183,7 +186,7 @@ def op9_language(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     model = fit(docs.where(remainder("doc_id", 5) != 0))
     found = identify(docs.select("doc_id", "text"), model)
-    return found.select("doc_id", (remainder("doc_id", 5) == 0).alias("held_out"), "lang_pred", "score")
+    return found.select("doc_id", F.coalesce(remainder("doc_id", 5) == 0, F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
 #: Besides documents without a letter, those with a lower score are rejected; at 0 that is none, so that short clean texts stay.
