@@ -194,7 +194,7 @@ def repeated_parts(docs: DataFrame, id_col: str, text_col: str, length: int = LE
     that only one part has are done.
     """
     kind = docs.schema[id_col].dataType.simpleString()
-    base = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).where(F.octet_length("text") >= length).withColumn("key", F.xxhash64("text"))
+    base = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("key", F.xxhash64("text"))
 
     def cut_up(batches):
         for b in batches:
@@ -202,10 +202,10 @@ def repeated_parts(docs: DataFrame, id_col: str, text_col: str, length: int = LE
                 lo, hi, name, content = parts_of(t, length)
                 m = len(lo)
                 same = pa.array(np.zeros(m, dtype=np.int64))
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, 1).take(same), b.column(1).slice(i, 1).take(same), pa.array(lo), pa.array(hi), pa.array(signed(name)), pa.array(signed(content))], ["id", "key", "lo", "hi", "anchor", "content"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, 1).take(same), b.column(1).slice(i, 1).take(same), pa.array(lo.astype(np.int32)), pa.array(hi.astype(np.int32)), pa.array(signed(name)), pa.array(signed(content))], ["id", "key", "lo", "hi", "anchor", "content"])
 
-    shape = f"id {kind}, key long, lo long, hi long, anchor long, content long"
-    parts = stored(base.select("id", "key", "text").mapInArrow(_joined(cut_up), shape), "parts")
+    shape = f"id {kind}, key long, lo int, hi int, anchor long, content long"
+    parts = stored(base.select("id", "key", "text").where(F.octet_length("text") >= length).mapInArrow(_joined(cut_up), shape), "parts")
 
     distinct = parts.groupBy("anchor", "content").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("id", "key", "lo", "hi")).alias("one"))
     crowds = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("all"))
@@ -245,8 +245,8 @@ def repeated_starts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     # The bytes of one of each of the parts that have to be compared.
     lonely = shared.where("m > 1")
     asked = lonely.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "hi", "anchor", "content", "n", "m")).alias("asked"))
-    bytes_of = base.withColumnsRenamed({"id": "tid", "key": "tkey"})
-    held = bytes_of.join(asked, F.col("id").eqNullSafe(F.col("tid")) & (F.col("key") == F.col("tkey"))).select("text", "asked")
+    asked = asked.withColumnsRenamed({"id": "aid", "key": "akey"})
+    held = base.join(asked, F.col("id").eqNullSafe(F.col("aid")) & (F.col("key") == F.col("akey"))).select("text", "asked")
 
     def fetch(batches):
         for b in batches:
@@ -291,7 +291,7 @@ def repeated_starts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     every = shared.where("n > 1").select("anchor", "content", F.lit(None).cast("array<long>").alias("runs"))
     known = every.unionByName(some.join(shared.where("n = 1").select("anchor", "content"), ["anchor", "content"], "left_semi"))
     hits = parts.join(known, ["anchor", "content"])
-    whole = F.array(F.struct(F.lit(0).cast("long").alias("a"), (F.col("hi") - F.col("lo")).alias("b")))
+    whole = F.array(F.struct(F.lit(0).cast("long").alias("a"), (F.col("hi") - F.col("lo")).cast("long").alias("b")))
     inner = F.transform(F.sequence(F.lit(0), F.floor(F.size("runs") / 2).cast("int") - 1), lambda i: F.struct(F.element_at("runs", i * 2 + 1).alias("a"), F.element_at("runs", i * 2 + 2).alias("b")))
     runs = F.when(F.col("runs").isNull(), whole).otherwise(inner)
     spans = F.transform(runs, lambda r: F.struct((F.col("lo") + r["a"]).alias("lo"), (F.col("lo") + r["b"]).alias("hi")))
@@ -321,9 +321,9 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     character. Repeated rows repeat each other and are removed alike. Ids may be null; an empty table gives no rows; other columns are not read.
     """
     kind = docs.schema[id_col].dataType.simpleString()
-    hits, _ = repeated_starts(docs, id_col, text_col, length, crowd)
+    hits, rows = repeated_starts(docs, id_col, text_col, length, crowd)
     by_text = hits.groupBy("id", "key").agg(F.flatten(F.collect_list("spans")).alias("spans")).withColumnsRenamed({"id": "hid", "key": "hkey"})
-    rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("key", F.xxhash64("text"))
+    # The same rows by the same keys as where the parts were fetched: one exchange of the texts serves both.
     both = rows.join(by_text, F.col("id").eqNullSafe(F.col("hid")) & (F.col("key") == F.col("hkey")), "left").select("id", "text", "spans")
 
     def run(batches):
