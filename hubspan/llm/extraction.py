@@ -21,9 +21,11 @@ BLOCK = frozenset(
 )
 CLOSES_P = BLOCK - {"br", "td", "th", "tr", "tbody", "thead", "tfoot", "html", "body"}
 HINT = re.compile(
-    r"(?:^|[-_\s])(?:ad|ads|adv|advert|adverts|advertisement|advertising|adsense|banner|breadcrumb|breadcrumbs|comment|comments|commentlist|cookie|cookies|consent|disqus|footer|gdpr|header|masthead|menu|menubar|modal|nav|navbar|navigation|newsletter|notice|notices|alert|pager|pagination|popup|promo|promoted|promotion|related|recommended|recommendations|replies|reply|respond|share|sharing|sidebar|side|signup|skip|social|sponsor|sponsored|subscribe|subscription|toolbar|tooltip|topbar|bottombar|widget|widgets|overlay|login|search|complementary|contentinfo|dialog|hidden)(?:$|[-_\s\d])",
+    r"(?:^|[-_\s])(?:ad|ads|adv|advert|adverts|advertisement|advertising|adsense|banner|breadcrumb|breadcrumbs|comment|comments|commentlist|cookie|cookies|consent|disqus|footer|footers|gdpr|menu|menus|menubar|modal|nav|navbar|navigation|topnav|subnav|sidenav|mainnav|leftnav|rightnav|newsletter|notice|notices|alert|pager|pagination|popup|promo|promoted|promotion|related|recommended|recommendations|replies|reply|respond|share|sharing|sidebar|sidebars|side|signup|skip|social|sponsor|sponsored|subscribe|subscription|toolbar|tooltip|topbar|bottombar|widget|widgets|overlay|login|search|complementary|contentinfo|dialog|hidden)(?:$|[-_\s\d])",
     re.I,
 )
+#: A header's mark counts outside of an article only.
+HEADER = re.compile(r"(?:^|[-_\s])(?:header|headers|masthead|banner)(?:$|[-_\s\d])", re.I)
 #: Such a mark holds even around or on an article element.
 READERS = re.compile(r"(?:^|[-_\s])(?:comment|comments|commentlist|disqus|reply|replies|respond|related|recommended|recommendations|promo|promoted|sponsored|ad|ads|advert|advertisement)(?:$|[-_\s\d])", re.I)
 
@@ -44,23 +46,32 @@ class Node:
         self.taken = self.readers = False
 
 
+HUMP = re.compile(r"(?<=[a-z0-9])(?=[A-Z])")
+HEADINGS = frozenset(("h1", "h2", "h3", "h4", "h5", "h6", "article", "main"))
+
+
+def _in_article(node: Node | None) -> bool:
+    while node is not None:
+        if node.name in ("article", "main"):
+            return True
+        node = node.parent
+    return False
+
+
 def _hidden(name: str, raw: str, parent: Node) -> bool:
     """Whether an element is none of the article's, by its kind and by what its class, id and role say."""
     if name in DROPPED:
         return True
     if name == "header":
-        while parent is not None:
-            if parent.name in ("article", "main"):
-                return False
-            parent = parent.parent
-        return True
+        return not _in_article(parent)
     if not raw or name in ("html", "body"):
         return False
     hint = READERS if name in ("article", "main") else HINT
     for key, a, b, c in ATTRIBUTE.findall(raw):
         k = key.lower()
         if k in ("class", "id", "role"):
-            if hint.search(a or b or c):
+            said = HUMP.sub("-", a or b or c)
+            if hint.search(said) or (HEADER.search(said) and name not in HEADINGS and not _in_article(parent)):
                 return True
         elif k == "hidden" or (k == "aria-hidden" and (a or b or c).lower() == "true") or (k == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", a or b, re.I)):
             return True

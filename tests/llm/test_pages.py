@@ -28,6 +28,7 @@ WANT = "Title & more First paragraph with bold and a link. Second line <here>."
         ("<div id='menu'><a>x</a></div><div id='main'><p>Body text that goes on for a while.</p><p>And on.</p></div><div class='comments'><p>Nice!</p></div>", "Body text that goes on for a while. And on."),
         ("<article><header><h1>Head</h1></header><p>Text</p><div class='share'>Share it</div></article>", "Head Text"),
         ("<main><section><p>First part of a text.</p></section><section><p>Second part of it.</p></section></main>", "First part of a text. Second part of it."),
+        ("<div class='siteHeader'>Site</div><article><div class='entry-header'><h1 class='header'>Head</h1></div><p>Text</p><div class='userComments'>Nice</div></article>", "Head Text"),
         ("<nav><a>only</a><a>menus</a></nav>", ""),
         ("<p>unclosed <b>bold <p>next</p> &eacute;&#8364;&nbsp;x</p>", "unclosed bold next é€ x"),
         ("<p>a < b and c > d</p>", "a < b and c > d"),
