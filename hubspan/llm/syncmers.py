@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -115,21 +116,24 @@ def in_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", p
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     order = F.struct(F.col("id").isNotNull().alias("has"), F.col("id"), F.xxhash64("text").alias("th"))
     edges = base.agg(F.percentile_approx("id", [i / parts for i in range(1, parts)] if parts > 1 else [0.5], 10 * parts).alias("q")).first()["q"] or []
-    cuts = sorted(set(edges))
+    cuts = spark.sparkContext.broadcast(np.array(sorted(set(edges)), dtype=np.int64))
+
     # Range 0 has the largest ids; null ids are in the last.
-    bucket = F.lit(0)
-    if cuts:
-        bucket = F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in cuts]), lambda c: c > F.coalesce(F.col("id"), F.lit(-(2**63)).cast("long"))))
-    rows = base.withColumn("range", bucket.cast("int"))
-    firsts = rows.groupBy("range").agg(F.max(order).alias("first"), F.count(F.lit(1)).alias("n")).orderBy("range").collect()
+    @F.pandas_udf("int")
+    def range_of(x: pd.Series) -> pd.Series:
+        return pd.Series(len(cuts.value) - np.searchsorted(cuts.value, x.to_numpy(), "right"))
+
+    rows = base.withColumn("range", range_of(F.coalesce(F.col("id"), F.lit(-(2**63)).cast("long")))).withColumn("_o", order)
+    firsts = rows.groupBy("range").agg(F.max("_o").alias("first")).orderBy("range").collect()
     if not firsts:
         return None
-    # A range's first row is a guest at the end of the range before it; the very first one at the very end.
-    before = {firsts[i]["range"]: firsts[i - 1]["range"] for i in range(len(firsts))}
-    guest_of = F.create_map(*[F.lit(int(x)) for kv in before.items() for x in kv])
-    head = F.create_map(*[x for r in firsts for x in (F.lit(int(r["range"])), F.struct(F.lit(r["first"]["has"]).alias("has"), F.lit(r["first"]["id"]).cast("long").alias("id"), F.lit(r["first"]["th"]).alias("th")))])
-    rows = rows.withColumn("_o", order)
-    sent = rows.select("id", "text", "_o", F.explode(F.when(F.col("_o").eqNullSafe(head[F.col("range")]), F.array(F.struct(F.col("range").alias("range"), F.lit(0).alias("guest")), F.struct(guest_of[F.col("range")].alias("range"), F.lit(1).alias("guest")))).otherwise(F.array(F.struct(F.col("range").alias("range"), F.lit(0).alias("guest"))))).alias("to"))
+    # A range's first row is a guest at the end of the range before it; the very first one at the very end. One row a range is sent to all tasks.
+    heads = [(r["range"], firsts[i - 1]["range"], r["first"]["has"], r["first"]["id"], r["first"]["th"]) for i, r in enumerate(firsts)]
+    head = F.broadcast(spark.createDataFrame(heads, "_range int, _before int, _has boolean, _id long, _th long"))
+    at_head = (F.col("_o")["has"] == F.col("_has")) & F.col("id").eqNullSafe(F.col("_id")) & (F.col("_o")["th"] == F.col("_th"))
+    home = F.struct(F.col("range").alias("range"), F.lit(0).alias("guest"))
+    to = F.when(at_head, F.array(home, F.struct(F.col("_before").alias("range"), F.lit(1).alias("guest")))).otherwise(F.array(home))
+    sent = rows.join(head, F.col("range") == F.col("_range")).select("id", "text", "_o", F.explode(to).alias("to"))
     return sent.select("id", "text", F.col("to")["range"].alias("range"), F.col("to")["guest"].alias("guest"), F.col("_o")["has"].alias("has"), F.col("_o")["th"].alias("th"))
 
 
@@ -142,7 +146,8 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     shape = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, n_anchors long"
     if sent is None:
         return docs.sparkSession.createDataFrame([], shape)
-    ordered = sent.repartition("range").sortWithinPartitions("range", "guest", F.desc("has"), F.desc("id"), F.desc("th"))
+    parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    ordered = sent.repartitionById(parts, F.col("range")).sortWithinPartitions("range", "guest", F.desc("has"), F.desc("id"), F.desc("th"))
 
     def run(batches):
         held = None  # the row before: range, id, text, sketch
