@@ -18,7 +18,7 @@ from hubspan.scratch import stored
 #: Words that every task knows the counts of; the others' are joined.
 HEAD = 65_536
 #: Tokens of a training segment, and the share of segments that train: one in SHARE, in ROUNDS rounds, whatever the size of the corpus.
-SEGMENT, SHARE, ROUNDS = 240, 3, 2
+SEGMENT, SHARE, ROUNDS = 240, 4, 2
 #: Numbers in a row of parameters, and rows that are averaged together first.
 CHUNK, SALTS = 16_384, 32
 #: The token that ends a text.
@@ -115,11 +115,12 @@ def frequent(counts: DataFrame, most: int = HEAD) -> Vocabulary:
 
 def encode(docs: DataFrame, vocabulary: Vocabulary) -> DataFrame:
     """Each row (id, text, held_out) as the model's words, sums over its frequent tokens, and its other tokens."""
-    sent = docs.sparkSession.sparkContext.broadcast(vocabulary)
+    sent = docs.sparkSession.sparkContext.broadcast(vars(vocabulary))
     kind = docs.schema["id"].dataType.simpleString()
 
     def run(batches):
-        v = sent.value
+        v = Vocabulary.__new__(Vocabulary)
+        vars(v).update(sent.value)
         c_end = v.look_up(np.array([END_TOKEN], dtype=np.uint64))[0][0]
         task, at_row = TaskContext.get().partitionId() << 33, 0
         for b in batches:
