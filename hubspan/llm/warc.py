@@ -161,7 +161,8 @@ def write_archives(pages: DataFrame, folder: str, page_col: str = "page_id", url
     """
     payload = F.coalesce(F.col(html_col), F.lit(""))
     rows = pages.select(F.col(page_col).cast("long").alias("page"), F.col(url_col).cast("string").alias("url"), payload.alias("html")).withColumn("sha", F.sha1("html"))
-    firsts = rows.groupBy("sha").agg(F.max(F.struct("page", "url")).alias("first")).withColumnRenamed("sha", "fsha")
+    # Stored, so that nothing but exchanges lies below the join and a payload with very many rows can be split there.
+    firsts = cut(rows.groupBy("sha").agg(F.max(F.struct("page", "url")).alias("first")).withColumnRenamed("sha", "fsha"))
     sent = rows.join(firsts, F.col("sha") == F.col("fsha")).select("page", "url", "html", F.col("first")["page"].alias("first"), F.col("first")["url"].alias("first_url"))
 
     def run(batches):
