@@ -18,7 +18,7 @@ GRAM = 64
 #: Parts with one anchor that are sorted together; an anchor with more goes start by start.
 CROWD = 4096
 #: Bytes of parts in one suffix array, about.
-ARRAY_BYTES = 1 << 20
+ARRAY_BYTES = 1 << 19
 _PART = 1 << 22
 _LOW = np.uint64((1 << 24) - 1)
 
@@ -37,24 +37,24 @@ def two_stage(text: bytes, piece_ends: np.ndarray, wanted: np.ndarray, depth: in
     n = len(t)
     if not n:
         return np.empty(0, dtype=np.int64)
-    index = np.arange(n)
+    index = np.arange(n, dtype=np.int32)
     final = index + 1 == piece_ends
     step = np.zeros(n, dtype=np.int16)
     step[:-1] = t[1:].astype(np.int16) - t[:-1]
     step[final] = -1
     # The next position at which the byte changes (or the piece ends) decides.
-    change = np.where(step != 0, index, n)
+    change = np.where(step != 0, index, np.int32(n))
     change = np.minimum.accumulate(change[::-1])[::-1]
     smaller = step[change] > 0
     # Chains of induced suffixes lead up to the next directly sorted one.
-    goal = np.minimum.accumulate(np.where(smaller | final, index, n)[::-1])[::-1]
+    goal = np.minimum.accumulate(np.where(smaller | final, index, np.int32(n))[::-1])[::-1]
     starts = np.flatnonzero(wanted)
-    reach = np.zeros(n + 1, dtype=np.int64)
+    reach = np.zeros(n + 1, dtype=np.int32)
     np.add.at(reach, starts, 1)
     np.subtract.at(reach, goal[starts] + 1, 1)
     needed = np.cumsum(reach[:n]) > 0
 
-    direct = np.flatnonzero(needed & smaller)
+    direct = np.flatnonzero(needed & smaller).astype(np.int32)
     stop = np.minimum(direct + depth, piece_ends[direct])
     # Buckets of two bytes bound the keys that are held at once.
     pair = t[direct].astype(np.int32) * 256 + t[np.minimum(direct + 1, n - 1)]
@@ -70,7 +70,7 @@ def two_stage(text: bytes, piece_ends: np.ndarray, wanted: np.ndarray, depth: in
 
     induced = needed & ~smaller
     queues: list[list[np.ndarray]] = [[] for _ in range(256)]
-    last = np.flatnonzero(induced & final)
+    last = np.flatnonzero(induced & final).astype(np.int32)
     for c in np.unique(t[last]).tolist():
         queues[c].append(last[t[last] == c])
     first_of = np.zeros(n, dtype=bool)
@@ -81,7 +81,7 @@ def two_stage(text: bytes, piece_ends: np.ndarray, wanted: np.ndarray, depth: in
     present = np.unique(t[np.flatnonzero(needed)]).tolist() if needed.any() else []
     for c in present:
         levels = []
-        level = np.concatenate(queues[c]) if queues[c] else np.empty(0, dtype=np.int64)
+        level = np.concatenate(queues[c]) if queues[c] else np.empty(0, dtype=np.int32)
         while len(level):
             levels.append(level)
             back = level[~first_of[level]] - 1
@@ -97,7 +97,7 @@ def two_stage(text: bytes, piece_ends: np.ndarray, wanted: np.ndarray, depth: in
         for part in np.split(back, cuts):
             if len(part):
                 queues[int(t[part[0]])].append(part)
-    array = np.concatenate(out) if out else np.empty(0, dtype=np.int64)
+    array = np.concatenate(out) if out else np.empty(0, dtype=np.int32)
     return array[wanted[array]]
 
 
@@ -129,8 +129,8 @@ def repeats_among(pieces: list[bytes], length: int = LENGTH) -> list[np.ndarray]
     text = b"".join(pieces)
     sizes = np.array([len(p) for p in pieces], dtype=np.int64)
     ends = np.cumsum(sizes)
-    piece_ends = np.repeat(ends, sizes)
-    wanted = np.arange(len(text)) + length <= piece_ends
+    piece_ends = np.repeat(ends.astype(np.int32), sizes)
+    wanted = np.arange(length, len(text) + length, dtype=np.int32) <= piece_ends
     array = two_stage(text, piece_ends, wanted, length)
     same = common_prefixes(text, piece_ends, array, length) >= length
     found = np.zeros(len(text), dtype=bool)
