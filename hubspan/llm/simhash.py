@@ -188,7 +188,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     graph = connected_components(links(prints.select("fp"), most))
     placed = prints.join(graph.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"), "least")
     named = placed.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_print = placed.join(named, "root").select("fp", "component_id")
+    # Stored, so that nothing but exchanges lies below the join and a fingerprint with very many rows can be split there.
+    by_print = cut(placed.join(named, "root").select("fp", "component_id"))
     return each.join(by_print, "fp").select("id", "fp", "component_id")
 
 
