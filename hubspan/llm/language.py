@@ -135,9 +135,9 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_c
     labelled = docs.where(F.col(label_col).isNotNull() & F.col(text_col).isNotNull())
     order = Window.partitionBy("label").orderBy("h", "id")
     each = labelled.select(F.col(id_col).alias("id"), F.col(label_col).alias("label")).withColumn("h", F.pmod(F.xxhash64("id"), F.lit(1 << 40)))
-    # A language's share of hashes that holds about twice the documents wanted, and at least all of few.
+    # A language's share of hashes, one row a language, that holds about twice the documents wanted, and at least all of few.
     share = each.groupBy("label").agg(F.count(F.lit(1)).alias("n")).select(F.col("label").alias("l"), ((2.0 * docs_per_lang + 100) / F.col("n") * (1 << 40)).alias("below"))
-    ids = each.join(share, F.col("label") == F.col("l")).where(F.col("h") < F.col("below")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= docs_per_lang)
+    ids = each.join(F.broadcast(share), F.col("label") == F.col("l")).where(F.col("h") < F.col("below")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= docs_per_lang)
     ids = ids.select("id", "label").distinct()
 
     def run(batches):
