@@ -49,51 +49,96 @@ def unpacked(flat: np.ndarray, like: dict[str, np.ndarray]) -> dict[str, np.ndar
 
 
 def _sigmoid(x: np.ndarray) -> np.ndarray:
-    return 0.5 * (np.tanh(0.5 * x) + 1)
+    """In place."""
+    x *= 0.5
+    np.tanh(x, out=x)
+    x += 1
+    x *= 0.5
+    return x
 
 
 def forward(p: dict, ids: np.ndarray, fresh: np.ndarray, h: np.ndarray, keep: bool = False):
-    """States after each step: ids and fresh (a text begins here) are (steps, lanes)."""
+    """States after each step: ids and fresh (a text begins here) are (steps, lanes). Within, lanes are columns, so that gates are whole rows; so are they in what is kept."""
     t, b = ids.shape
     n = HIDDEN
-    gx = (p["embed"][ids.ravel()] @ p["in"] + p["bias"]).reshape(t, b, 3 * n)
-    states = np.empty((t, b, n), dtype=np.float32)
+    words = p["embed"][ids.ravel()].reshape(t, b, n)
+    into, rec, bias = np.ascontiguousarray(p["in"].T), np.ascontiguousarray(p["rec"].T), p["bias"][:, None]
+    h = np.ascontiguousarray(h.T)
+    states = np.empty((t, n, b), dtype=np.float32)
     saved = []
     for i in range(t):
         if fresh[i].any():
-            h = np.where(fresh[i][:, None], np.float32(0), h)
-        gh = h @ p["rec"]
-        zr = _sigmoid(gx[i, :, : 2 * n] + gh[:, : 2 * n])
-        z, r = zr[:, :n], zr[:, n:]
-        c = np.tanh(gx[i, :, 2 * n :] + r * gh[:, 2 * n :])
+            h = np.where(fresh[i], np.float32(0), h)
+        gx, gh = into @ words[i].T, rec @ h
+        gx += bias
+        zr = gx[: 2 * n]
+        zr += gh[: 2 * n]
+        _sigmoid(zr)
+        z, r = zr[:n], zr[n:]
+        c = r * gh[2 * n :]
+        c += gx[2 * n :]
+        np.tanh(c, out=c)
         if keep:
-            saved.append((h, z, r, c, gh[:, 2 * n :]))
+            saved.append((h, z, r, c, gh[2 * n :]))
         h = c + z * (h - c)
         states[i] = h
-    return states, h, saved
+    return states.transpose(0, 2, 1), np.ascontiguousarray(h.T), saved
 
 
-def log_softmax(x: np.ndarray) -> np.ndarray:
-    x -= x.max(axis=1, keepdims=True)
-    return x - np.log(np.exp(x).sum(axis=1, keepdims=True))
+def exponentials(x: np.ndarray, bounded: bool) -> np.ndarray:
+    """exp of the rows in place, shifted by their maxima unless the logits are known to be small, and the shifts (0 if none)."""
+    shift = np.float32(0)
+    if not bounded:
+        shift = x.max(axis=1)
+        x -= shift[:, None]
+    np.exp(x, out=x)
+    return shift
+
+
+def is_bounded(weights: np.ndarray, bias: np.ndarray) -> bool:
+    """Whether no logit can leave the range in which single precision adds exponentials up without a shift (states lie between -1 and 1)."""
+    return bool((np.abs(weights).sum(axis=-2) + np.abs(bias)).max() < 60)
 
 
 def by_class(targets: np.ndarray):
     """Order of the rows by their target's class, and (class, from, to) runs."""
-    cls = targets // CLASS_SIZE
+    cls = (targets // CLASS_SIZE).astype(np.uint8)
     order = np.argsort(cls, kind="stable")
-    edges = np.searchsorted(cls[order], np.arange(WORDS // CLASS_SIZE + 1))
+    edges = np.concatenate([[0], np.cumsum(np.bincount(cls, minlength=WORDS // CLASS_SIZE))])
     return order, [(c, int(edges[c]), int(edges[c + 1])) for c in np.flatnonzero(np.diff(edges)).tolist()]
 
 
+def _with_bias(p: dict) -> tuple[np.ndarray, np.ndarray]:
+    """Weights of the classes, and of the words within each, with the biases as a last row."""
+    return np.concatenate([p["class"], p["class_bias"][None]]), np.concatenate([p["word"], p["word_bias"][:, None]], axis=1)
+
+
+def _inputs(states: np.ndarray, order: np.ndarray) -> np.ndarray:
+    """The states in the given order, with a one at their ends."""
+    out = np.ones((len(order), states.shape[1] + 1), dtype=states.dtype)
+    np.take(states, order, axis=0, out=out[:, :-1])
+    return out
+
+
 def log_likelihood(p: dict, states: np.ndarray, targets: np.ndarray) -> np.ndarray:
     """Natural logarithm of each target's probability: its class's times its own within the class."""
-    out = np.take_along_axis(log_softmax(states @ p["class"] + p["class_bias"]), (targets // CLASS_SIZE)[:, None], axis=1)[:, 0]
     order, runs = by_class(targets)
+    y = targets[order]
+    x, at = _inputs(states, order), np.arange(len(order))
+    class_w, word_w = _with_bias(p)
+    ones = np.ones(CLASS_SIZE, dtype=x.dtype)
+    logits = x @ class_w
+    ll = logits[at, y // CLASS_SIZE]
+    shift = exponentials(logits, is_bounded(p["class"], p["class_bias"]))
+    ll -= np.log(logits @ np.ones(logits.shape[1], dtype=x.dtype)) + shift
+    inner = np.empty((len(order), CLASS_SIZE), dtype=np.result_type(x, word_w))
     for c, a, b in runs:
-        rows = order[a:b]
-        inner = log_softmax(states[rows] @ p["word"][c] + p["word_bias"][c])
-        out[rows] += inner[np.arange(b - a), targets[rows] % CLASS_SIZE]
+        np.matmul(x[a:b], word_w[c], out=inner[a:b])
+    ll += inner[at, y % CLASS_SIZE]
+    shift = exponentials(inner, is_bounded(p["word"], p["word_bias"]))
+    ll -= np.log(inner @ ones) + shift
+    out = np.empty_like(ll)
+    out[order] = ll
     return out
 
 
@@ -104,48 +149,57 @@ def gradients(p: dict, ids, fresh, targets, live, h):
     states, last, saved = forward(p, ids, fresh, h, keep=True)
     flat = states.reshape(-1, n)
     rows = np.flatnonzero(live.ravel())
-    s, y = flat[rows], targets.ravel()[rows]
+    y = targets.ravel()[rows]
+    order, runs = by_class(y)
+    rows, y = rows[order], y[order]
+    s, at = _inputs(flat, rows), np.arange(len(rows))
     scale = np.float32(1.0 / max(len(rows), 1))
     g = {k: None for k in p}
-    cls = y // CLASS_SIZE
-    d = np.exp(log_softmax(s @ p["class"] + p["class_bias"]))
-    d[np.arange(len(y)), cls] -= 1
-    d *= scale
-    g["class"], g["class_bias"] = s.T @ d, d.sum(axis=0)
+    class_w, word_w = _with_bias(p)
+    d = s @ class_w
+    exponentials(d, is_bounded(p["class"], p["class_bias"]))
+    d *= (scale / (d @ np.ones(d.shape[1], dtype=d.dtype)))[:, None]
+    d[at, y // CLASS_SIZE] -= scale
+    both = s.T @ d
+    g["class"], g["class_bias"] = both[:-1], both[-1]
     ds = d @ p["class"].T
-    g["word"], g["word_bias"] = np.zeros_like(p["word"]), np.zeros_like(p["word_bias"])
-    order, runs = by_class(y)
+    w = np.empty((len(rows), CLASS_SIZE), dtype=np.result_type(s, word_w))
+    for c, a, e in runs:
+        np.matmul(s[a:e], word_w[c], out=w[a:e])
+    exponentials(w, is_bounded(p["word"], p["word_bias"]))
+    w *= (scale / (w @ np.ones(CLASS_SIZE, dtype=w.dtype)))[:, None]
+    w[at, y % CLASS_SIZE] -= scale
+    both = np.zeros_like(word_w)
     for c, a, e in runs:
-        r = order[a:e]
-        w = np.exp(log_softmax(s[r] @ p["word"][c] + p["word_bias"][c]))
-        w[np.arange(e - a), y[r] % CLASS_SIZE] -= 1
-        w *= scale
-        g["word"][c], g["word_bias"][c] = s[r].T @ w, w.sum(axis=0)
-        ds[r] += w @ p["word"][c].T
+        np.matmul(s[a:e].T, w[a:e], out=both[c])
+        ds[a:e] += w[a:e] @ p["word"][c].T
+    g["word"], g["word_bias"] = both[:, :-1], both[:, -1]
     dstates = np.zeros_like(flat)
     dstates[rows] = ds
-    dstates = dstates.reshape(t, b, n)
-    dgx = np.empty((t, b, 3 * n), dtype=np.float32)
+    dstates = np.ascontiguousarray(dstates.reshape(t, b, n).transpose(0, 2, 1))
+    dgx = np.empty((t, 3 * n, b), dtype=np.float32)
     g["rec"] = np.zeros_like(p["rec"])
-    back = np.zeros((b, n), dtype=np.float32)
+    back = np.zeros((n, b), dtype=np.float32)
+    dgh = np.empty((3 * n, b), dtype=np.float32)
     for i in range(t - 1, -1, -1):
         before, z, r, c, ghn = saved[i]
         dh = dstates[i] + back
-        dc = dh * (1 - z) * (1 - c * c)
-        dz = dh * (before - c) * z * (1 - z)
-        dr = dc * ghn * r * (1 - r)
-        dgh = np.concatenate([dz, dr, dc * r], axis=1)
-        dgx[i, :, :n], dgx[i, :, n : 2 * n], dgx[i, :, 2 * n :] = dz, dr, dc
-        g["rec"] += before.T @ dgh
-        back = dh * z + dgh @ p["rec"].T
+        dhz = dh * z
+        dc = (dh - dhz) * (1 - c * c)
+        dgh[:n] = dhz * (before - c) * (1 - z)
+        dgh[2 * n :] = dc * r
+        dgh[n : 2 * n] = dgh[2 * n :] * ghn * (1 - r)
+        dgx[i, : 2 * n], dgx[i, 2 * n :] = dgh[: 2 * n], dc
+        g["rec"] += before @ dgh.T
+        back = dhz + p["rec"] @ dgh
         if fresh[i].any():
-            back[fresh[i]] = 0
-    flat_g = dgx.reshape(-1, 3 * n)
+            back[:, fresh[i]] = 0
+    flat_g = dgx.transpose(0, 2, 1).reshape(-1, 3 * n)
     words = ids.ravel()
     g["in"] = p["embed"][words].T @ flat_g
     g["bias"] = flat_g.sum(axis=0)
     de = flat_g @ p["in"].T
-    order = np.argsort(words, kind="stable")
+    order = np.argsort(words.astype(np.uint16), kind="stable")
     seen, first = np.unique(words[order], return_index=True)
     g["embed"] = (seen, np.add.reduceat(de[order], first, axis=0))
     return g, last
@@ -161,15 +215,22 @@ class Adam:
 
     def step(self, params: dict, grads: dict) -> None:
         self.t += 1
-        fix = self.rate * np.sqrt(1 - 0.999**self.t) / (1 - 0.9**self.t)
+        fix = np.float32(self.rate * np.sqrt(1 - 0.999**self.t) / (1 - 0.9**self.t))
         for k, g in grads.items():
             at: object = slice(None)
             if isinstance(g, tuple):
                 at, g = g
-            m = self.m[k][at] * np.float32(0.9) + np.float32(0.1) * g
-            v = self.v[k][at] * np.float32(0.999) + np.float32(0.001) * g * g
+            m, v = self.m[k][at], self.v[k][at]
+            m *= np.float32(0.9)
+            m += np.float32(0.1) * g
+            v *= np.float32(0.999)
+            v += np.float32(0.001) * g * g
             self.m[k][at], self.v[k][at] = m, v
-            params[k][at] -= (fix * m / (np.sqrt(v) + 1e-8)).astype(np.float32)
+            change = np.sqrt(v)
+            change += np.float32(1e-8)
+            np.divide(m, change, out=change)
+            change *= fix
+            params[k][at] -= change
 
 
 def lanes_of(lengths: np.ndarray, lanes: int) -> list[list[int]]:

@@ -17,8 +17,8 @@ from hubspan.scratch import stored
 
 #: Words that every task knows the counts of; the others' are joined.
 HEAD = 65_536
-#: Tokens of a training segment, and the share of segments that train: one in SHARE, in ROUNDS rounds, whatever the size of the corpus.
-SEGMENT, SHARE, ROUNDS = 240, 4, 2
+#: Tokens of a training segment, and the rounds that the segments are dealt to: each segment trains once.
+SEGMENT, ROUNDS = 240, 2
 #: Numbers in a row of parameters, and rows that are averaged together first.
 CHUNK, SALTS = 16_384, 32
 #: The token that ends a text.
@@ -154,7 +154,7 @@ def _chosen(row: int, words: np.ndarray, turn: int):
     """(segment, word before it) of the segments of a text that train in this round."""
     for k in range(0, len(words), SEGMENT):
         mark = (row * 0x9E3779B97F4A7C15 + k * 0xD6E8FEB86659FD93) & 0xFFFFFFFFFFFFFFFF
-        if (mark >> 40) % (SHARE * ROUNDS) == turn:
+        if (mark >> 40) % ROUNDS == turn:
             yield words[k : k + SEGMENT], int(words[k - 1]) if k else gru.END
 
 
@@ -207,7 +207,7 @@ def score(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "te
     `held_out` is a boolean column of docs; rows where it is false (or null) are learned from. Tokens are lower-cased words between white space and one end for each text. The base
     is a unigram model, smoothed by one, over all training tokens. `score` is the recurrent model's: its words are the most frequent ones, each with an output of its own; any
     other word has the probability of OTHER times its smoothed share among them, so both models give every text a probability. Counts cover all training texts; the model
-    trains on a constant share of all training texts' segments. Null and empty texts have the end only. Nothing to learn from gives counts of 0 and a uniform model. Repeated
+    trains on every segment of all training texts, once. Null and empty texts have the end only. Nothing to learn from gives counts of 0 and a uniform model. Repeated
     rows count as often as they are there; ids may be null or repeat; other columns are not read; an empty table gives no rows.
     """
     base = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), F.coalesce(held_out, F.lit(False)).alias("held_out"))

@@ -341,6 +341,28 @@ def test_scores(spark, monkeypatch, head):
         assert sum(r.score for r in got if r.held_out) > sum(r.base_score for r in got if r.held_out)
 
 
+def test_every_segment_trains_once():
+    words = np.arange(10 * scoring.SEGMENT + 7, dtype=np.int32)
+    for row in (0, 5, (3 << 33) + 1):
+        chosen = [(s.tolist(), last) for turn in range(scoring.ROUNDS) for s, last in scoring._chosen(row, words, turn)]
+        assert sorted(x for s, _ in chosen for x in s) == words.tolist()
+        assert all(last == (s[0] - 1 if s[0] else gru.END) for s, last in chosen)
+
+
+def test_large_logits_keep_their_range():
+    """Probabilities and slopes are finite and sum to one where single precision needs a shift."""
+    p = gru.start(np.arange(gru.WORDS, dtype=float))
+    p["word_bias"][:, 0] += 300
+    p["class_bias"][3] += 300
+    assert not gru.is_bounded(p["word"], p["word_bias"]) and not gru.is_bounded(p["class"], p["class_bias"])
+    s = np.random.default_rng(1).standard_normal((1, gru.HIDDEN)).astype(np.float32)
+    ll = gru.log_likelihood(p, np.repeat(s, gru.WORDS, axis=0), np.arange(gru.WORDS))
+    assert np.isfinite(ll).all() and np.exp(ll.astype(np.float64)).sum() == pytest.approx(1, abs=1e-4)
+    ids = np.arange(6).reshape(3, 2)
+    g, _ = gru.gradients(p, ids, ids < 2, ids + 1, ids >= 0, np.zeros((2, gru.HIDDEN), dtype=np.float32))
+    assert all(np.isfinite(v[1] if isinstance(v, tuple) else v).all() for v in g.values())
+
+
 def test_scores_of_empty_tables(spark):
     empty = spark.createDataFrame([], "doc_id long, text string")
     assert scoring.score(empty, F.lit(False)).count() == 0
