@@ -11,13 +11,20 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hubspan.llm.components import connected_components
-from hubspan.llm.kernels import NON_SPACE, slices, texts_of, words_of
+from hubspan.llm.kernels import NON_SPACE, mixed, signed, slices, span_hashes, texts_of, words_of
 from hubspan.scratch import cut
 
 #: 64 bits are 32 segments of two bits, and four blocks of eight segments.
 BLOCKS = 4
 #: Cells with more distinct fingerprints are cut again before they are compared.
 FINE = 1024
+#: The pipeline's near copies: words of a shingle, and the least Jaccard similarity of their sets.
+STAGE_SHINGLE, LIKENESS = 5, 0.8
+#: Their candidates: bands of least hashes. Two sets of similarity 0.8 miss each other in all bands once in 17,000 times.
+BANDS, BAND = 32, 6
+#: Members of a band that are compared pair by pair in a join; more are compared within a task.
+FEW = 12
+_FOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def simhash_of(texts: list[bytes], shingle: int = 3) -> np.ndarray:
@@ -198,9 +205,157 @@ def op4_simhash_groups(spark, sf_dir: str) -> DataFrame:
     return found.select(F.col("id").alias("doc_id"), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def shingle_sets(texts: list[bytes], shingle: int = STAGE_SHINGLE):
+    """The sorted distinct 64-bit hashes of each text's shingles of lower-cased words; a text of fewer words has one, of all of them, and one without words none."""
+    for first, last in slices(texts):
+        joined, starts, ends, at = words_of(texts[first:last], NON_SPACE)
+        h = span_hashes(np.frombuffer(joined, dtype=np.uint8), starts, ends)
+        wide = np.zeros(max(len(h) - shingle + 1, 0), dtype=np.uint64)
+        for k in range(shingle):
+            wide = mixed(wide * _FOLD + h[k : k + len(wide)])
+        for lo, hi in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+            if hi - lo >= shingle:
+                yield np.unique(wide[lo : hi - shingle + 1])
+            else:
+                one = np.full(min(hi - lo, 1), hi - lo, dtype=np.uint64)
+                for k in range(lo, hi):
+                    one = mixed(one * _FOLD + h[k])
+                yield one
+
+
+def _permutations() -> tuple[np.ndarray, np.ndarray]:
+    rng = np.random.Generator(np.random.PCG64(5))
+    some = rng.integers(0, 2**64, (2, BANDS * BAND, 1), dtype=np.uint64)
+    return some[0], some[1] | np.uint64(1)
+
+
+def bands_of(shingles: np.ndarray, turns: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """A key for each band: of the set's least hashes under the band's permutations. None for the empty set."""
+    if not len(shingles):
+        return np.empty(0, dtype=np.uint64)
+    least = np.full(BANDS * BAND, np.iinfo(np.uint64).max, dtype=np.uint64)
+    for o in range(0, len(shingles), 512):
+        least = np.minimum(least, ((shingles[o : o + 512] ^ turns[0]) * turns[1]).min(axis=1))
+    key = np.arange(BANDS, dtype=np.uint64)
+    for column in least.reshape(BANDS, BAND).T:
+        key = mixed(key * _FOLD + column)
+    return key
+
+
+def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose shingle sets have the similarity LIKENESS, exactly."""
+    left = pairs.join(sets.select(F.col("fp").alias("a"), F.col("shingles").alias("left")), "a")
+    both = left.join(sets.select(F.col("fp").alias("b"), F.col("shingles").alias("right")), "b").select("a", "b", "left", "right")
+
+    def run(batches):
+        for batch in batches:
+            good = []
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                u, v = np.frombuffer(x, dtype="<u8"), np.frombuffer(y, dtype="<u8")
+                shared = len(u) + len(v) - len(np.union1d(u, v)) if min(len(u), len(v)) >= LIKENESS * max(len(u), len(v)) else 0
+                good.append(shared >= LIKENESS * (len(u) + len(v) - shared))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(good, pa.bool_()))
+
+    return both.mapInArrow(run, "a long, b long")
+
+
+def linked_in_band(fp: list[int], roots: list[int], sets: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Links of similarity LIKENESS, exactly, that join a band's members (already in groups by their roots) as all its pairs would. Shared shingles are counted by an index."""
+    n, parent, slot = len(fp), list(range(len(fp))), {}
+    for i, r in enumerate(roots):
+        parent[i] = slot.setdefault(r, i)
+    owner = np.repeat(np.arange(n), [len(x) for x in sets])
+    values, inverse = np.unique(np.concatenate(sets), return_inverse=True)
+    order = np.argsort(inverse, kind="stable")
+    owners = owner[order]
+    at = np.concatenate([[0], np.cumsum(np.bincount(inverse, minlength=len(values)))])
+    size = np.bincount(owner, minlength=n)
+    first = np.concatenate([[0], np.cumsum(size)])
+    found, left = [], len(slot)
+    for i in range(n):
+        if left == 1:
+            break
+        shared = np.zeros(n, dtype=np.int64)
+        own = inverse[first[i] : first[i + 1]]
+        for o in range(0, len(own), 256):
+            shared += np.bincount(np.concatenate([owners[at[v] : at[v + 1]] for v in own[o : o + 256].tolist()]), minlength=n)
+        for j in np.flatnonzero(shared >= LIKENESS * (size + size[i] - shared)).tolist():
+            x, y = _root(parent, i), _root(parent, j)
+            if x != y:
+                parent[max(x, y)] = min(x, y)
+                found.append((fp[i], fp[j]))
+                left -= 1
+    return found
+
+
+def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, component_id): groups of texts connected by a similarity of LIKENESS or more of their sets of word shingles; component_id is the group's smallest id.
+
+    Texts with equal sets are one node. Nodes that share a band are candidates: each is compared with the least of its band first, and then with those that are not yet in its
+    group: pair by pair in a band of few, else within the task that holds the band, so the rows do not grow with the square of a group. Null and texts without words are one group. Ids are not null and do not repeat.
+    """
+    kind = docs.schema[id_col].dataType.simpleString()
+
+    def run(batches):
+        turns = _permutations()
+        for b in batches:
+            fp, keys = [], []
+            for u in shingle_sets(texts_of(b.column(1))):
+                fp.append(xxhash.xxh3_64_intdigest(u.astype("<u8").tobytes()))
+                keys.append(signed(bands_of(u, turns)))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(signed(np.array(fp, dtype=np.uint64))), pa.array(keys, pa.list_(pa.int64()))], ["id", "fp", "keys"])
+
+    def fetch(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([u.astype("<u8").tobytes() for u in shingle_sets(texts_of(b.column(1)))], pa.binary())], ["fp", "shingles"])
+
+    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    each = cut(texts.mapInArrow(run, f"id {kind}, fp long, keys array<long>"))
+    nodes = cut(each.groupBy("fp").agg(F.min("id").alias("least"), F.first("keys").alias("keys")))
+    banded = nodes.select("fp", F.explode("keys").alias("key"))
+    shared = banded.groupBy("key").agg(F.min("fp").alias("centre"), F.count(F.lit(1)).alias("n")).where("n > 1").select("key", "centre")
+    members = cut(banded.join(shared, "key"))
+    wanted = members.select("fp").distinct().join(nodes.select("fp", "least"), "fp")
+    sets = cut(wanted.join(texts, F.col("least") == F.col("id")).select("fp", "text").mapInArrow(fetch, "fp long, shingles binary"))
+    found = cut(_alike(members.where("fp <> centre").select(F.col("centre").alias("a"), F.col("fp").alias("b")).distinct(), sets))
+    roots = connected_components(found)
+    now = cut(members.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("key", "centre", "fp", F.coalesce("root", "fp").alias("root")))
+    # Bands whose members are in one group need no more comparisons.
+    open_keys = now.groupBy("key").agg(F.min("root").alias("x"), F.max("root").alias("y"), F.count(F.lit(1)).alias("n")).where("x <> y").select("key", "n")
+    rest = cut(now.where("fp <> centre").join(open_keys, "key").select("key", "fp", "root", "n"))
+    few = rest.where(F.col("n") <= FEW)
+    other = few.select("key", F.col("fp").alias("b"), F.col("root").alias("root_b"))
+    pairs = few.select("key", F.col("fp").alias("a"), "root").join(other, "key").where((F.col("a") < F.col("b")) & (F.col("root") != F.col("root_b"))).select("a", "b").distinct()
+
+    def within(batches):
+        held: tuple[list, list, list] = ([], [], [])
+        key = None
+
+        def out():
+            links = linked_in_band(*held) if len(held[0]) > 1 else []
+            return pa.RecordBatch.from_arrays([pa.array([x for x, _ in links], pa.int64()), pa.array([y for _, y in links], pa.int64())], ["a", "b"])
+
+        for batch in batches:
+            for k, fp, root, shingles in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if k != key:
+                    yield out()
+                    held, key = ([], [], []), k
+                for x, v in zip(held, (fp, root, np.frombuffer(shingles, dtype="<u8")), strict=True):
+                    x.append(v)
+        yield out()
+
+    many = rest.where(F.col("n") > FEW).join(sets, "fp").select("key", "fp", "root", "shingles")
+    linked = many.repartition("key").sortWithinPartitions("key").mapInArrow(within, "a long, b long").distinct()
+    graph = connected_components(found.unionByName(_alike(pairs, sets)).unionByName(linked))
+    placed = nodes.join(graph.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"), "least")
+    named = placed.groupBy("root").agg(F.min("least").alias("component_id"))
+    by_print = cut(placed.join(named, "root").select("fp", "component_id"))
+    return each.select("id", "fp").join(by_print, "fp").select("id", "component_id")
+
+
 def keep_first(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each near-duplicate group the row with the smallest doc_id stays. `docs` is a stored table, so that row numbers hold."""
+    """Pipeline stage: of each group of near copies the row with the smallest doc_id stays. `docs` is a stored table, so that row numbers hold."""
     rows = docs.withColumn("_row", F.struct("doc_id", F.monotonically_increasing_id().alias("row")))
-    found = near_duplicates(rows.select("_row", "text"), id_col="_row")
+    found = near_copies(rows.select("_row", "text"), id_col="_row")
     first = found.where(F.col("id") == F.col("component_id")).select(F.col("id")["row"].alias("_kept"))
     return rows.join(first, F.col("_row")["row"] == F.col("_kept"), "left_semi").select(*docs.columns)

@@ -95,6 +95,81 @@ def test_near_duplicate_groups_equal_brute_force(spark):
     assert len(set(want.values())) < len(want)
 
 
+def slow_shingles(text: str | None) -> frozenset:
+    words = re.findall(rb"[^\x20\x09-\x0D]+", (text or "").encode().translate(LOWER))
+    return frozenset(tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))) if words else frozenset()
+
+
+def slow_copies(texts: dict[int, str | None]) -> dict[int, int]:
+    """Groups connected by a Jaccard similarity of 0.8 or more of five-word shingles."""
+    sets = {i: slow_shingles(t) for i, t in texts.items()}
+    root = {i: i for i in texts}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in sorted(sets):
+        for j in sorted(sets):
+            if i < j and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                a, b = find(i), find(j)
+                root[max(a, b)] = min(a, b)
+    return {i: find(i) for i in root}
+
+
+def test_shingle_sets_equal_their_definition():
+    rng = random.Random(4)
+    texts = ["", "  ", "one", "One  two", "a b c d", "a b c d e", "A b\tc D e", *(" ".join(rng.choice("ab cd ef".split()) for _ in range(rng.randint(1, 40))) for _ in range(40))]
+    got = [x.tolist() for x in simhash.shingle_sets([t.encode() for t in texts])]
+    want = [slow_shingles(t) for t in texts]
+    assert [len(x) for x in got] == [len(x) for x in want]
+    assert all((set(x) == set(y)) == (a == b) for x, a in zip(got, want, strict=True) for y, b in zip(got, want, strict=True))
+
+
+def test_stage_removes_edited_copies(spark):
+    """Edited copies go, whatever their fingerprints' bits, and texts below the similarity stay."""
+    rng = random.Random(6)
+    words = [f"w{i}" for i in range(2000)]
+    texts: list[str | None] = [None, "", "one", "One", "two words"]
+    for _ in range(25):
+        base = [rng.choice(words) for _ in range(rng.randint(60, 300))]
+        for share in (0, 0.01, 0.02, 0.03, 0.05, 0.1):
+            w = list(base)
+            for _ in range(int(share * len(w))):
+                w[rng.randrange(len(w))] = "changed"
+            texts.append(" ".join(w))
+    rng.shuffle(texts)
+    # One text is cut down word by word: a chain whose ends are not alike.
+    chain = [rng.choice(words) for _ in range(100)]
+    texts += [" ".join(chain[: 100 - 8 * k]) for k in range(6)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = slow_copies(dict(enumerate(texts)))
+    assert {r.id: r.component_id for r in simhash.near_copies(docs).collect()} == want
+    stored_docs = simhash.cut(docs)
+    left = {r.doc_id for r in simhash.keep_first(spark, stored_docs, "").collect()}
+    assert left == set(want.values()) and len(left) < len(set(groups_of({i: slow_simhash(t) for i, t in enumerate(texts)}).values()))
+    assert simhash.near_copies(docs.limit(0)).count() == 0
+
+
+def test_large_groups_of_copies_equal_brute_force(spark):
+    """Copies of one text that are like it and mostly not like each other."""
+    rng = random.Random(8)
+    base = [f"w{rng.randrange(2000)}" for _ in range(300)]
+    texts = {}
+    for i in range(150):
+        w = list(base)
+        for _ in range(rng.randint(0, 14)):
+            w[rng.randrange(300)] = f"x{rng.randrange(2000)}"
+        texts[i] = " ".join(w)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = slow_copies(texts)
+    assert {r.id: r.component_id for r in simhash.near_copies(docs).collect()} == want
+    sets = [np.sort(x) for x in simhash.shingle_sets([t.encode() for t in texts.values()])]
+    links = simhash.linked_in_band(list(texts), list(texts), sets)
+    assert len(links) == len(texts) - len(set(want.values())) and all(want[a] == want[b] for a, b in links)
+
+
 def test_chains_of_links_are_one_group(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(200)] + [(500, 501), (7, 7), (None, 3)], "a long, b long")
     got = {r.node: r.root for r in connected_components(edges).collect()}
