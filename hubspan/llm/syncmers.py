@@ -35,12 +35,10 @@ def _grams(buf: np.ndarray, n: int) -> np.ndarray:
 def anchors(text: bytes, k: int = K, s: int = S) -> tuple[np.ndarray, np.ndarray]:
     """(hash, position) of the closed syncmers: k-mers whose least inner s-mer is their first or last. Whether one is chosen depends on its own bytes only.
 
-    A text of fewer than k bytes, but not none, is one anchor at 0.
+    A text in which no k-mer is chosen, as in one of fewer than k bytes, is one anchor at 0 as a whole; an empty text has none.
     """
-    if len(text) < k:
-        if not text:
-            return np.empty(0, dtype=np.uint64), np.empty(0, dtype=np.int64)
-        return np.array([int.from_bytes(hashlib.blake2b(text, digest_size=8).digest(), "little")], dtype=np.uint64), np.zeros(1, dtype=np.int64)
+    if not text:
+        return np.empty(0, dtype=np.uint64), np.empty(0, dtype=np.int64)
     hashes, places = [], []
     whole = np.frombuffer(text, dtype=np.uint8)
     for first in range(0, len(text) - k + 1, _PART):
@@ -52,10 +50,9 @@ def anchors(text: bytes, k: int = K, s: int = S) -> tuple[np.ndarray, np.ndarray
         at = np.flatnonzero((small[:n] == least) | (small[width - 1 : width - 1 + n] == least))
         hashes.append(_grams(buf, k)[at])
         places.append(at + first)
-    h, p = np.concatenate(hashes), np.concatenate(places)
-    if not len(h):
-        return anchors(text[: k - 1])
-    return h, p
+    if not any(map(len, hashes)):
+        return np.array([int.from_bytes(hashlib.blake2b(text, digest_size=8).digest(), "little")], dtype=np.uint64), np.zeros(1, dtype=np.int64)
+    return np.concatenate(hashes), np.concatenate(places)
 
 
 def sketch(text: bytes, size: int = SKETCH) -> np.ndarray:

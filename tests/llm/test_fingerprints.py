@@ -197,6 +197,23 @@ def test_syncmers_are_context_free():
     assert inside <= set(zip(*(v.tolist() for v in syncmers.anchors(text[1000:2000])), strict=True))
 
 
+def test_texts_without_a_syncmer_are_hashed_whole():
+    """Short texts that begin alike have one anchor each, and not the same."""
+    rng = random.Random(9)
+    k, s = syncmers.K, syncmers.S
+
+    def bare(text: bytes) -> bool:
+        small = syncmers._grams(np.frombuffer(text, dtype=np.uint8), s)
+        return not any(small[i : i + k - s + 1].min() in (small[i], small[i + k - s]) for i in range(len(text) - k + 1))
+
+    for n in (20, 25, 30):
+        begin = bytes(rng.choice(b"abcdefgh ") for _ in range(19))
+        texts = [t for t in sorted({begin + bytes(rng.choice(b"abcdefgh ") for _ in range(n - 19)) for _ in range(300)}) if bare(t)]
+        prints = {tuple(syncmers.sketch(t).tolist()) for t in texts}
+        assert len(prints) == len(texts) and all(len(x) == 1 for x in prints)
+    assert bare(b"the cat sat on the m") == (syncmers.anchors(b"the cat sat on the m")[0][0] == int.from_bytes(hashlib.blake2b(b"the cat sat on the m", digest_size=8).digest(), "little"))
+
+
 def test_stretches_have_no_seam(monkeypatch):
     text = bytes(np.random.default_rng(1).integers(97, 122, 5000, dtype=np.uint8))
     whole = [x.tolist() for x in syncmers.anchors(text)]
