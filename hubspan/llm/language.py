@@ -194,7 +194,9 @@ LEAST_SCORE = 0.0
 
 
 def known_languages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents whose text is in none of the learned languages go."""
+    """Pipeline stage: documents whose text has no letter go; if no language was learned, all stay."""
     model = fit(docs.where(remainder("doc_id", 5) != 0))
+    if not model.langs:
+        return docs
     found = identify(docs, model)
     return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)

@@ -232,6 +232,11 @@ def test_language_of_odd_texts(spark):
     assert language.identify(df.limit(0), model).count() == 0
 
 
+def test_stage_without_labels_keeps_all_rows(spark):
+    df = spark.createDataFrame([(i, t, None) for i, t in enumerate(["the cat sat", "der hund", "12 !!", None])], "doc_id long, text string, lang string")
+    assert sorted(r.doc_id for r in language.known_languages(spark, df, "").collect()) == [0, 1, 2, 3]
+
+
 def test_kernel_folds_through_the_landmarks():
     rng = np.random.default_rng(1)
     x = (rng.random((20, language.BITS)) < 0.01).astype(np.float32)
