@@ -13,12 +13,25 @@ from pyspark.sql import DataFrame, SparkSession
 _made: list[str] = []
 
 
-def clear(spark: SparkSession) -> int:
-    """Deletes the tables that :func:`stored` has made, once nothing reads them any more; the number of tables. Checkpoints go by ``spark.cleaner.referenceTracking.cleanCheckpoints``."""
+def noted(path: str) -> str:
+    """A folder that :func:`clear` deletes too."""
+    _made.append(path)
+    return path
+
+
+def mark() -> int:
+    """Where the tables made from now on begin, for :func:`clear`."""
+    return len(_made)
+
+
+def clear(spark: SparkSession, since: int = 0, but_last: int = 0) -> int:
+    """Deletes the tables that :func:`stored` has made since a :func:`mark`, but for the last ones, once nothing reads them any more; the number of tables. Checkpoints go by ``spark.cleaner.referenceTracking.cleanCheckpoints``."""
     gone = 0
     conf = spark.sparkContext._jsc.hadoopConfiguration()
-    while _made:
-        path = spark._jvm.org.apache.hadoop.fs.Path(_made.pop())
+    old = _made[since : max(since, len(_made) - but_last)]
+    del _made[since : since + len(old)]
+    for name in old:
+        path = spark._jvm.org.apache.hadoop.fs.Path(name)
         gone += bool(path.getFileSystem(conf).delete(path, True))
     return gone
 
@@ -50,7 +63,6 @@ def cut(df: DataFrame) -> DataFrame:
 
 def stored(df: DataFrame, name: str) -> DataFrame:
     """The same as :func:`cut` in columnar form, for wide or large tables."""
-    path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    path = noted(f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}")
     df.write.parquet(path)
-    _made.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

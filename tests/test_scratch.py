@@ -12,6 +12,16 @@ def test_stored_tables_are_shared_and_cleared(spark):
     assert scratch.clear(spark) >= 1 and scratch.clear(spark) == 0
 
 
+def test_the_last_tables_may_stay(spark):
+    scratch.stored(spark.range(1), "before")
+    since = scratch.mark()
+    for name in ("a", "b"):
+        scratch.stored(spark.range(1), name)
+    last = scratch.stored(spark.range(7), "c")
+    assert scratch.clear(spark, since, but_last=1) == 2 and last.count() == 7
+    assert scratch.clear(spark) == 2
+
+
 def test_cut_keeps_rows(spark):
     assert scratch.cut(spark.range(5)).count() == 5
 
