@@ -20,6 +20,8 @@ SHARDS = 16
 #: Words in a block, and the most blocks that the quotas may add up to (blocks grow beyond).
 BLOCK_WORDS = 2048
 MOST_BLOCKS = 500_000_000
+#: Rows of a source that one window numbers, about, and the most digits of digests by which a source is cut for that.
+RANGE_ROWS, MOST_DIGITS = 25_000, 5
 WORD = r"[^\x20\x09-\x0D]+"
 
 
@@ -69,20 +71,39 @@ def _step(n: int, seed: int) -> int:
     return a
 
 
+def _ranges(rows: DataFrame, n: int) -> DataFrame:
+    """The rows with `range`, in order of h: its first digits, so many that a range has about RANGE_ROWS of the n rows. A range that equal rows crowd is cut by whole digests and
+    by a number of the row; as equal rows are alike, it does not matter which of them is in front."""
+    digits = 3
+    while digits < MOST_DIGITS and n > 16**digits * RANGE_ROWS:
+        digits += 1
+    rows = rows.withColumn("range", F.substring("h", 1, digits))
+    crowded = cut(rows.groupBy("src", "range").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 4 * RANGE_ROWS)) if n > 4 * RANGE_ROWS else None
+    if crowded is None or crowded.isEmpty():
+        return rows
+    many = crowded.select(F.col("src").alias("csrc"), F.col("range").alias("crange"), F.ceil(F.col("n") / RANGE_ROWS).alias("pieces"))
+    salt = F.lpad(F.pmod(F.xxhash64("number"), F.col("pieces")).cast("string"), 9, "0")
+    both = rows.join(many, F.col("src").eqNullSafe(F.col("csrc")) & (F.col("range") == F.col("crange")), "left")
+    return both.withColumn("range", F.when(F.col("pieces").isNull(), F.col("range")).otherwise(F.concat_ws("-", "range", "h", salt))).drop("csrc", "crange", "pieces")
+
+
 def mix(docs: DataFrame, keep: list[str], source_col: str = "source", text_col: str = "text", id_col: str = "doc_id", weights: tuple[int, ...] = WEIGHTS, most_times: int = MOST_TIMES, shards: int = SHARDS, block_words: int = BLOCK_WORDS, seed: int = 7) -> DataFrame:
     """Each row with the columns `keep`, and _size, _source_size, _target, _taken and _copies.
 
-    A row's size is its number of words between white space (null text: 0). A source's documents, in an order that its ids' digests fix, laid end to end and repeated, are
-    its stream; the first `target` words (rounded) of it are the mix's, so all copies but one are whole. The stream is cut into blocks of `block_words`; the tree deals each
-    source's exact number of blocks to the shards, and a permutation of the blocks says which, so shards hold disjoint blocks in exact numbers. _copies has, for each pass over
-    the row, its words, block, shard, and its place within the shard's own shuffle.
+    A row's size is its number of words between white space (null text: 0). A source's documents, in an order that the digests of id and text fix, laid end to end and repeated,
+    are its stream; its first `target` words (rounded) are cut into blocks of `block_words`. The tree deals each source's exact number of blocks to the shards, and a permutation
+    of the blocks says which, so shards hold disjoint blocks in exact numbers. A row is taken as often as its passes begin in blocks that a shard has drawn: _copies has, for
+    each, its words, block, shard, and its place within the shard's own shuffle, and _taken their words; all copies of a row but one are whole. :func:`write_shards` writes them.
 
     Null sources are one source, last in order. Null ids count as ''. Repeated rows and ids are rows of their own (which of two equal rows is cut is open). Empty tables give
-    no rows; sources without words have target 0. One summary row a source goes to the driver, never rows of documents; a source's rows are dealt to 4096 ranges of digests.
+    no rows; sources without words have target 0. The columns of `keep` may have any names but those five. One summary row a source goes to the driver, never rows of documents.
+    `docs` is read more than once and must give the same rows in the same partitions each time, as stored tables do.
     """
     spark = docs.sparkSession
-    key = F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("")))
-    rows = docs.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)], F.col(source_col).cast("string").alias("src"), F.regexp_count(F.coalesce(F.col(text_col), F.lit("")), F.lit(WORD)).cast("long").alias("size"), key.alias("h"), F.substring(key, 1, 3).alias("range"))
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    key = F.md5(F.concat(F.coalesce(F.col(id_col).cast("string"), F.lit("")), F.lit(" "), text))
+    rows = docs.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)], F.col(source_col).cast("string").alias("src"), F.regexp_count(text, F.lit(WORD)).cast("long").alias("size"), key.alias("h"), F.monotonically_increasing_id().alias("number"))
+    rows = _ranges(rows, docs.count())
     sums = cut(rows.groupBy("src", "range").agg(F.sum("size").alias("words")))
     sources = sums.groupBy("src").agg(F.sum("words").alias("words")).orderBy(F.col("src").asc_nulls_last()).collect()
 
@@ -105,14 +126,14 @@ def mix(docs: DataFrame, keep: list[str], source_col: str = "source", text_col:
     placed = rows.withColumn("upto_row", F.sum("size").over(inside)).join(starts, F.col("src").eqNullSafe(F.col("rsrc")) & (F.col("range") == F.col("rrange")))
     offset = F.col("before") + F.col("upto_row") - F.col("size")
     part = F.greatest(F.lit(0), F.least(F.col("size"), F.col("rest") - offset))
-    copies = F.filter(F.transform(F.sequence(F.lit(0).cast("long"), F.col("passes")), lambda n: _copy(n, part, offset, block, seed)), lambda c: c["words"] > 0)
-    out = placed.withColumn("_copies", copies)
+    passes = F.transform(F.sequence(F.lit(0).cast("long"), F.col("passes")), lambda n: _copy(n, part, offset, block, seed))
+    out = placed.withColumn("_copies", F.filter(passes, lambda c: (c["words"] > 0) & (c["shard"] < shards)))
     taken = F.aggregate("_copies", F.lit(0).cast("long"), lambda a, c: a + c["words"])
     return out.select(*[F.col(f"k{i}").alias(c) for i, c in enumerate(keep)], F.col("size").alias("_size"), F.col("total").alias("_source_size"), F.col("target").alias("_target"), taken.alias("_taken"), "_copies")
 
 
 def _copy(n: Column, part: Column, offset: Column, block: int, seed: int) -> Column:
-    """The n-th pass over a document: its words, block, shard and place."""
+    """The n-th pass over a document: its words, block, the shard that has drawn the block (one beyond the last: none has), and place."""
     at = F.floor((n * F.col("total") + offset) / F.lit(block)).cast("long")
     turn = F.when(F.col("blocks") > 0, (at * F.col("step") + F.lit(seed)) % F.col("blocks"))
     shard = F.size(F.filter("upto", lambda u: u <= turn))
@@ -125,14 +146,29 @@ def op6_mixing(spark, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", F.col("_size").alias("size"), F.col("_source_size").alias("source_size"), F.col("_target").alias("target"), F.col("_taken").alias("taken"))
 
 
+def in_shards(mixed: DataFrame) -> DataFrame:
+    """A row for each copy, with the columns that :func:`mix` kept and shard, block, place and words; columns of these names are replaced. Each task's rows are in the order of shard and place."""
+    own = ("_size", "_source_size", "_target", "_taken", "_copies")
+    kept = [c for c in mixed.columns if c not in (*own, "shard", "block", "place", "words")]
+    flat = mixed.select(*[F.col(f"`{c}`") for c in kept], F.explode("_copies").alias("_copies")).select(*[F.col(f"`{c}`") for c in kept], "_copies.shard", "_copies.block", "_copies.place", "_copies.words")
+    return flat.sortWithinPartitions("shard", "place")
+
+
+def write_shards(mixed: DataFrame, path: str, files: int = 4) -> None:
+    """Writes the mix as Parquet, a folder `shard=k` for each shard with some `files`: each holds a share of the shard's places, in order, so reading on is reading a shuffled shard."""
+    share = F.pmod(F.shiftright("place", 32), F.lit(files))
+    in_shards(mixed).repartition(SHARDS * files, "shard", share).sortWithinPartitions("shard", "place").write.partitionBy("shard").parquet(path)
+
+
 def to_weights(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: a row for each pass over a document, the one that the target cuts included whole; documents that the mix does not take go."""
-    mixed = mix(docs, docs.columns)
-    return mixed.select(*docs.columns, F.explode("_copies").alias("_copy")).drop("_copy")
+    """Pipeline stage: a row for each copy of a document that a shard has drawn, the one that the target cuts included whole; each task's rows in the order of shard and place. Documents that the mix does not take go."""
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_doc"))
+    mixed = mix(packed, ["_doc"], "_doc.source", "_doc.text", "_doc.doc_id")
+    return in_shards(mixed).select("_doc.*")
 
 
 OP6_SQL = r"""
-WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size, md5(coalesce(CAST(doc_id AS VARCHAR), '')) AS h FROM documents),
+WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size, md5(concat(coalesce(CAST(doc_id AS VARCHAR), ''), ' ', coalesce(text, ''))) AS h FROM documents),
 s AS (SELECT source, CAST(sum(size) AS BIGINT) AS ss FROM d GROUP BY source),
 r AS (SELECT source, ss, [5, 2, 1][CAST((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS BIGINT)] AS w FROM s),
 o AS (SELECT *, row_number() OVER ord AS pos, CAST(sum(ss) OVER () AS BIGINT) - coalesce(CAST(sum(3 * ss) OVER (ord ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS BIGINT), 0) AS left_words,

@@ -147,6 +147,79 @@ def test_mix(spark):
     assert mixing.mix(df.limit(0), ["doc_id"]).count() == 0
 
 
+def slow_mix(rows, shards, block, seed=7):
+    """Words of each row (id, text, source) by shard: streams of words laid out one by one, blocks dealt by the tree."""
+    import hashlib
+
+    names = sorted({r[2] for r in rows}, key=lambda x: (x is None, x))
+    sizes = {n: sum(len(tokens(r[1])) for r in rows if r[2] == n) for n in names}
+    whole = [math.floor(t + 0.5) for t in mixing.targets([sizes[n] for n in names])]
+    quotas = [-(-q // block) for q in whole]
+    dealt = mixing.split_quotas(quotas, shards, seed)
+    out: Counter = Counter()
+    for n, q, blocks, counts in zip(names, whole, quotas, dealt, strict=True):
+        own = sorted((hashlib.md5(f"{'' if r[0] is None else r[0]} {r[1] or ''}".encode()).hexdigest(), len(tokens(r[1])), str(r)) for r in rows if r[2] == n)
+        shard_of = np.repeat(np.arange(shards), counts)
+        at = 0
+        while at < q:
+            for _, size, name in own:
+                if at < q and size:
+                    turn = (at // block * mixing._step(blocks, seed) + seed) % blocks
+                    out[name, int(shard_of[turn])] += min(size, q - at)
+                    at += size
+    return out
+
+
+@pytest.mark.parametrize("range_rows", [25_000, 3])
+def test_mix_equals_brute_force(spark, monkeypatch, range_rows):
+    """Words by row and shard; equal rows, null ids and long texts among them."""
+    monkeypatch.setattr(mixing, "RANGE_ROWS", range_rows)
+    rng = random.Random(8)
+    rows = [(i, " ".join(["w"] * rng.randint(0, 30)), rng.choice(("a", "a", "b", None))) for i in range(120)] + [(None, f"n {i}", "a") for i in range(30)] + [(500, "long " * 4000, "b"), (None, None, "c")]
+    rows += [(900, "the same row", "a")] * 40
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(5)
+    want = slow_mix(rows, mixing.SHARDS, 16)
+    got: Counter = Counter()
+    for r in mixing.in_shards(mixing.mix(df, ["doc_id", "text", "source"], block_words=16)).collect():
+        got[str((r.doc_id, r.text, r.source)), r.shard] += r.words
+    assert got == want
+
+
+def test_the_mix_comes_from_the_tree(spark, monkeypatch):
+    """Quotas by shard are exact, and blocks that the tree does not deal are not taken."""
+    df = spark.createDataFrame([(i, "a b c d", "xy"[i % 2]) for i in range(200)], "doc_id long, text string, source string")
+    out = mixing.in_shards(mixing.mix(df, ["source"], block_words=8)).collect()
+    words = {s: n for s, n in zip("xy", mixing.targets([400, 400]), strict=True)}
+    dealt = mixing.split_quotas([-(-math.floor(words[s] + 0.5) // 8) for s in "xy"], mixing.SHARDS, 7)
+    for i, s in enumerate("xy"):
+        assert [len({r.block for r in out if r.source == s and r.shard == k}) for k in range(mixing.SHARDS)] == dealt[i].tolist()
+    total = sum(r.words for r in out)
+    monkeypatch.setattr(mixing, "split_quotas", lambda q, n, seed: np.ones((len(q), n), dtype=np.int64))
+    assert sum(r.words for r in mixing.in_shards(mixing.mix(df, ["source"], block_words=8)).collect()) <= 2 * mixing.SHARDS * 8 < total
+
+
+def test_shards_are_written_shuffled(spark, tmp_path):
+    df = spark.createDataFrame([(i, "a b c", "xyz"[i % 3], i, i) for i in range(600)], "doc_id long, text string, source string, shard long, place long")
+    mixing.write_shards(mixing.mix(df, ["doc_id", "shard", "place"], block_words=4), str(tmp_path / "m"))
+    back = spark.read.parquet(str(tmp_path / "m"))
+    assert sum(r.words for r in back.collect()) == pytest.approx(1800, abs=3)
+    import pyarrow.parquet as pq
+
+    for f in (tmp_path / "m").glob("shard=*/*.parquet"):
+        place = pq.ParquetFile(f).read(columns=["place"])["place"].to_pylist()
+        assert place == sorted(place)
+    assert len(list((tmp_path / "m").glob("shard=*"))) == mixing.SHARDS
+
+
+def test_mixing_stage_of_odd_tables(spark):
+    """Columns of any name, null ids, repeated rows, no rows."""
+    rows = [(None if i % 5 == 0 else i % 7, "p q r", "s" if i % 2 else None, i, "x") for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, _copies long, shard string")
+    out = mixing.to_weights(spark, df, "")
+    assert out.columns == df.columns and 50 <= out.count() <= 70 and {tuple(r) for r in out.collect()} <= set(rows)
+    assert mixing.to_weights(spark, df.limit(0), "").count() == 0
+
+
 def test_steps_permute():
     for n in (1, 2, 7, 12, 100):
         assert sorted((i * mixing._step(n, 7) + 7) % n for i in range(n)) == list(range(n))
