@@ -13,7 +13,7 @@ from pyarrow import fs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hubspan.scratch import cut, shared_dir
+from hubspan.scratch import cut, noted, shared_dir
 
 # Fixed values of the formats.
 SKIPPABLE = 0x184D2A5D
@@ -31,18 +31,20 @@ def digest_of(payload: bytes) -> str:
     return base64.b32encode(hashlib.sha1(payload, usedforsecurity=False).digest()).decode()
 
 
-def record_id(page_id) -> str:
-    return f"<urn:uuid:{uuid.UUID(bytes=hashlib.md5(f'page {page_id}'.encode(), usedforsecurity=False).digest(), version=4)}>"
+def record_id(page_id, number: int = 0) -> str:
+    """The name of a page's record; rows of one page id are told apart by their numbers."""
+    name = f"page {page_id} {number}" if number else f"page {page_id}"
+    return f"<urn:uuid:{uuid.UUID(bytes=hashlib.md5(name.encode(), usedforsecurity=False).digest(), version=4)}>"
 
 
-def record(page_id, url: str | None, payload: bytes, first_id, first_url: str | None, date: str) -> bytes:
-    """A response record, or a revisit of the page `first_id` with the same payload."""
-    revisit = first_id != page_id
+def record(page_id, url: str | None, payload: bytes, first_id, first_url: str | None, date: str, number: int = 0, first_number: int = 0) -> bytes:
+    """A response record, or a revisit of the row `first_number` of the page `first_id` with the same payload."""
+    revisit = (first_id, first_number) != (page_id, number)
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload)
     block = http if revisit else http + payload
-    lines = ["WARC/1.1", f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: {record_id(page_id)}", f"WARC-Target-URI: {_line(url)}", f"WARC-Date: {date}", f"WARC-Payload-Digest: sha1:{digest_of(payload)}"]
+    lines = ["WARC/1.1", f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: {record_id(page_id, number)}", f"WARC-Target-URI: {_line(url)}", f"WARC-Date: {date}", f"WARC-Payload-Digest: sha1:{digest_of(payload)}"]
     if revisit:
-        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: {record_id(first_id)}", f"WARC-Refers-To-Target-URI: {_line(first_url)}", f"X-Refers-To-Page: {first_id}"]
+        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: {record_id(first_id, first_number)}", f"WARC-Refers-To-Target-URI: {_line(first_url)}", f"X-Refers-To-Page: {first_id}"]
     if page_id is not None:
         lines.append(f"X-Page: {page_id}")
     lines += ["Content-Type: application/http; msgtype=response", f"Content-Length: {len(block)}"]
@@ -156,20 +158,22 @@ def _store(folder: str) -> tuple[fs.FileSystem, str]:
 def write_archives(pages: DataFrame, folder: str, page_col: str = "page_id", url_col: str = "url", html_col: str = "html", date: str = "2024-01-01T00:00:00Z") -> DataFrame:
     """(path, records, raw_bytes, bytes) of the archives written to `folder`, which all executors reach, one for each task.
 
-    Of the rows with equal payloads (UTF-8 of html; null: empty, the empty payload included) that with the largest page id is a response record, and the others revisit it. Null ids are the smallest; rows that agree in id and payload with the response are responses too. Null urls become about:blank. An empty table gives no archives. A file is named anew by each attempt at
-    a task and counts only if its attempt's row is returned, so a lost executor leaves at worst a file that nothing names.
+    Of the rows with equal payloads (UTF-8 of html; null: empty, the empty payload included) one with the largest page id is a response record, and all others revisit it; of
+    several with that id it is the one with the last url, then the last row. Null ids are the smallest. Null urls become about:blank. Columns of other names are not read. An
+    empty table gives no archives. `pages` is read twice and must give the same rows in the same partitions, as a stored table does. A file is named anew by each attempt at a
+    task and counts only if its attempt's row is returned, so a lost executor leaves at worst a file that nothing names. Texts stream through a task; a record is held whole.
     """
     payload = F.coalesce(F.col(html_col), F.lit(""))
-    rows = pages.select(F.col(page_col).cast("long").alias("page"), F.col(url_col).cast("string").alias("url"), payload.alias("html")).withColumn("sha", F.sha1("html"))
+    rows = pages.select(F.col(page_col).cast("long").alias("page"), F.col(url_col).cast("string").alias("url"), payload.alias("html"), F.monotonically_increasing_id().alias("row")).withColumn("sha", F.sha1("html"))
     # Stored, so that nothing but exchanges lies below the join and a payload with very many rows can be split there.
-    firsts = cut(rows.groupBy("sha").agg(F.max(F.struct("page", "url")).alias("first")).withColumnRenamed("sha", "fsha"))
-    sent = rows.join(firsts, F.col("sha") == F.col("fsha")).select("page", "url", "html", F.col("first")["page"].alias("first"), F.col("first")["url"].alias("first_url"))
+    firsts = cut(rows.groupBy("sha").agg(F.max(F.struct("page", "url", "row")).alias("first")).withColumnRenamed("sha", "fsha"))
+    sent = rows.join(firsts, F.col("sha") == F.col("fsha")).select("page", "url", "html", "row", F.col("first")["page"].alias("first"), F.col("first")["url"].alias("first_url"), F.col("first")["row"].alias("first_row"))
 
     def run(batches):
         out = None
         try:
             for b in batches:
-                for page, url, text, first, first_url in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                for page, url, text, row, first, first_url, first_row in zip(*(c.to_pylist() for c in b.columns), strict=True):
                     if out is None:
                         store, base = _store(folder)
                         store.create_dir(base, recursive=True)
@@ -177,7 +181,7 @@ def write_archives(pages: DataFrame, folder: str, page_col: str = "page_id", url
                         sink = store.open_output_stream(name)
                         out = ArchiveWriter(sink)
                         out.add(_info(date))
-                    out.add(record(page, url, text.encode(), first, first_url, date))
+                    out.add(record(page, url, text.encode(), first, first_url, date, row, first_row))
         finally:
             if out is not None:
                 out.close()
@@ -195,7 +199,10 @@ def _info(date: str) -> bytes:
 
 
 def read_archives(archives: DataFrame, folder: str) -> DataFrame:
-    """(page_id, url, payload_bytes, payload_digest, record_type, refers_to, html) of every page record; html is null for revisits. A payload that its digest does not fit raises an error."""
+    """(page_id, url, payload_bytes, payload_digest, record_type, refers_to, html) of every page record; html is null for revisits. A payload that its digest does not fit raises an error.
+
+    `archives` has the column path. Each archive is a task of its own: ranges of the paths, one for each, which Spark does not put together.
+    """
 
     def run(batches):
         store = None
@@ -223,7 +230,8 @@ def read_archives(archives: DataFrame, folder: str) -> DataFrame:
                     if held:
                         yield _batch(held)
 
-    return archives.select("path").repartition("path").mapInArrow(run, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, html string")
+    paths = archives.select("path")
+    return paths.repartitionByRange(max(1, paths.count()), "path").mapInArrow(run, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, html string")
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
@@ -233,6 +241,6 @@ def _batch(rows: list[tuple]) -> pa.RecordBatch:
 
 
 def op10_warc(spark, sf_dir: str) -> DataFrame:
-    folder = f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}"
+    folder = noted(f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}")
     archives = write_archives(spark.read.parquet(f"{sf_dir}/pages.parquet"), folder)
     return read_archives(archives, folder).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")

@@ -90,6 +90,28 @@ def test_archives_come_back_whole(spark, tmp_path):
     assert archives.agg(F.sum("records")).first()[0] == len(rows) + archives.count()
 
 
+def test_one_response_for_a_payload(spark, tmp_path):
+    """Rows that agree in id and payload, a long payload and columns of the operator's own names."""
+    rows = [(5, "u", "same", "a", 1)] * 3 + [(4, "v", "same", "b", 2), (9, "w", "long " * 600_000, "c", 3), (None, "x", "none", "d", 4), (None, "x", "none", "d", 4)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string, sha string, row int").repartition(2)
+    df.write.parquet(str(tmp_path / "pages"))
+    df = spark.read.parquet(str(tmp_path / "pages"))
+    folder = f"file://{tmp_path}/archives"
+    got = warc.read_archives(warc.write_archives(df, folder), folder).collect()
+    assert sorted((r.page_id or -1, r.record_type, r.refers_to or 0) for r in got) == sorted([(5, "response", 0), (5, "revisit", 5), (5, "revisit", 5), (4, "revisit", 5), (9, "response", 0), (-1, "response", 0), (-1, "revisit", 0)])
+    assert {len(r.html) for r in got if r.page_id == 9} == {3_000_000}
+
+
+def test_each_archive_is_a_task(spark, tmp_path):
+    _, df = pages_of(spark)
+    folder = f"file://{tmp_path}/many"
+    some = [warc.write_archives(df.where(f"page_id % 3 = {i}"), folder) for i in range(3)]
+    archives = some[0].unionByName(some[1]).unionByName(some[2])
+    back = warc.read_archives(archives, folder)
+    held = [n for n in back.rdd.glom().map(len).collect() if n]
+    assert len(held) == archives.count() == 3 and sum(held) == df.where("page_id is not null").count()
+
+
 def test_frames(tmp_path):
     """The dictionary is a skippable frame in front; each record is a frame of its own that this dictionary opens."""
     sink = io.BytesIO()
