@@ -15,8 +15,10 @@ from hubspan.scratch import stored
 LENGTH = 400
 #: Bytes whose hash chooses an anchor within each window of LENGTH bytes: 8, 16, 32 or 64.
 GRAM = 64
-#: Parts with one anchor that are sorted together; an anchor with more goes start by start.
-CROWD = 4096
+#: Different parts with one anchor that are sorted together; an anchor with more is cut by longer contexts.
+CROWD = 512
+#: Slices that a crowded anchor is cut into, by the place of the anchor in the strings, and again; in the end each place is a slice.
+SLICES = (8, 64)
 #: Bytes of parts in one suffix array, about.
 ARRAY_BYTES = 1 << 19
 _PART = 1 << 22
@@ -143,6 +145,16 @@ def repeats_among(pieces: list[bytes], length: int = LENGTH) -> list[np.ndarray]
 # ------------------------------------------------------------------ anchors
 
 
+def _grams(buf: np.ndarray, gram: int) -> np.ndarray:
+    """A 64-bit value of each `gram` bytes."""
+    h = mixed(words8(buf))
+    step = 8
+    while step < gram:
+        h = mixed((h[:-step] * np.uint64(0x9E3779B97F4A7C15)) ^ h[step:])
+        step *= 2
+    return h
+
+
 def parts_of(text: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(lo, hi, anchor, content): starts lo..hi share the anchor that every window of `length` bytes from there holds.
 
@@ -157,11 +169,7 @@ def parts_of(text: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[np.nd
     width = length - gram + 1
     for first in range(0, n - length + 1, _PART):
         buf = whole[first : first + _PART + length - 1]
-        h = mixed(words8(buf))
-        step = 8
-        while step < gram:
-            h = mixed((h[:-step] * np.uint64(0x9E3779B97F4A7C15)) ^ h[step:])
-            step *= 2
+        h = _grams(buf, gram)
         at = np.arange(len(h), dtype=np.uint64)
         least = sliding_min((h & ~_LOW) | at, width)[: min(_PART, n - length + 1 - first)] & _LOW
         change = np.flatnonzero(np.diff(least)) + 1
@@ -177,6 +185,26 @@ def parts_of(text: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[np.nd
     return lo, hi, name, content
 
 
+def sliced(part: bytes, anchor: int, slices: int, length: int = LENGTH, gram: int = GRAM) -> list[tuple[int, int, int]]:
+    """(first, last, name): a part's starts by the slice of places in which the anchor lies in their strings.
+
+    All strings of a slice hold the anchor and the same stretch of bytes around it, which names the slice; the more slices, the longer the stretch, up to the whole string. Equal
+    strings have the anchor at equal places, so they are in slices of one name.
+    """
+    width = length - gram + 1
+    step = -(-width // slices)
+    top = len(part) - length
+    h = _grams(np.frombuffer(part, dtype=np.uint8), gram)[top:] & ~_LOW
+    at = top + int(np.argmax(h == (np.uint64(anchor & 0xFFFFFFFFFFFFFFFF) & ~_LOW)))
+    out = []
+    for j in range((at - top) // step, at // step + 1):
+        least, most = j * step, min((j + 1) * step, width) - 1
+        name = xxhash.xxh3_64(anchor.to_bytes(8, "little", signed=True) + j.to_bytes(4, "little"))
+        name.update(part[at - least : at - most + length])
+        out.append((max(0, at - most), min(top, at - least), name.intdigest()))
+    return out
+
+
 def _runs(starts: np.ndarray) -> list[int]:
     """Sorted starts as flat (first, last) pairs."""
     if not len(starts):
@@ -234,73 +262,122 @@ def _one(held):
     return pa.Table.from_batches(held).combine_chunks().to_batches(max_chunksize=1 << 30)[0] if sum(b.num_rows for b in held) else held[0]
 
 
-def repeated_starts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, crowd: int = CROWD) -> tuple[DataFrame, DataFrame]:
-    """(id, key, spans of starts lo..hi of repeated strings), and the rows (id, text, key).
-
-    Parts (see :func:`repeated_parts`) go to suffix arrays by anchor. An anchor with more than `crowd` different parts would make one task's array grow with the data: its parts
-    are dealt out start by start, and equal strings counted.
-    """
-    parts, shared, base = repeated_parts(docs, id_col, text_col, length)
-
-    # The bytes of one of each of the parts that have to be compared.
-    lonely = shared.where("m > 1")
-    asked = lonely.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "hi", "anchor", "content", "n", "m")).alias("asked"))
+def _fetched(base: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
+    """(anchor, name, same, n, part): the bytes of the parts asked for; rows that repeat send them once a task."""
+    asked = wanted.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "hi", "anchor", "content", "n")).alias("asked"))
     asked = asked.withColumnsRenamed({"id": "aid", "key": "akey"})
-    held = base.join(asked, F.col("id").eqNullSafe(F.col("aid")) & (F.col("key") == F.col("akey"))).select("text", "asked")
+    held = base.join(asked, F.col("id").eqNullSafe(F.col("aid")) & (F.col("key") == F.col("akey"))).select("text", "asked", "id", "key")
 
-    def fetch(batches):
+    def run(batches):
+        seen = set()
         for b in batches:
-            for t, wanted in zip(texts_of(b.column(0)), b.column(1).to_pylist(), strict=True):
+            for i, (t, wanted) in enumerate(zip(texts_of(b.column(0)), b.column(1), strict=True)):
+                row = (b.column(2)[i].as_py(), b.column(3)[i].as_py())
+                if row in seen:
+                    continue
+                seen.add(row)
+                wanted = wanted.as_py()
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([x[c] for x in wanted], pa.int64()) for c in ("anchor", "content", "n", "m")] + [pa.array([t[x["lo"] : x["hi"] + length] for x in wanted], pa.binary())],
-                    ["anchor", "content", "n", "m", "part"],
+                    [pa.array([x[c] for x in wanted], pa.int64()) for c in ("anchor", "anchor", "content", "n")] + [pa.array([t[x["lo"] : x["hi"] + length] for x in wanted], pa.binary())],
+                    ["anchor", "name", "same", "n", "part"],
                 )
 
-    pieces = held.mapInArrow(_joined(fetch), "anchor long, content long, n long, m long, part binary")
+    return held.mapInArrow(_joined(run), "anchor long, name long, same long, n long, part binary")
+
+
+def _by_arrays(pieces: DataFrame, length: int) -> DataFrame:
+    """(name, same, runs): the repeated starts among the parts (name, same, part) of each name, by suffix arrays over whole names."""
 
     def compare(batches):
         names, parts_, total = [], [], 0
         for b in batches:
-            for anchor, content, part in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                if total >= ARRAY_BYTES and anchor != names[-1][0]:
+            for name, same, part in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                if total >= ARRAY_BYTES and name != names[-1][0]:
                     yield _found(names, parts_, length)
                     names, parts_, total = [], [], 0
-                if names and names[-1] == (anchor, content):
-                    continue  # repeated rows send a part again
-                names.append((anchor, content))
+                if names and names[-1] == (name, same):
+                    continue  # repeated rows may send a part again
+                names.append((name, same))
                 parts_.append(part)
                 total += len(part)
         if names:
             yield _found(names, parts_, length)
 
-    calm = pieces.where(F.col("m") <= crowd).select("anchor", "content", "part").repartition("anchor").sortWithinPartitions("anchor", "content")
-    verdicts = calm.mapInArrow(compare, "anchor long, content long, runs array<long>").where(F.size("runs") > 0)
+    dealt = pieces.select("name", "same", "part").repartition("name").sortWithinPartitions("name", "same")
+    return dealt.mapInArrow(compare, "name long, same long, runs array<long>").where(F.size("runs") > 0)
+
 
-    def by_start(batches):
+def _by_context(pieces: DataFrame, crowd: int, length: int, level: int = 0) -> DataFrame:
+    """The same for crowded anchors: their parts (anchor, name, same, n, part) are cut into slices (see :func:`sliced`), equal ones counted, and slices of one name go to one array.
+    Names that are still crowded are cut into more slices."""
+    slices = SLICES[level] if level < len(SLICES) else length
+
+    def cut_up(batches):
         for b in batches:
-            for anchor, content, n, part in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                view = memoryview(part)
-                h = np.array([xxhash.xxh3_64_intdigest(view[i : i + length]) for i in range(len(part) - length + 1)], dtype=np.uint64)
-                m = len(h)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(m, anchor)), pa.array(np.full(m, content)), pa.array(np.full(m, n)), pa.array(np.arange(m)), pa.array(signed(h))], ["anchor", "content", "n", "start", "string"])
-
-    hot = pieces.where(F.col("m") > crowd).select("anchor", "content", "n", "part").mapInArrow(_joined(by_start), "anchor long, content long, n long, start long, string long")
-    often = hot.groupBy("anchor", "string").agg(F.count(F.lit(1)).alias("k"), F.min("content").alias("c0"), F.max("content").alias("c1")).where("c0 <> c1")
-    hot_runs = hot.join(often.select("anchor", "string"), ["anchor", "string"], "left_semi").groupBy("anchor", "content").agg(F.flatten(F.transform(F.array_sort(F.collect_set("start")), lambda s: F.array(s, s))).alias("runs"))
-    some = verdicts.unionByName(hot_runs)
-    every = shared.where("n > 1").select("anchor", "content", F.lit(None).cast("array<long>").alias("runs"))
-    known = every.unionByName(some.join(shared.where("n = 1").select("anchor", "content"), ["anchor", "content"], "left_semi"))
+            rows = []
+            for anchor, name, same, n, part in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                for first, last, to in sliced(part, anchor, slices, length):
+                    own = part[first : last + length]
+                    rows.append((name, same, first, last, n, anchor, to, xxhash.xxh3_64_intdigest(own), own))
+            if rows:
+                columns = list(zip(*rows, strict=True))
+                kinds = [*[pa.int64()] * 6]
+                yield pa.RecordBatch.from_arrays(
+                    [*(pa.array(c, k) for c, k in zip(columns, kinds, strict=False)), *(pa.array(signed(np.array(c, dtype=np.uint64))) for c in columns[6:8]), pa.array(columns[8], pa.binary())],
+                    ["name", "same", "first", "last", "n", "anchor", "to", "as", "part"],
+                )
+
+    columns = [F.col(c) for c in ("anchor", "name", "same", "n", "part")]
+    subs = stored(pieces.select(*columns).mapInArrow(cut_up, "name long, same long, first long, last long, n long, anchor long, to long, `as` long, part binary"), "slices")
+    distinct = subs.groupBy("to", "as").agg(F.sum("n").alias("n"), F.min("anchor").alias("anchor"), F.first("part").alias("part"))
+    crowds = subs.select("to", "as").distinct().groupBy("to").agg(F.count(F.lit(1)).alias("m"))
+    inner = stored(distinct.join(crowds, "to").withColumnsRenamed({"to": "name", "as": "same"}), "sliced")
+    found = _by_arrays(inner.where(f"m > 1 and m <= {crowd}"), length)
+    still = inner.where(F.col("m") > crowd)
+    if not still.isEmpty():
+        found = found.unionByName(_by_context(still, crowd, length, level + 1))
+    known = _with_equals(inner, found).withColumnsRenamed({"name": "to", "same": "as"})
+    hit = subs.select("name", "same", "first", "last", "to", "as").join(known, ["to", "as"])
+    first, last = F.col("first"), F.col("last")
+    whole = F.array(F.struct(first.alias("a"), last.alias("b")))
+    runs = F.when(F.col("runs").isNull(), whole).otherwise(_pairs(first))
+    each = hit.select("name", "same", F.explode(runs).alias("r")).groupBy("name", "same").agg(F.array_sort(F.collect_set("r")).alias("r"))
+    return each.select("name", "same", F.flatten(F.transform("r", lambda r: F.array(r["a"], r["b"]))).alias("runs"))
+
+
+def _pairs(offset):
+    """Flat runs as pairs (a, b), moved by an offset."""
+    return F.transform(F.sequence(F.lit(0), F.floor(F.size("runs") / 2).cast("int") - 1), lambda i: F.struct((offset + F.element_at("runs", i * 2 + 1)).alias("a"), (offset + F.element_at("runs", i * 2 + 2)).alias("b")))
+
+
+def _with_equals(distinct: DataFrame, found: DataFrame) -> DataFrame:
+    """(name, same, runs) of all parts with repeated starts; runs is null for parts that equal another, which are repeated as a whole."""
+    every = distinct.where("n > 1").select("name", "same", F.lit(None).cast("array<long>").alias("runs"))
+    return every.unionByName(found.join(distinct.where("n = 1").select("name", "same"), ["name", "same"], "left_semi"))
+
+
+def repeated_starts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, crowd: int = CROWD) -> tuple[DataFrame, DataFrame]:
+    """(id, key, spans of starts lo..hi of repeated strings), and the rows (id, text, key).
+
+    Parts (see :func:`repeated_parts`) go to suffix arrays by anchor. An anchor with more than `crowd` different parts would make one task's array grow with the data: its parts
+    are cut by longer contexts first, so that several arrays share them.
+    """
+    parts, shared, base = repeated_parts(docs, id_col, text_col, length)
+    found = _by_arrays(_fetched(base, shared.where(f"m > 1 and m <= {crowd}"), length), length)
+    crowded = shared.where(F.col("m") > crowd)
+    if not crowded.isEmpty():
+        found = found.unionByName(_by_context(_fetched(base, crowded, length), crowd, length))
+    known = _with_equals(shared.withColumnsRenamed({"anchor": "name", "content": "same"}), found).withColumnsRenamed({"name": "anchor", "same": "content"})
     hits = parts.join(known, ["anchor", "content"])
-    whole = F.array(F.struct(F.lit(0).cast("long").alias("a"), (F.col("hi") - F.col("lo")).cast("long").alias("b")))
-    inner = F.transform(F.sequence(F.lit(0), F.floor(F.size("runs") / 2).cast("int") - 1), lambda i: F.struct(F.element_at("runs", i * 2 + 1).alias("a"), F.element_at("runs", i * 2 + 2).alias("b")))
-    runs = F.when(F.col("runs").isNull(), whole).otherwise(inner)
-    spans = F.transform(runs, lambda r: F.struct((F.col("lo") + r["a"]).alias("lo"), (F.col("lo") + r["b"]).alias("hi")))
-    return hits.select("id", "key", spans.alias("spans")), base
+    lo = F.col("lo").cast("long")
+    whole = F.array(F.struct(lo.alias("a"), F.col("hi").cast("long").alias("b")))
+    spans = F.when(F.col("runs").isNull(), whole).otherwise(_pairs(lo))
+    return hits.select("id", "key", F.transform(spans, lambda r: F.struct(r["a"].alias("lo"), r["b"].alias("hi"))).alias("spans")), base
 
 
 def _found(names, pieces, length):
     runs = [_runs(s) for s in repeats_among(pieces, length)]
-    return pa.RecordBatch.from_arrays([pa.array([a for a, _ in names], pa.int64()), pa.array([c for _, c in names], pa.int64()), pa.array(runs, pa.list_(pa.int64()))], ["anchor", "content", "runs"])
+    return pa.RecordBatch.from_arrays([pa.array([a for a, _ in names], pa.int64()), pa.array([c for _, c in names], pa.int64()), pa.array(runs, pa.list_(pa.int64()))], ["name", "same", "runs"])
 
 
 def covered(text: bytes, spans: list[dict] | None, length: int = LENGTH) -> list[tuple[int, int]]:
@@ -318,11 +395,12 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """(id, n_bytes, n_removed, spans, kept): each row's text without the bytes that a string of `length` bytes covers which also starts anywhere else, in the same or another text.
 
     Texts are their UTF-8 bytes; null is empty; strings are judged on the input, overlapping ones included, and never cross texts. `kept` is binary, as a cut may fall within a
-    character. Repeated rows repeat each other and are removed alike. Ids may be null; an empty table gives no rows; other columns are not read.
+    character. Repeated rows repeat each other and are removed alike, and their spans are gathered once. Ids may be null; an empty table gives no rows; other columns are not read.
     """
     kind = docs.schema[id_col].dataType.simpleString()
     hits, rows = repeated_starts(docs, id_col, text_col, length, crowd)
-    by_text = hits.groupBy("id", "key").agg(F.flatten(F.collect_list("spans")).alias("spans")).withColumnsRenamed({"id": "hid", "key": "hkey"})
+    # Stored, so that nothing but exchanges lies below the join and a row that is there very often can be split there.
+    by_text = stored(hits.groupBy("id", "key").agg(F.flatten(F.collect_set("spans")).alias("spans")).withColumnsRenamed({"id": "hid", "key": "hkey"}), "spans")
     # The same rows by the same keys as where the parts were fetched: one exchange of the texts serves both.
     both = rows.join(by_text, F.col("id").eqNullSafe(F.col("hid")) & (F.col("key") == F.col("hkey")), "left").select("id", "text", "spans")
 

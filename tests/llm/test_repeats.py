@@ -58,7 +58,37 @@ def brute(texts, length):
     return out
 
 
-@pytest.mark.parametrize("crowd", [4096, 1])
+def test_equal_strings_are_in_slices_of_one_name():
+    rng = random.Random(5)
+    common = bytes(rng.choice(b"abcdef ") for _ in range(700))
+    texts = [bytes(rng.choice(b"xyz ") for _ in range(300)) + common[rng.randint(0, 150) : 700 - rng.randint(0, 150)] + bytes(rng.choice(b"xyz ") for _ in range(300)) for _ in range(12)]
+    for slices in (1, 8, 64, 400):
+        owner: dict[bytes, set[int]] = {}
+        arrays: dict[int, int] = {}
+        for t in texts:
+            lo, hi, name, _ = suffixes.parts_of(t)
+            for a, b, n in zip(lo.tolist(), hi.tolist(), name.tolist(), strict=True):
+                part, seen = t[a : b + 400], []
+                for first, last, to in suffixes.sliced(part, int(np.uint64(n).view(np.int64)), slices):
+                    seen += range(first, last + 1)
+                    arrays[to] = arrays.get(to, 0) + 1
+                    for i in range(first, last + 1):
+                        owner.setdefault(part[i : i + 400], set()).add(to)
+                assert sorted(seen) == list(range(b - a + 1))
+        assert all(len(x) == 1 for x in owner.values())
+    assert max(arrays.values()) <= len(texts)
+
+
+def test_very_many_equal_rows(spark):
+    rng = random.Random(3)
+    long = " ".join(str(rng.randint(0, 10**6)) for _ in range(300))
+    rows = [(7, long)] * 10_000 + [(8, long[:900] + "#" + long[900:]), (None, "b" * 500), (9, "alone")]
+    got = suffixes.without_repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()
+    want = brute([long, long, *(t for _, t in rows[10_000:])], 400)
+    assert sorted(Counter((r.n_bytes, r.n_removed, len(r.spans) // 2, hashlib.sha256(r.kept).hexdigest()) for r in got).items()) == sorted([(want[0], 10_000), *((w, 1) for w in want[2:])])
+
+
+@pytest.mark.parametrize("crowd", [512, 4, 1])
 def test_removal_equals_brute_force(spark, crowd):
     rng = random.Random(7)
     word = lambda: "".join(rng.choice("abcdéè") for _ in range(rng.randint(2, 8)))
