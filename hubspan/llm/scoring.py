@@ -13,12 +13,14 @@ from pyspark.sql import functions as F
 
 from hubspan.llm import gru
 from hubspan.llm.kernels import NON_SPACE, signed, slices, span_hashes, texts_of, words_of
-from hubspan.scratch import stored
+from hubspan.scratch import cut, stored
 
 #: Words that every task knows the counts of; the others' are joined.
 HEAD = 65_536
 #: Tokens of a training segment, and the rounds that the segments are dealt to: each segment trains once.
 SEGMENT, ROUNDS = 240, 2
+#: Tokens that a copy of the model trains on, and the most copies (beyond, each has more tokens).
+COPY_TOKENS, MOST_COPIES = 2_000_000, 20_000
 #: Numbers in a row of parameters, and rows that are averaged together first.
 CHUNK, SALTS = 16_384, 32
 #: The token that ends a text.
@@ -150,19 +152,28 @@ def encode(docs: DataFrame, vocabulary: Vocabulary) -> DataFrame:
     return docs.select("id", "text", "held_out").mapInArrow(run, f"row long, id {kind}, held_out boolean, n_tokens long, known long, base double, rest double, n_rest long, words binary, tail array<long>")
 
 
-def _chosen(row: int, words: np.ndarray, turn: int):
+def _chosen(mark: int, words: np.ndarray, turn: int):
     """(segment, word before it) of the segments of a text that train in this round."""
     for k in range(0, len(words), SEGMENT):
-        mark = (row * 0x9E3779B97F4A7C15 + k * 0xD6E8FEB86659FD93) & 0xFFFFFFFFFFFFFFFF
-        if (mark >> 40) % ROUNDS == turn:
+        drawn = (mark * 0x9E3779B97F4A7C15 + k * 0xD6E8FEB86659FD93) & 0xFFFFFFFFFFFFFFFF
+        if (drawn >> 40) % ROUNDS == turn:
             yield words[k : k + SEGMENT], int(words[k - 1]) if k else gru.END
 
 
+def deal(encoded: DataFrame, tokens: int) -> DataFrame:
+    """(mark, words) of the training texts, in as many partitions as copies of the model train. Which texts meet, and in what order, depends on their ids and words only, not on how
+    the table is stored; equal rows are counted first and told apart by a number, so very many of them are spread."""
+    copies = max(1, min(MOST_COPIES, -(-tokens // COPY_TOKENS)))
+    each = encoded.where(~F.col("held_out")).select(F.xxhash64("id", "words").alias("own"), "words").groupBy("own", "words").agg(F.count(F.lit(1)).alias("n"))
+    one = each.select("own", "words", F.explode(F.sequence(F.lit(1).cast("long"), F.col("n"))).alias("i")).select(F.xxhash64("own", "i").alias("mark"), "words")
+    return cut(one.repartition(copies, "mark").sortWithinPartitions("mark", "words"))
+
+
 def train(encoded: DataFrame, vocabulary: Vocabulary) -> dict[str, np.ndarray]:
-    """The model's parameters: in each round every task trains a copy on its own texts' segments, and the copies are averaged by their numbers of tokens."""
+    """The model's parameters: in each round every task trains a copy on its own texts' segments, and the copies are averaged by their numbers of tokens, in a fixed order."""
     spark = encoded.sparkSession
     params = gru.start(vocabulary.frequency)
-    texts = encoded.where(~F.col("held_out")).select("row", "words")
+    texts = deal(encoded, vocabulary.total)
     for turn in range(ROUNDS):
         sent = spark.sparkContext.broadcast(params)
 
@@ -170,8 +181,8 @@ def train(encoded: DataFrame, vocabulary: Vocabulary) -> dict[str, np.ndarray]:
             mine = {k: v.copy() for k, v in sent.value.items()}
             optimiser, seen, held, before = gru.Adam(mine), 0, [], []
             for b in batches:
-                for row, words in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                    for segment, last in _chosen(row, np.frombuffer(words, dtype="<u2").astype(np.int32), turn):
+                for mark, words in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                    for segment, last in _chosen(mark, np.frombuffer(words, dtype="<u2").astype(np.int32), turn):
                         held.append(segment)
                         before.append(last)
                     if len(held) >= 6 * gru.lanes_now(optimiser):
@@ -181,11 +192,11 @@ def train(encoded: DataFrame, vocabulary: Vocabulary) -> dict[str, np.ndarray]:
                 seen += gru.train(mine, held, optimiser, before)
             if seen:
                 flat = gru.packed(mine)
-                parts = range(0, len(flat), CHUNK)
-                salt = TaskContext.get().partitionId() % SALTS
-                yield pa.RecordBatch.from_arrays([pa.array([k // CHUNK for k in parts], pa.int32()), pa.array([salt] * len(parts), pa.int32()), pa.array([float(seen)] * len(parts)), pa.array([flat[k : k + CHUNK].astype("<f4").tobytes() for k in parts], pa.binary())], ["part", "salt", "weight", "data"])
+                parts, copy = range(0, len(flat), CHUNK), TaskContext.get().partitionId()
+                same = lambda x, kind: pa.array([x] * len(parts), kind)
+                yield pa.RecordBatch.from_arrays([pa.array([k // CHUNK for k in parts], pa.int32()), same(copy % SALTS, pa.int32()), same(copy, pa.int32()), same(float(seen), pa.float64()), pa.array([flat[k : k + CHUNK].astype("<f4").tobytes() for k in parts], pa.binary())], ["part", "salt", "copy", "weight", "data"])
 
-        shape = "part int, salt int, weight double, data binary"
+        shape = "part int, salt int, copy int, weight double, data binary"
         copies = texts.mapInArrow(run, shape)
         once = copies.groupBy("part", "salt").applyInPandas(_mean, shape)
         final = once.withColumn("salt", F.lit(0)).groupBy("part").applyInPandas(_mean, shape).collect()
@@ -196,9 +207,10 @@ def train(encoded: DataFrame, vocabulary: Vocabulary) -> dict[str, np.ndarray]:
 
 
 def _mean(rows: pd.DataFrame) -> pd.DataFrame:
+    rows = rows.sort_values("copy")
     total = sum(np.frombuffer(d, dtype="<f4").astype(np.float64) * w for d, w in zip(rows["data"], rows["weight"], strict=True))
     weight = float(rows["weight"].sum())
-    return pd.DataFrame({"part": [int(rows["part"].iloc[0])], "salt": [int(rows["salt"].iloc[0])], "weight": [weight], "data": [(total / weight).astype("<f4").tobytes()]})
+    return pd.DataFrame({"part": [int(rows["part"].iloc[0])], "salt": [int(rows["salt"].iloc[0])], "copy": [int(rows["copy"].iloc[0])], "weight": [weight], "data": [(total / weight).astype("<f4").tobytes()]})
 
 
 def score(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -207,7 +219,7 @@ def score(docs: DataFrame, held_out, id_col: str = "doc_id", text_col: str = "te
     `held_out` is a boolean column of docs; rows where it is false (or null) are learned from. Tokens are lower-cased words between white space and one end for each text. The base
     is a unigram model, smoothed by one, over all training tokens. `score` is the recurrent model's: its words are the most frequent ones, each with an output of its own; any
     other word has the probability of OTHER times its smoothed share among them, so both models give every text a probability. Counts cover all training texts; the model
-    trains on every segment of all training texts, once. Null and empty texts have the end only. Nothing to learn from gives counts of 0 and a uniform model. Repeated
+    trains on every segment of all training texts, once, and comes out the same however the rows are stored. Null and empty texts have the end only. Nothing to learn from gives counts of 0 and a uniform model. Repeated
     rows count as often as they are there; ids may be null or repeat; other columns are not read; an empty table gives no rows.
     """
     base = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), F.coalesce(held_out, F.lit(False)).alias("held_out"))
