@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import hashlib
+import bisect
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from hubspan.llm.kernels import ALNUM, slices, span_hashes, texts_of, words_of
 
@@ -15,10 +16,29 @@ from hubspan.llm.kernels import ALNUM, slices, span_hashes, texts_of, words_of
 WINDOW = 10
 #: The test set goes to the executors in blocks of at most so many bytes of text.
 BLOCK_BYTES = 8 << 20
+#: Bytes of training texts that are searched for one block after the other, if there are several.
+SHARD_BYTES = 64 << 20
+
+
+def suffix_order(code: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Positions in order of the words from there to the end of their item; equal ones in order of place. By doubling the words that are compared."""
+    n = len(code)
+    place = np.arange(n)
+    rank, width = code.astype(np.int64), 1
+    while True:
+        after = np.where(place + width < ends, rank[np.minimum(place + width, max(n - 1, 0))] + 1, 0) if n else rank
+        order = np.lexsort((place, after, rank))
+        r, a = rank[order], after[order]
+        new = np.zeros(n, dtype=np.int64)
+        new[order] = np.cumsum(np.concatenate([[0], ((np.diff(r) != 0) | (np.diff(a) != 0)).astype(np.int64)])[:n])
+        width *= 2
+        if not n or width > int((ends - place).max()) or new.max() == n - 1:
+            return order
+        rank = new
 
 
 class TestSuffixes:
-    """The words of a block of test items, coded by rank, and every suffix that starts a window."""
+    """The words of a block of test items, coded by rank, and every suffix that starts a window. Words are their 64-bit hashes; they are not compared byte by byte."""
 
     def __init__(self, items: list[tuple[str, bytes]], window: int = WINDOW):
         self.window = window
@@ -27,6 +47,10 @@ class TestSuffixes:
         hashes = span_hashes(np.frombuffer(joined, dtype=np.uint8), starts, ends)
         self.vocabulary = np.unique(hashes)
         code = (np.searchsorted(self.vocabulary, hashes) + 1).astype(">u4")
+        self.names, self.item_at = names, np.asarray(at)
+        self.code = code.astype(np.int64)
+        self.item_ends = np.repeat(self.item_at[1:], np.diff(self.item_at))
+        self.order = suffix_order(self.code, self.item_ends)
         owners: dict[bytes, set[str]] = {}
         for name, lo, hi in zip(names, at[:-1].tolist(), at[1:].tolist(), strict=True):
             for s in range(lo, max(hi - window, lo) + 1) if hi > lo else ():
@@ -64,8 +88,24 @@ class TestSuffixes:
             kept = kept[_among(packed, self.begins[d]) & (kept + d < ends_at[kept])]
         return np.union1d(kept, done)
 
-    def find(self, texts: list[bytes]) -> tuple[list[np.ndarray], list[set[int]], np.ndarray, list[np.ndarray]]:
-        """For each text: which words are hit, which windows occur, its number of words, and the (start, words) of the longest verbatim matches."""
+    def longest(self, code: np.ndarray, first: int, end: int) -> tuple[int, str, int]:
+        """The longest run of words from `first` on that an item holds verbatim: its number of words, the item and the place in it. Narrows the range of test suffixes word by word."""
+        lo, hi, d = 0, len(self.order), 0
+        while first + d < end and code[first + d]:
+            key = lambda j, d=d: int(self.code[self.order[j] + d]) if self.order[j] + d < self.item_ends[self.order[j]] else 0
+            x = int(code[first + d])
+            left = bisect.bisect_left(range(len(self.order)), x, lo, hi, key=key)
+            right = bisect.bisect_right(range(len(self.order)), x, left, hi, key=key)
+            if left == right:
+                break
+            lo, hi, d = left, right, d + 1
+        at = int(self.order[lo])
+        item = int(np.searchsorted(self.item_at, at, "right")) - 1
+        return d, self.names[item], at - int(self.item_at[item])
+
+    def find(self, texts: list[bytes]) -> tuple[list[np.ndarray], list[set[int]], np.ndarray, list[list[tuple[int, int, str, int]]]]:
+        """For each text: which words are hit, which windows occur, its number of words, and verbatim matches (start, words, item, place in the item), each the longest from its
+        start, that together cover what is hit."""
         joined, starts, ends, at = words_of(texts, ALNUM)
         hashes = span_hashes(np.frombuffer(joined, dtype=np.uint8), starts, ends)
         n, w = len(hashes), self.window
@@ -79,7 +119,8 @@ class TestSuffixes:
         cover = np.zeros(n + 1, dtype=np.int64)
         found: list[set[int]] = [set() for _ in texts]
         usable = self._starts(code, ends_at) if len(self.low) and n else np.empty(0, dtype=np.int64)
-        spans: list[np.ndarray] = [np.empty((0, 2), dtype=np.int64) for _ in texts]
+        matched: list[list[tuple[int, int, str, int]]] = [[] for _ in texts]
+        begins = np.zeros(n, dtype=bool)
         if len(usable):
             # The suffixes that any test suffix can share a word with, each cut after a window and at its text's end, in order.
             reach = usable[:, None] + np.arange(w)
@@ -90,18 +131,25 @@ class TestSuffixes:
             lo, hi = np.searchsorted(keys, self.low, "left"), np.searchsorted(keys, self.high, "right")
             for k in np.flatnonzero(hi > lo).tolist():
                 hit, m = suffixes[lo[k] : hi[k]], int(self.words[k])
+                begins[hit] = True
                 np.add.at(cover, hit, 1)
                 np.subtract.at(cover, hit + m, 1)
                 for t in np.unique(text_of[hit]).tolist():
                     found[t].add(k)
         inside = np.cumsum(cover[:n]) > 0
         marks = [inside[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
-        for t, m in enumerate(marks):
-            if found[t]:
-                edge = np.diff(np.concatenate([[0], m.astype(np.int8), [0]]))
-                s = np.flatnonzero(edge == 1)
-                spans[t] = np.stack([s, np.flatnonzero(edge == -1) - s], axis=1)
-        return marks, found, counts, spans
+        covered = 0
+        for p in np.flatnonzero(begins).tolist():
+            # A window that lies within the last match adds nothing.
+            reach = p
+            while reach < n and inside[reach] and reach < p + w:
+                reach += 1
+            if p >= covered or reach > covered:
+                t, (words, item, place) = int(text_of[p]), self.longest(code, p, int(ends_at[p]))
+                if p + words > covered:
+                    matched[t].append((p - int(at[t]), words, item, place))
+                    covered = p + words
+        return marks, found, counts, matched
 
 
 def _among(x: np.ndarray, ordered: np.ndarray) -> np.ndarray:
@@ -125,67 +173,102 @@ def _blocks(items: DataFrame, most: int):
         yield held
 
 
-def _scan(docs: DataFrame, block: list[tuple[str, bytes]], window: int, kind: str) -> DataFrame:
-    """(id, n_words, inside, items) for each row against one block; `inside` are hit runs as start and length."""
-    sent = docs.sparkSession.sparkContext.broadcast(block)
-    state: dict[str, TestSuffixes] = {}
+def _runs(marks: np.ndarray) -> list[int]:
+    """The runs of hit words as start and length."""
+    edge = np.diff(np.concatenate([[0], marks.astype(np.int8), [0]]))
+    first = np.flatnonzero(edge == 1)
+    return np.stack([first, np.flatnonzero(edge == -1) - first], axis=1).ravel().tolist()
+
+
+def _maximal(found: list[tuple[int, int, str, int]]) -> list[tuple[int, int, str, int]]:
+    """Without what lies within another match."""
+    out, reach = [], -1
+    for x in sorted(found, key=lambda x: (x[0], -x[1], x[2], x[3])):
+        if x[0] + x[1] > reach:
+            out.append(x)
+            reach = x[0] + x[1]
+    return out
+
+
+#: A verbatim match: where it starts in the text, its words, and an item that holds it with the place there.
+MATCH = T.StructType().add("start", "long").add("words", "long").add("item", "string").add("item_start", "long")
+FOUND = T.StructType().add("n_words", "long").add("runs", T.ArrayType(T.LongType())).add("items", T.ArrayType(T.StringType())).add("matches", T.ArrayType(MATCH))
+_MATCH = pa.struct([("start", pa.int64()), ("words", pa.int64()), ("item", pa.string()), ("item_start", pa.int64())])
+
+
+def _scan(docs: DataFrame, items: DataFrame, window: int, block_bytes: int) -> DataFrame:
+    """The rows (text, and another column `row` of any type) with what is found in each. One pass over the texts, whatever the number of blocks.
+
+    With one block, a task holds its arrays and streams the texts. With several, it holds texts of about SHARD_BYTES and goes through the blocks, one block's arrays at a time.
+    """
+    context = docs.sparkSession.sparkContext
+    sent = [context.broadcast(block) for block in _blocks(items, block_bytes)] or [context.broadcast([])]
+
+    def tests_of(b):
+        out = TestSuffixes(b.value, window)
+        vars(b).pop("_value", None)  # the worker's copy; it is read again from the executor's file when it is needed
+        return out
 
     def run(batches):
-        if "t" not in state:
-            state["t"] = TestSuffixes(sent.value, window)
-        tests = state["t"]
-        for b in batches:
-            texts = texts_of(b.column(1))
-            n_words, runs, names = [], [], []
-            for first, last in slices(texts):
-                _, found, counts, spans = tests.find(texts[first:last])
-                n_words += counts.tolist()
-                runs += [s.ravel().tolist() for s in spans]
-                names += [sorted(set().union(*(tests.owners[k] for k in f))) if f else [] for f in found]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n_words, pa.int64()), pa.array(runs, pa.list_(pa.int64())), pa.array(names, pa.list_(pa.string())), *b.columns[2:]], ["id", "n_words", "runs", "items", *b.schema.names[2:]])
-
-    more = "".join(f", `{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields[2:])
-    return docs.mapInArrow(run, f"id {kind}, n_words long, runs array<long>, items array<string>{more}")
+        only = tests_of(sent[0]) if len(sent) == 1 else None
+        for shard in _shards(batches, 0 if only else SHARD_BYTES):
+            texts = [t for b in shard for t in texts_of(b.column(0))]
+            n_words = np.zeros(len(texts), dtype=np.int64)
+            marks: list = [None] * len(texts)
+            names: list[set[str]] = [set() for _ in texts]
+            matched: list[list] = [[] for _ in texts]
+            for b in sent:
+                tests = only or tests_of(b)
+                for first, last in slices(texts):
+                    inside, found, counts, longest = tests.find(texts[first:last])
+                    n_words[first:last] = counts
+                    for i, m, f, x in zip(range(first, last), inside, found, longest, strict=True):
+                        if f:
+                            marks[i] = m.copy() if marks[i] is None else marks[i] | m
+                            names[i].update(*(tests.owners[k] for k in f))
+                            matched[i] += x
+            at = 0
+            for b in shard:
+                own = slice(at, at + b.num_rows)
+                at += b.num_rows
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        b.column(1),
+                        pa.array(n_words[own]),
+                        pa.array([_runs(m) if m is not None else [] for m in marks[own]], pa.list_(pa.int64())),
+                        pa.array([sorted(x) for x in names[own]], pa.list_(pa.string())),
+                        pa.array([[dict(zip(("start", "words", "item", "item_start"), y, strict=True)) for y in _maximal(x)] for x in matched[own]], pa.list_(_MATCH)),
+                    ],
+                    ["row", "n_words", "runs", "items", "matches"],
+                )
+
+    return docs.select("text", "row").mapInArrow(run, T.StructType([docs.schema["row"], *FOUND.fields]))
+
+
+def _shards(batches, most: int):
+    """Lists of batches of about `most` bytes."""
+    held, size = [], 0
+    for b in batches:
+        held.append(b)
+        size += b.column(0).nbytes
+        if size >= most:
+            yield held
+            held, size = [], 0
+    if held:
+        yield held
 
 
 def matches(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """(id, n_words, runs, items): for each row its number of words, the hit runs of words as start and length, longest first merged, and the test items found in it.
+    """(id, n_words, runs, items, matches): for each row its number of words, the hit runs of words as start and length, the test items found in it, and the verbatim matches.
 
     A window is `window` consecutive words of an item; an item of fewer words, but not none, is one window. Every shard of the training texts is turned into an array of its
-    suffixes in order, cut to a window and to those that begin with a word that begins a window, and each test suffix is searched in it. Null and empty texts have no words;
-    a null item_id counts by the name 'None'; repeated rows are rows of their own; ids may repeat; an empty test set hits nothing; other columns are not read.
-    A test set over `block_bytes` goes block by block, and the rows' findings are merged.
+    suffixes in order, cut to a window and to those that begin with a word that begins a window, and each test suffix is searched in it. `matches` are (start, words, item,
+    item_start): from where hits begin, the longest run of words that an item holds verbatim, and one place where it does; they cover all that is hit, and none lies within another.
+    Words are compared by 64-bit hashes. Null and empty texts have no words; a null item_id counts by the name 'None'; repeated rows are rows of their own; ids may be null or
+    repeat; an empty test set hits nothing; other columns are not read. A test set over `block_bytes` is searched block by block within one pass over the texts.
     """
-    kind = docs.schema[id_col].dataType.simpleString()
-    base = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    blocks = _blocks(items.select(item_col, item_text_col), block_bytes)
-    first = next(blocks, [])
-    second = next(blocks, None)
-    if second is None:
-        return _scan(base, first, window, kind)
-    # Each block adds to the findings of the row, which travel along with the text.
-    out = _scan(base.select("id", "text", F.col("text").alias("_text")), first, window, kind)
-    block = second
-    while block is not None:
-        out = _scan(out.select("id", F.col("_text").alias("text"), "_text", F.col("runs").alias("_runs"), F.col("items").alias("_items")), block, window, kind).select("id", "n_words", F.concat("runs", "_runs").alias("runs"), F.array_sort(F.array_union("items", "_items")).alias("items"), "_text")
-        block = next(blocks, None)
-    return out.drop("_text").withColumn("runs", _merged(F.col("runs")))
-
-
-def _merged(runs):
-    """Runs of several blocks, as start and length, united where they meet."""
-
-    @F.udf("array<long>")
-    def unite(flat):
-        out: list[int] = []
-        for s, n in sorted(zip(flat[::2], flat[1::2], strict=True)):
-            if out and s <= out[-2] + out[-1]:
-                out[-1] = max(out[-1], s + n - out[-2])
-            else:
-                out += [s, n]
-        return out
-
-    return unite(runs)
+    base = docs.select(F.col(id_col).alias("row"), F.col(text_col).alias("text"))
+    return _scan(base, items.select(item_col, item_text_col), window, block_bytes).withColumnRenamed("row", "id")
 
 
 def digest(found: DataFrame) -> DataFrame:
@@ -207,15 +290,10 @@ def op7_decontamination(spark, sf_dir: str) -> DataFrame:
 
 
 def clean(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents with a hit word go."""
-    items = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
-    names = docs.columns
-    out = docs
-    for block in _blocks(items.select("item_id", "text"), BLOCK_BYTES):
-        tagged = out.select(F.lit(0).cast("long").alias("id"), F.col("text"), *[F.col(c).alias(f"k{i}") for i, c in enumerate(names)])
-        kept = _scan(tagged, block, WINDOW, "long").where(F.size("runs") == 0)
-        out = kept.select(*[F.col(f"k{i}").alias(c) for i, c in enumerate(names)])
-    return out
+    """Pipeline stage: documents with a hit word go. Columns may have any names."""
+    items = spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text")
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "text")
+    return _scan(rows, items, WINDOW, BLOCK_BYTES).where(F.size("runs") == 0).select("row.*")
 
 
 OP7_SQL = r"""
