@@ -147,7 +147,9 @@ def op8_sharding(spark, sf_dir: str) -> DataFrame:
 
 
 def into_shards(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage, the last: the rows with their shard and slot. `docs` is a stored table, so that row numbers hold."""
-    rows = docs.withColumn("_row", F.monotonically_increasing_id())
-    placed = shard(rows, id_col="_row").select("id", "shard", "slot")
-    return rows.join(placed, F.col("_row") == F.col("id")).drop("_row", "id")
+    """Pipeline stage, the last: the rows with their shard and slot; columns of these two names are replaced, others may have any names. `docs` is a stored table, so that row
+    numbers hold."""
+    kept = [c for c in docs.columns if c not in ("shard", "slot")]
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in kept]).alias("doc"), "text", F.monotonically_increasing_id().alias("row"))
+    placed = shard(rows, id_col="row").select("id", "shard", "slot")
+    return rows.join(placed, F.col("row") == F.col("id")).select("doc.*", "shard", "slot")

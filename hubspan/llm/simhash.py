@@ -354,8 +354,10 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def keep_first(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each group of near copies the row with the smallest doc_id stays. `docs` is a stored table, so that row numbers hold."""
-    rows = docs.withColumn("_row", F.struct("doc_id", F.monotonically_increasing_id().alias("row")))
-    found = near_copies(rows.select("_row", "text"), id_col="_row")
-    first = found.where(F.col("id") == F.col("component_id")).select(F.col("id")["row"].alias("_kept"))
-    return rows.join(first, F.col("_row")["row"] == F.col("_kept"), "left_semi").select(*docs.columns)
+    """Pipeline stage: of each group of near copies the row with the smallest doc_id stays (a null one counts after all others; of equal ids the first row). Columns may have any
+    names. `docs` is a stored table, so that row numbers hold."""
+    number = F.monotonically_increasing_id().alias("row")
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), "text", F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", number).alias("place"))
+    found = near_copies(rows.select("place", "text"), id_col="place")
+    first = found.where(F.col("id") == F.col("component_id")).select(F.col("id")["row"].alias("kept"))
+    return rows.join(first, F.col("place")["row"] == F.col("kept"), "left_semi").select("doc.*")
