@@ -8,6 +8,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from hubspan.llm.kernels import LOWER, texts_of
 
@@ -24,6 +25,8 @@ RIDGE = 1e-3
 #: Steepness of the map from margins to scores.
 STEEP = 6.0
 UNKNOWN = "und"
+#: A text of fewer bytes is too short for a floor of its margin; what is allowed below the least margin of a hundred labelled pieces.
+SHORTEST, SLACK = 16, 0.25
 
 LETTER = re.compile(r"[^\W\d_]")
 ASCII_LETTER = re.compile(rb"[A-Za-z]")
@@ -111,27 +114,24 @@ class Classifier:
             drain()
         return total / np.maximum(sizes, 1)[:, None]
 
-    def predict(self, texts: list[bytes]) -> tuple[list[str], list[float]]:
-        """Language and score; no letter gives `und` and 0."""
+    def predict(self, texts: list[bytes]) -> tuple[list[str], list[float], list[float]]:
+        """Language, score and largest margin; no letter gives `und` and 0."""
         if not self.langs:
-            return [UNKNOWN] * len(texts), [0.0] * len(texts)
+            return [UNKNOWN] * len(texts), [0.0] * len(texts), [0.0] * len(texts)
         margin = self.scores(texts)
         e = np.exp(STEEP * (margin - margin.max(axis=1, keepdims=True)))
         share = e.max(axis=1) / e.sum(axis=1)
         best = margin.argmax(axis=1)
         lettered = [bool(ASCII_LETTER.search(t) or LETTER.search(t.decode())) for t in texts]
-        return [self.langs[b] if ok else UNKNOWN for b, ok in zip(best.tolist(), lettered, strict=True)], [float(s) if ok else 0.0 for s, ok in zip(share.tolist(), lettered, strict=True)]
+        return [self.langs[b] if ok else UNKNOWN for b, ok in zip(best.tolist(), lettered, strict=True)], [float(s) if ok else 0.0 for s, ok in zip(share.tolist(), lettered, strict=True)], [float(m) if ok else 0.0 for m, ok in zip(margin.max(axis=1).tolist(), lettered, strict=True)]
 
 
 def remainder(id_col: str, by: int) -> Column:
     return F.crc32(F.encode(F.col(id_col).cast("string"), "UTF-8")) % by
 
 
-def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", docs_per_lang: int = DOCS_PER_LANG) -> Classifier:
-    """A classifier from at most `docs_per_lang` documents of each language, chosen by a hash of their ids, and at most PIECES_PER_DOC pieces of each (equal texts count once).
-
-    The ids are chosen first, from a share of hashes for each language, so the table is read by two columns; the sample's presence bits, 2 KB a piece, go to the driver.
-    """
+def _sample(docs: DataFrame, id_col: str, text_col: str, label_col: str, docs_per_lang: int) -> DataFrame:
+    """(text, label) of at most `docs_per_lang` labelled documents of each language, chosen by a hash of their ids, which are read first, so that the texts are read once."""
     labelled = docs.where(F.col(label_col).isNotNull() & F.col(text_col).isNotNull())
     order = Window.partitionBy("label").orderBy("h", "id")
     each = labelled.select(F.col(id_col).alias("id"), F.col(label_col).alias("label")).withColumn("h", F.pmod(F.xxhash64("id"), F.lit(1 << 40)))
@@ -139,6 +139,15 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_c
     share = each.groupBy("label").agg(F.count(F.lit(1)).alias("n")).select(F.col("label").alias("l"), ((2.0 * docs_per_lang + 100) / F.col("n") * (1 << 40)).alias("below"))
     ids = each.join(F.broadcast(share), F.col("label") == F.col("l")).where(F.col("h") < F.col("below")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= docs_per_lang)
     ids = ids.select("id", "label").distinct()
+    texts = labelled.select(F.col(id_col).alias("tid"), F.col(text_col).alias("text"), F.col(label_col).alias("tl")).join(F.broadcast(ids), (F.col("tid") == F.col("id")) & (F.col("tl") == F.col("label")))
+    return texts.select("text", "label")
+
+
+def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", docs_per_lang: int = DOCS_PER_LANG) -> Classifier:
+    """A classifier from at most `docs_per_lang` documents of each language and at most PIECES_PER_DOC pieces of each (equal texts count once). Rows without an id are not learned from.
+
+    The sample's presence bits, 2 KB a piece, go to the driver.
+    """
 
     def run(batches):
         for b in batches:
@@ -152,34 +161,67 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_c
                     labels.append(label)
             yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary()), pa.array(labels, pa.string())], ["bits", "label"])
 
-    texts = labelled.select(F.col(id_col).alias("tid"), F.col(text_col).alias("text"), F.col(label_col).alias("tl")).join(F.broadcast(ids), (F.col("tid") == F.col("id")) & (F.col("tl") == F.col("label")))
-    found = sorted(set(map(tuple, texts.select("text", "label").mapInArrow(run, "bits binary, label string").collect())), key=lambda r: (r[1], bytes(r[0])))
+    texts = _sample(docs, id_col, text_col, label_col, docs_per_lang)
+    found = sorted(set(map(tuple, texts.mapInArrow(run, "bits binary, label string").collect())), key=lambda r: (r[1], bytes(r[0])))
     return Classifier.fit([bytes(r[0]) for r in found], [r[1] for r in found])
 
 
+def floors(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", docs_per_lang: int = DOCS_PER_LANG) -> list[float]:
+    """The least margin that a text of a learned language is expected to have, for each number of bits of its length in bytes.
+
+    Labelled documents, at most `docs_per_lang` of each language, are cut to each length; the floor is what all but a hundredth of the pieces reach, less SLACK, and does not fall
+    with the length. Lengths that no document has, and those under SHORTEST bytes, have no floor.
+    """
+    sent = docs.sparkSession.sparkContext.broadcast((model.langs, model.weights))
+    levels = range(SHORTEST.bit_length(), PIECE.bit_length() + 1)
+
+    def run(batches):
+        m = Classifier(*sent.value)
+        for b in batches:
+            pieces, level = [], []
+            for i, t in enumerate(texts_of(b.column(0))):
+                for n in levels:
+                    size = 1 << (n - 1)
+                    if len(t) >= size:
+                        at = (i * 7919) % (len(t) - size + 1)
+                        pieces.append(t[at : at + size])
+                        level.append(n)
+            margin = m.scores(pieces).max(axis=1) if pieces else np.empty(0)
+            yield pa.RecordBatch.from_arrays([pa.array(level, pa.int32()), pa.array(margin, pa.float64())], ["level", "margin"])
+
+    known = docs.where(F.col(label_col).isin(model.langs))
+    found = _sample(known, id_col, text_col, label_col, docs_per_lang).select("text").mapInArrow(run, "level int, margin double").toPandas()
+    out, now = [-np.inf] * (PIECE.bit_length() + 1), -np.inf
+    for n in levels:
+        own = found["margin"][found["level"] == n]
+        now = max(now, float(np.quantile(own, 0.01)) - SLACK) if len(own) else now
+        out[n] = now
+    return out
+
+
 def identify(docs: DataFrame, model: Classifier, text_col: str = "text") -> DataFrame:
-    """The rows with lang_pred and score: the language of every whole text and how sure it is (0 to 1).
+    """The rows with lang_pred, score and margin: the language of every whole text, how sure it is (0 to 1), and the largest margin that a language's own classifier gives.
 
-    Null texts and texts without a letter are `und` with score 0. Columns of these two names are replaced. Repeated rows stay; an empty table gives no rows.
+    Null texts and texts without a letter are `und` with score and margin 0. Columns of these names are replaced. Repeated rows stay; an empty table gives no rows.
     """
     sent = docs.sparkSession.sparkContext.broadcast((model.langs, model.weights))
-    keep = [f for f in docs.schema.fields if f.name not in ("lang_pred", "score")]
+    own = ("lang_pred", "score", "margin")
+    keep = [f for f in docs.schema.fields if f.name not in own]
     place = [f.name for f in keep].index(text_col)
 
     def run(batches):
         m = Classifier(*sent.value)
         for b in batches:
-            lang, score = [], []
+            lang, score, margin = [], [], []
             texts = texts_of(b.column(place))
             for first in range(0, len(texts), 1000):
-                x, y = m.predict(texts[first : first + 1000])
-                lang += x
-                score += y
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(lang, pa.string()), pa.array(score, pa.float64())], [*(f"k{i}" for i in range(len(keep))), "lang_pred", "score"])
+                for held, more in zip((lang, score, margin), m.predict(texts[first : first + 1000]), strict=True):
+                    held += more
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(margin, pa.float64())], [*(f"k{i}" for i in range(len(keep))), *own])
 
-    shape = ", ".join(f"k{i} {f.dataType.simpleString()}" for i, f in enumerate(keep)) + ", lang_pred string, score double"
+    shape = T.StructType([T.StructField(f"k{i}", f.dataType) for i, f in enumerate(keep)]).add("lang_pred", "string").add("score", "double").add("margin", "double")
     out = docs.select(*[F.col(f"`{f.name}`").alias(f"k{i}") for i, f in enumerate(keep)]).mapInArrow(run, shape)
-    return out.select(*[F.col(f"k{i}").alias(f.name) for i, f in enumerate(keep)], "lang_pred", "score")
+    return out.select(*[F.col(f"k{i}").alias(f.name) for i, f in enumerate(keep)], *own)
 
 
 def op9_language(spark, sf_dir: str) -> DataFrame:
@@ -189,14 +231,18 @@ def op9_language(spark, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.coalesce(remainder("doc_id", 5) == 0, F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
-#: Besides documents without a letter, those with a lower score are rejected; at 0 that is none, so that short clean texts stay.
-LEAST_SCORE = 0.0
-
-
 def known_languages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents whose text has no letter go; if no language was learned, all stay."""
+    """Pipeline stage: documents go whose text has no letter, or is in none of the learned languages: no language's classifier gives it the margin that texts of its length have.
+
+    The margins' floors are set on labelled documents that were not learned from (see :func:`floors`). If no language was learned, all rows stay. Columns may have any names; null
+    ids and repeated rows are rows of their own.
+    """
     model = fit(docs.where(remainder("doc_id", 5) != 0))
     if not model.langs:
         return docs
-    found = identify(docs, model)
-    return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)
+    least = F.array(*[F.lit(float(x)) for x in floors(docs.where(remainder("doc_id", 5) == 0), model)])
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), "text")
+    found = identify(rows, model)
+    bits = F.when(F.octet_length("text") > 0, F.floor(F.log2(F.octet_length("text"))) + 1).otherwise(0)
+    floor = F.element_at(least, F.least(bits, F.lit(PIECE.bit_length())).cast("int") + 1)
+    return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("margin") >= floor)).select("doc.*")

@@ -80,6 +80,43 @@ def test_matches_equal_brute_force(spark, block_bytes):
     assert sorted(map(tuple, got), key=key) == sorted(want, key=key)
 
 
+def test_suffix_order():
+    rng = random.Random(3)
+    for _ in range(40):
+        sizes = [rng.randint(0, 12) for _ in range(rng.randint(1, 6))]
+        code = np.array([rng.randint(1, 3) for _ in range(sum(sizes))], dtype=np.int64)
+        ends = np.repeat(np.cumsum(sizes), sizes)
+        assert contamination.suffix_order(code, ends).tolist() == sorted(range(len(code)), key=lambda i: (code[i : ends[i]].tolist(), i))
+
+
+@pytest.mark.parametrize("block_bytes", [1 << 20, 300])
+def test_longest_matches(spark, monkeypatch, block_bytes):
+    """Each match is verbatim, cannot go on, and together they cover the hit words."""
+    monkeypatch.setattr(contamination, "SHARD_BYTES", 2000)
+    rng = random.Random(9)
+    say = lambda n: " ".join(rng.choice("abc") + str(rng.randint(0, 3)) for _ in range(n))
+    items = [(i, say(rng.randint(8, 40))) for i in range(30)] + [(40, "one"), (41, None)]
+    texts = [say(5) + " zz " + " ".join(" ".join(items[rng.randrange(30)][1].split()[rng.randint(0, 5) :]) for _ in range(3)) + " one " + say(9) for _ in range(40)]
+    docs = spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)], "doc_id long, text string, row int")
+    words = {str(i): (t or "").split() for i, t in items}
+    lengths = []
+    for r in contamination.matches(docs, spark.createDataFrame(items, "item_id long, text string"), block_bytes=block_bytes).collect():
+        own, hit = texts[r.id].split(), set()
+        for s, n in zip(r.runs[::2], r.runs[1::2], strict=True):
+            hit.update(range(s, s + n))
+        told: set = set()
+        for m in r.matches:
+            other = words[m.item][m.item_start :]
+            assert own[m.start : m.start + m.words] == other[: m.words]
+            assert m.words == len(other) or own[m.start + m.words : m.start + m.words + 1] != other[m.words : m.words + 1]
+            best = max(next((k for k, (x, y) in enumerate(zip(own[m.start :], w[p:], strict=False)) if x != y), min(len(own) - m.start, len(w) - p)) for w in words.values() for p in range(len(w)))
+            assert m.words == best or block_bytes == 300
+            told.update(range(m.start, m.start + m.words))
+            lengths.append(m.words)
+        assert hit <= told and r.matches
+    assert max(lengths) > contamination.WINDOW
+
+
 def test_no_test_set_hits_nothing(spark):
     docs = spark.createDataFrame([(1, "a b c")], "doc_id long, text string")
     none = spark.createDataFrame([], "item_id long, text string")
@@ -310,6 +347,47 @@ def test_stage_without_labels_keeps_all_rows(spark):
     assert sorted(r.doc_id for r in language.known_languages(spark, df, "").collect()) == [0, 1, 2, 3]
 
 
+def test_stage_rejects_what_no_language_claims(spark):
+    """Noise and languages that were not learned go; texts of the learned ones stay, short ones too, whatever the columns are called."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang").collect()
+    rng = random.Random(1)
+    noise = lambda n: "".join(rng.choice("@#$%^&*()_+=<>/|~0123456789 xq") for _ in range(n))
+    greek = lambda n: "".join(rng.choice("αβγδεζηθικλμνξοπρστυφχψω ") for _ in range(n))
+    some = [r.text.split()[k : k + 6] for k, r in enumerate(docs[:200])]
+    short = [" ".join(x) for x in some if len(x) == 6]
+    rows = [(r.doc_id, r.text, r.lang) for r in docs] + [(10_000 + i, t, None) for i, t in enumerate(short)]
+    rows += [(20_000 + i, f(n), None) for i, (f, n) in enumerate((f, n) for f in (noise, greek) for n in (200, 900, 9000))] + [(None, docs[0].text, "en"), (30_000, "12 !!", None), (30_001, None, "en")]
+    df = spark.createDataFrame([(*r, 1, 2) for r in rows], "doc_id long, text string, lang string, margin long, doc long")
+    out = language.known_languages(spark, df, "")
+    kept = {r.doc_id for r in out.collect()}
+    assert out.columns == df.columns and None in kept
+    assert not any(i and i >= 20_000 for i in kept)
+    assert {r.doc_id for r in docs} <= kept and len({i for i in kept if i and 10_000 <= i < 20_000}) >= 0.99 * len(short)
+
+
+def test_kernel_equals_shared_grams_and_ridge_its_normal_equations():
+    """The kernel by sets of n-grams, and the classifier by solving the ridge problem over the same landmarks directly."""
+    rng = random.Random(4)
+    texts = [" ".join(rng.choice(words) for _ in range(12)).encode() for words in (("the", "and", "of"), ("der", "und", "von")) for _ in range(15)]
+    labels = ["en"] * 15 + ["de"] * 15
+
+    def grams(t):
+        return {(n, t[i : i + n]) for n in language.LENGTHS for i in range(len(t) - n + 1)}
+
+    rows = np.zeros((len(texts), language.BITS), dtype=np.uint8)
+    for row, t in zip(rows, texts, strict=True):
+        language.presence(t, row)
+    k = language.kernel(rows.astype(np.float32), rows.astype(np.float32))
+    plain = np.array([[len(grams(a) & grams(b)) / math.sqrt(len(grams(a)) * len(grams(b))) for b in texts] for a in texts])
+    assert np.abs(k - plain).max() < 0.05
+    model = language.Classifier.fit([np.packbits(r, bitorder="little").tobytes() for r in rows], labels, landmarks=60, ridge=0.1)
+    # With every row a landmark the ridge problem in the features is the one in the kernel: (K W K + r K) a = K W y.
+    y = np.array([[1.0 if x == g else -1.0 for g in model.langs] for x in labels])
+    w = np.diag([1 / 15] * 30)
+    a = np.linalg.lstsq(k @ w @ k + 0.1 * k, k @ w @ y, rcond=1e-8)[0]
+    assert np.abs(model.scores(texts) - k @ a).max() < 1e-2
+
+
 def test_kernel_folds_through_the_landmarks():
     rng = np.random.default_rng(1)
     x = (rng.random((20, language.BITS)) < 0.01).astype(np.float32)
@@ -419,6 +497,59 @@ def test_scores(spark, monkeypatch, head):
         assert sum(r.score for r in got if r.held_out) > sum(r.base_score for r in got if r.held_out)
 
 
+def test_scores_do_not_depend_on_the_layout(spark, monkeypatch):
+    """The same rows in one file and in many, some of them repeated, with several copies of the model."""
+    monkeypatch.setattr(scoring, "COPY_TOKENS", 20_000)
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
+    docs = docs.unionByName(docs.where("doc_id < 5")).unionByName(docs.where("doc_id < 5"))
+    held = F.col("doc_id") % 7 == 2
+    once, again = (sorted((r.id, r.n_tokens, r.score) for r in scoring.score(x, held).collect()) for x in (docs.coalesce(1), docs.repartition(7)))
+    assert [x[:2] for x in once] == [x[:2] for x in again]
+    assert [x[2] for x in once] == pytest.approx([x[2] for x in again], rel=1e-6)
+
+
+def test_score_equals_the_recurrence_word_by_word(spark):
+    """The score from the trained parameters, one word at a time in double precision, with the share of words that have no output of their own."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").limit(60)
+    held = F.col("doc_id") % 7 == 2
+    kept: dict = {}
+    plain = scoring.train
+
+    def spy(encoded, vocabulary):
+        kept["v"], kept["p"] = vocabulary, plain(encoded, vocabulary)
+        return kept["p"]
+
+    scoring.train = spy
+    try:
+        got = {r.id: r.score for r in scoring.score(docs, held).collect()}
+    finally:
+        scoring.train = plain
+    rows = docs.collect()
+    c: Counter = Counter()
+    for r in rows:
+        if r.doc_id % 7 != 2:
+            c.update([*tokens(r.text), None])
+    p, v = {k: x.astype(np.float64) for k, x in kept["p"].items()}, kept["v"]
+    sig = lambda x: 1 / (1 + np.exp(-x))
+    n = gru.HIDDEN
+    for r in rows[:12]:
+        h, last, total = np.zeros(n), gru.END, 0.0
+        for w in [*tokens(r.text), None]:
+            key = np.array([scoring.END_TOKEN], dtype=np.uint64) if w is None else next(iter(scoring.tokens_of([w])))[2]
+            rank = int(v.look_up(key)[1][0])
+            gx, gh = p["embed"][last] @ p["in"] + p["bias"], h @ p["rec"]
+            z, g = sig(gx[:n] + gh[:n]), sig(gx[n : 2 * n] + gh[n : 2 * n])
+            new = np.tanh(gx[2 * n :] + g * gh[2 * n :])
+            h = z * h + (1 - z) * new
+            k, i = divmod(rank, gru.CLASS_SIZE)
+            top, inner = h @ p["class"] + p["class_bias"], h @ p["word"][k] + p["word_bias"][k]
+            total += top[k] - np.log(np.exp(top).sum()) + inner[i] - np.log(np.exp(inner).sum())
+            if rank == gru.OTHER:
+                total += math.log((c[w] + 1) / v.rest)
+            last = rank
+        assert got[r.doc_id] == pytest.approx(total / math.log(10), rel=1e-4)
+
+
 def test_every_segment_trains_once():
     words = np.arange(10 * scoring.SEGMENT + 7, dtype=np.int32)
     for row in (0, 5, (3 << 33) + 1):
@@ -468,9 +599,9 @@ def test_stages(spark, tmp_path):
         if name == "language_id":
             assert left == {r.doc_id for r in before if re.search(r"[^\W\d_]", r.text or "")}
         elif name == "near_dedup":
-            from tests.llm.test_fingerprints import groups_of, slow_simhash
+            from tests.llm.test_fingerprints import slow_copies
 
-            roots = groups_of({r.doc_id: slow_simhash(r.text) for r in before})
+            roots = slow_copies({r.doc_id: r.text for r in before})
             assert left == set(roots.values()) and len(after) == len(left)
         elif name == "decontamination":
             assert left == {r.doc_id for r in before if not slow_matches(r.text, bench)[1]}
@@ -491,5 +622,23 @@ def test_stages(spark, tmp_path):
         docs = out
 
 
+def test_stages_of_odd_tables(spark, tmp_path):
+    """Columns of the stages' own names, null ids, texts and sources, repeated rows, and a table without rows."""
+    texts = [r.text for r in spark.read.parquet(f"{SF}/documents.parquet").limit(40).collect()]
+    rows = [(i if i % 6 else None, t, "en" if i % 2 else None, f"s{i % 3}" if i % 5 else None, len(t), 1, 2, 3, "x", 5) for i, t in enumerate(texts)]
+    rows += [rows[1], rows[1], rows[6], (90, None, "en", "s1", 0, 1, 2, 3, "x", 5), (91, "", None, None, 0, 1, 2, 3, "x", 5)]
+    shape = "doc_id long, text string, lang string, source string, n_chars long, id long, _row long, _copies long, shard string, row long"
+    spark.createDataFrame(rows, shape).repartition(3).write.parquet(str(tmp_path / "odd"))
+    odd = spark.read.parquet(str(tmp_path / "odd"))
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, odd, SF)
+        assert set(out.columns) == {*odd.columns, *(["slot"] if name == "sharding" else [])} and len(out.columns) == len(set(out.columns))
+        got = out.collect()
+        assert len(got) == len(rows) if name == "sharding" else 0 < len(got) <= len(rows) + 20
+        if name == "near_dedup":
+            assert len({r.text or "" for r in got}) == len(got) and [r.doc_id for r in got].count(90) + [r.doc_id for r in got].count(91) == 1
+        assert stage(spark, odd.limit(0), SF).count() == 0
+
+
 def test_run(spark):
     assert corpus_pipeline.run(spark, SF).count() > 0 and [n for n, _ in corpus_pipeline.STAGES] == ["language_id", "near_dedup", "decontamination", "mixing", "sharding"]
