@@ -7,6 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from hubspan.scratch import cut
+
 
 def _col(c: Column | str) -> Column:
     return F.col(c) if isinstance(c, str) else c
@@ -60,13 +62,25 @@ def with_unreached(scores: DataFrame, find: DataFrame) -> DataFrame:
     return find.select(F.col("oid").alias("f")).join(scores, "f", "left").select("f", F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
+def _numbered(rows: DataFrame, order: list[Column]) -> DataFrame:
+    """The rows with their rank over all and the best score: ranges in order, numbered each by itself, behind the sizes of the ranges before."""
+    dealt = cut(rows.repartitionByRange(*order).withColumn("range", F.spark_partition_id()))
+    sizes = dealt.groupBy("range").agg(F.count(F.lit(1)).alias("n"))
+    before = sizes.select(F.col("range").alias("r"), (F.sum("n").over(Window.orderBy("range")) - F.col("n")).alias("before"))
+    inside = F.row_number().over(Window.partitionBy("range").orderBy(*order))
+    return dealt.withColumn("inside", inside).join(F.broadcast(before), F.col("range") == F.col("r")).withColumn("rank", (F.col("before") + F.col("inside")).cast("int")).drop("range", "r", "before", "inside").crossJoin(F.broadcast(dealt.agg(F.max("score").alias("best"))))
+
+
 def rank_results(scores: DataFrame, k: int | None = 10, scale_to: int = 100, objects: DataFrame | None = None) -> DataFrame:
     """(oid, label, key, score, rank, score_int): the k best by score, then by id; the best score becomes `scale_to`, the others in proportion, rounded."""
     rounded = scores.select(F.col("f").alias("oid"), F.round("score", 9).alias("score"))
     order = [F.desc("score"), F.asc("oid")]
-    top = rounded.orderBy(*order).limit(k) if k is not None else rounded
-    best = rounded.agg(F.max("score").alias("best"))
-    ranked = top.withColumn("rank", F.row_number().over(Window.orderBy(*order))).crossJoin(F.broadcast(best))
+    if k is not None:
+        # The k best have the best score among them, so the scores are made once.
+        few = Window.orderBy(*order)
+        ranked = rounded.orderBy(*order).limit(k).withColumn("rank", F.row_number().over(few)).withColumn("best", F.first("score").over(few))
+    else:
+        ranked = _numbered(rounded, order)
     ranked = ranked.withColumn("score_int", F.when(F.col("best") > 0, F.floor(F.col("score") / F.col("best") * scale_to + 0.5)).otherwise(0).cast("int")).drop("best")
     if objects is None:
         return ranked

@@ -51,11 +51,12 @@ def sssp_bounded(edges: DataFrame, sources: DataFrame, k: float, target: int | N
     return sources.select("oid").distinct().mapInPandas(run, "src long, v long, d double, reads long")
 
 
-def multi_source(edges: DataFrame, sources: DataFrame, k: float, limit_rounds: int = 64) -> DataFrame:
-    """(src, v, d): distances up to k from each source, by joining the frontier with the edges until nothing gets shorter. Only rows improved in a round are joined in the next."""
+def multi_source(edges: DataFrame, sources: DataFrame, k: float) -> DataFrame:
+    """(src, v, d): distances up to k from each source, by joining the frontier with the edges until nothing gets shorter, which at least every k over the least weight rounds is the
+    case. Only rows improved in a round are joined in the next."""
     state = sources.select(F.col("oid").alias("src"), F.col("oid").alias("v"), F.lit(0.0).alias("d")).distinct().withColumn("changed", F.lit(True))
     e = edges.select(F.col("u").alias("_u"), F.col("v").alias("_v"), F.col("w").alias("_w"))
-    for _ in range(limit_rounds):
+    while True:
         step = state.where("changed").join(e, F.col("v") == F.col("_u")).where(F.col("d") + F.col("_w") <= k).select("src", F.col("_v").alias("v"), (F.col("d") + F.col("_w")).alias("d"), F.lit(None).cast("double").alias("was"))
         both = state.select("src", "v", "d", F.col("d").alias("was")).unionByName(step).groupBy("src", "v").agg(F.min("d").alias("d"), F.min("was").alias("was"))
         state = cut(both.select("src", "v", "d", (F.col("was").isNull() | (F.col("d") < F.col("was"))).alias("changed")))
@@ -75,10 +76,11 @@ def set_distances_online(edges: DataFrame, find: DataFrame, near: DataFrame, k:
 
 def all_pairs(edges: DataFrame, most: int = 4000) -> DataFrame:
     """(u, v, w): all shortest distances of a small graph by relaxing over each vertex in turn, one pass a vertex. The cap cannot cut the work, as a pass needs all pairs."""
+    n = edges.select(F.col("u").alias("x")).unionByName(edges.select(F.col("v").alias("x"))).distinct().limit(most + 1).count()
+    if n > most:
+        raise ValueError(f"over {most} vertices are too many for one matrix")
     table = edges.select("u", "v", "w").toPandas()
     names = np.unique(np.concatenate([table["u"], table["v"]]))
-    if len(names) > most:
-        raise ValueError(f"{len(names)} vertices are too many for one matrix")
     from hubspan.operators.hubs import closed
 
     m = closed(names, table, np.inf)

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-import struct
-
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from hubspan.scratch import stored
+
 #: A raw edge: two ids and a weight of eight bytes each.
 RAW_EDGE = 24
 
@@ -47,56 +49,66 @@ def compression_report(index: DataFrame, edges: DataFrame) -> dict[str, float]:
     return {"raw_input": raw, "raw_index": RAW_EDGE * index.count(), "index_to_raw_input": packed / raw, "index_to_compressed_input": packed / base, "compressed_input_to_raw": base / raw}
 
 
-def _put(out: bytearray, x: int) -> None:
-    while x > 127:
-        out.append(x & 127 | 128)
-        x >>= 7
-    out.append(x)
-
-
-def packed(u: int, near: list[tuple[int, float]]) -> bytes:
-    out = bytearray()
-    _put(out, len(near))
-    last = None
-    for v, w in near:
-        gap = v - last if last is not None else ((v - u) * 2 if v >= u else (u - v) * 2 - 1)
-        last = v
-        _put(out, gap)
-        if w == int(w) and w < 1 << 40:
-            _put(out, int(w) * 2)
-        else:
-            out.append(1)
-            out += struct.pack("<d", w)
-    return bytes(out)
-
-
-def unpacked(u: int, data: bytes) -> list[tuple[int, float]]:
-    at = 0
-
-    def take() -> int:
-        nonlocal at
-        x = shift = 0
-        while True:
-            b = data[at]
-            at += 1
-            x |= (b & 127) << shift
-            shift += 7
-            if b < 128:
-                return x
-
-    out, last = [], None
-    for _ in range(take()):
-        gap = take()
-        v = last + gap if last is not None else u + (gap >> 1 if gap % 2 == 0 else -(gap + 1 >> 1))
-        last = v
-        w = take()
-        if w == 1:
-            weight = struct.unpack("<d", data[at : at + 8])[0]
-            at += 8
-        else:
-            weight = w / 2
-        out.append((v, weight))
-    return out
+def _widths(x: np.ndarray) -> np.ndarray:
+    """Bytes that each number takes at seven bits a byte."""
+    return np.searchsorted(np.array([1 << (7 * i) for i in range(1, 9)], dtype=np.int64), x, "right") + 1
+
+
+def packed(u: np.ndarray, sizes: np.ndarray, v: np.ndarray, w: np.ndarray) -> list[bytes]:
+    """A blob for each vertex u, whose `sizes` neighbours v at distances w lie one list after the other, in order of id: the number of neighbours, all gaps, all weights (whole ones
+    as twice their value, others as 1), and then the eight bytes of each weight that is not whole."""
+    first = np.cumsum(sizes) - sizes
+    gap = np.diff(v, prepend=0)
+    lead = v[first] - u
+    gap[first] = np.where(lead >= 0, 2 * lead, -2 * lead - 1)
+    whole = (w == np.floor(w)) & (w < 1 << 40)
+    code = np.where(whole, np.where(whole, w, 0).astype(np.int64) * 2, 1)
+    place = np.arange(len(v)) - np.repeat(first, sizes)
+    begin = np.cumsum(1 + 2 * sizes) - 1 - 2 * sizes
+    numbers = np.empty(int((1 + 2 * sizes).sum()), dtype=np.int64)
+    numbers[begin] = sizes
+    at = np.repeat(begin, sizes) + 1 + place
+    numbers[at] = gap
+    numbers[at + np.repeat(sizes, sizes)] = code
+    width = _widths(numbers)
+    owner = np.repeat(np.arange(len(u)), 1 + 2 * sizes)
+    real = np.add.reduceat(~whole, first) if len(v) else np.zeros(len(u), dtype=np.int64)
+    length = np.bincount(owner, weights=width, minlength=len(u)).astype(np.int64) + 8 * real
+    ends = np.cumsum(length)
+    # Numbers follow each other, and behind a list's numbers lie its weights of eight bytes.
+    skipped = np.cumsum(8 * real) - 8 * real
+    to = np.cumsum(width) - width + skipped[owner]
+    out = np.zeros(int(ends[-1]) if len(ends) else 0, dtype=np.uint8)
+    for k in range(int(width.max(initial=0))):
+        rows = np.flatnonzero(width > k)
+        out[to[rows] + k] = (numbers[rows] >> (7 * k)) & 127 | np.where(width[rows] - 1 > k, 128, 0)
+    if not whole.all():
+        index = np.flatnonzero(~whole)
+        own = np.repeat(np.arange(len(u)), sizes)[index]
+        nth = np.arange(len(index)) - (np.cumsum(real) - real)[own]
+        spot = ends[own] - 8 * real[own] + 8 * nth
+        out[spot[:, None] + np.arange(8)] = w[index].astype("<f8").view(np.uint8).reshape(-1, 8)
+    data = out.tobytes()
+    return [data[a:b] for a, b in zip((ends - length).tolist(), ends.tolist(), strict=True)]
+
+
+def unpacked(u: int, data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """A vertex's neighbours and their distances."""
+    raw = np.frombuffer(data, dtype=np.uint8)
+    last = np.flatnonzero(raw < 128)
+    n = sum((b & 127) << (7 * i) for i, b in enumerate(data[: last[0] + 1]))
+    last = last[: 1 + 2 * n]
+    start = np.concatenate([[0], last[:-1] + 1])
+    numbers = np.zeros(len(last), dtype=np.int64)
+    for k in range(int((last - start).max()) + 1):
+        rows = np.flatnonzero(last - start >= k)
+        numbers[rows] |= (raw[start[rows] + k].astype(np.int64) & 127) << (7 * k)
+    gap, code = numbers[1 : n + 1].copy(), numbers[n + 1 :]
+    if n:
+        gap[0] = u + (gap[0] >> 1 if gap[0] % 2 == 0 else -((gap[0] + 1) >> 1))
+    w = code / 2
+    w[code == 1] = np.frombuffer(data[last[-1] + 1 :], dtype="<f8")
+    return np.cumsum(gap), w
 
 
 def compress(edges: DataFrame) -> DataFrame:
@@ -105,38 +117,70 @@ def compress(edges: DataFrame) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            blobs = [packed(u, [(x["v"], x["w"]) for x in near]) for u, near in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)]
+            near = b.column(1)
+            flat, sizes = near.flatten(), pa.compute.list_value_length(near).to_numpy().astype(np.int64)
+            blobs = packed(b.column(0).to_numpy(), sizes, flat.field("v").to_numpy(), flat.field("w").to_numpy())
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(blobs, pa.binary())], ["u", "payload"])
 
     return lists.mapInArrow(run, "u long, payload binary")
 
 
+def _rows(u: list[np.ndarray], v: list[np.ndarray], w: list[np.ndarray]) -> pa.RecordBatch:
+    cols = [np.concatenate(x) if x else np.empty(0, dtype=t) for x, t in ((u, np.int64), (v, np.int64), (w, np.float64))]
+    return pa.RecordBatch.from_arrays([pa.array(x) for x in cols], ["u", "v", "w"])
+
+
 def decompress(blobs: DataFrame) -> DataFrame:
     """(u, v, w) again."""
 
     def run(batches):
         for b in batches:
-            rows = [(u, v, w) for u, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for v, w in unpacked(u, data)]
-            cols = list(zip(*rows, strict=True)) if rows else [(), (), ()]
-            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64())], ["u", "v", "w"])
+            found = [(u, *unpacked(u, data)) for u, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)]
+            yield _rows([np.full(len(v), u) for u, v, _ in found], [v for _, v, _ in found], [w for _, _, w in found])
 
     return blobs.select("u", "payload").mapInArrow(run, "u long, v long, w double")
 
 
-def joined_from_blobs(blobs: DataFrame, k: float) -> DataFrame:
-    """(u, v, w): a self-join round straight from the coded lists: each list crossed with itself, sums up to k, and the least of what each task has seen of a pair."""
+def _least(u: np.ndarray, v: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    order = np.lexsort((w, v, u))
+    u, v, w = u[order], v[order], w[order]
+    new = np.concatenate([[True], (np.diff(u) != 0) | (np.diff(v) != 0)])[: len(u)]
+    return u[new], v[new], w[new]
+
+
+def joined_from_blobs(blobs: DataFrame, k: float, flush: int = 2_000_000) -> DataFrame:
+    """(u, v, w): a self-join round straight from the coded lists: each list crossed with itself, a stretch of it at a time, sums up to k, and the least of what a task holds of a pair."""
 
     def run(batches):
+        held: list[tuple] = []
+        size = 0
+
+        def out():
+            return _rows(*([x] for x in _least(*(np.concatenate(x) for x in zip(*held, strict=True)))))
+
         for b in batches:
-            best: dict[tuple[int, int], float] = {}
             for u, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                near = unpacked(u, data)
-                for v, w in near:
-                    best[u, v] = min(w, best.get((u, v), k))
-                    for x, y in near:
-                        if v != x and w + y <= k and w + y < best.get((v, x), float("inf")):
-                            best[v, x] = w + y
-            keys = list(best)
-            yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in keys], pa.int64()), pa.array([c for _, c in keys], pa.int64()), pa.array(list(best.values()), pa.float64())], ["u", "v", "w"])
-
-    return blobs.select("u", "payload").mapInArrow(run, "u long, v long, w double").groupBy("u", "v").agg(F.min("w").alias("w"))
+                v, w = unpacked(u, data)
+                step = max(1, flush // max(len(v), 1))
+                for o in range(0, len(v), step):
+                    i, j = np.nonzero((w[o : o + step, None] + w[None, :] <= k) & (v[o : o + step, None] != v[None, :]))
+                    i += o
+                    held.append((np.concatenate([v[i], np.full(min(step, len(v) - o), u)]), np.concatenate([v[j], v[o : o + step]]), np.concatenate([w[i] + w[j], w[o : o + step]])))
+                    size += len(held[-1][0])
+                    if size >= flush:
+                        yield out()
+                        held, size = [], 0
+        if held:
+            yield out()
+
+    return blobs.select("u", "payload").mapInArrow(run, "u long, v long, w double").where(F.col("w") <= k).groupBy("u", "v").agg(F.min("w").alias("w"))
+
+
+def build_from_blobs(edges: DataFrame, k: float) -> DataFrame:
+    """(u, payload): the whole plain index, built round by round on coded lists, which is all that is stored in between."""
+    from hubspan.operators.index import rounds
+
+    blobs = stored(compress(edges.where(F.col("w") <= k)), "blobs")
+    for _ in range(rounds(k, edges.agg(F.coalesce(F.min("w"), F.lit(float(k)))).first()[0])):
+        blobs = stored(compress(joined_from_blobs(blobs, k)), "blobs")
+    return blobs

@@ -10,10 +10,12 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hubspan.scratch import cut
+from hubspan.scratch import cut, stored
 
 #: Hubs up to this number are broadcast when edges are tagged; beyond, the tags come by a shuffled join.
 BROADCAST_HUBS = 500_000
+#: A side of up to so many rows is broadcast in set queries.
+BROADCAST_ROWS = 200_000
 
 
 @dataclass
@@ -43,6 +45,37 @@ class DistIndex:
     hubs_dist: DataFrame | None
     k: float
     stats: IndexStats
+    #: dist with hv (whether v is a hub) and kind (of u), stored by kind and in order of u.
+    rows: DataFrame | None = None
+
+    def tagged(self) -> DataFrame:
+        """(u, v, w, hv, kind)."""
+        if self.rows is not None:
+            return self.rows
+        hubs = self.hubs if self.hubs is not None else self.dist.select(F.col("u").alias("oid")).limit(0)
+        return tag_hubs(self.dist, hubs).select("u", "v", "w", "hv", kind_of("u"))
+
+    def beginning(self, ids: DataFrame) -> DataFrame:
+        """The stored rows of a set of vertices (oid): of the kinds that occur in it only, which are folders."""
+        sizes = {r["kind"]: r["n"] for r in ids.groupBy(kind_of("oid")).agg(F.count(F.lit(1)).alias("n")).collect()}
+        own = ids.select(F.col("oid").alias("_o"))
+        own = F.broadcast(own) if sum(sizes.values()) <= BROADCAST_ROWS else own
+        return self.tagged().where(F.col("kind").isin([*sizes])).join(own, F.col("u") == F.col("_o"), "left_semi")
+
+
+def kind_of(oid: str):
+    return F.pmod(F.col(oid), F.lit(16)).cast("int").alias("kind")
+
+
+def fits(df: DataFrame) -> bool:
+    """Whether a table is small enough to be sent to all tasks, by counting it up to that."""
+    return df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+
+
+def laid_out(now: DataFrame) -> DataFrame:
+    """The index's rows (u, v, w, hv, kind) in a folder for each kind, in order of u, so that a read of some vertices of one kind skips the rest."""
+    rows = now.select("u", "v", "w", "hv", kind_of("u"))
+    return stored(rows.repartitionByRange("kind", "u").sortWithinPartitions("kind", "u", "v"), "dist", by="kind")
 
 
 def rounds(k: float, least: float) -> int:
@@ -135,6 +168,8 @@ def build_distance_index(edges: DataFrame, k: float, hubs: DataFrame | str | Non
         turns = math.ceil(math.log2(k)) if k > 1 else 0
     for turn in range(1, turns + 1):
         emitted = joined(now, k, shape["least"], turn, prune, join, delta and prune == "cap", trim)
+        if stats:
+            emitted = cut(emitted)
         unzapped = now.count() + emitted.count() if stats else None
         now = cut(zapped(now, emitted))
         changed = now.agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("changed").cast("long")).alias("c")).first()
@@ -142,10 +177,10 @@ def build_distance_index(edges: DataFrame, k: float, hubs: DataFrame | str | Non
         if not changed["c"] and prune == "cap":
             break
     found.final_rows = found.per_round[-1]["zapped"] if found.per_round else now.count()
-    dist = now.select("u", "v", "w")
+    rows = laid_out(now)
     between = hub_matrix(now.where("hu and hv").select("u", "v", "w"), hubs, k, hub_mode) if hubs is not None else None
     found.build_s = time.time() - began
-    return DistIndex(dist, hubs, between, k, found)
+    return DistIndex(rows.select("u", "v", "w"), hubs, between, k, found, rows)
 
 
 def lookup(index: DataFrame, pairs: DataFrame) -> DataFrame:

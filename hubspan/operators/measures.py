@@ -22,6 +22,21 @@ def probe_count(plan: str, find: int, near: int, find_hubs: int = 0, near_hubs:
     raise ValueError(f"unknown plan {plan!r}")
 
 
+def counted_probes(index: DistIndex, find: DataFrame, near: DataFrame) -> DataFrame:
+    """(plan, probes): the stored neighbourhoods that a set query reads, counted on the sets (oid) themselves: one for each end of each pair that is no hub; one for each object of either
+    side that is no hub; one pass over the Find side's clusters and one for each Near object that is no hub."""
+    hubs = index.hubs.select("oid").distinct()
+
+    def sizes(ids: DataFrame, name: str) -> DataFrame:
+        own = ids.select("oid").distinct()
+        return own.join(hubs.withColumn("hub", F.lit(1)), "oid", "left").agg(F.count(F.lit(1)).alias(name), F.count("hub").alias(f"{name}_hubs"))
+
+    both = sizes(find, "f").crossJoin(F.broadcast(sizes(near, "n")))
+    f, n = F.col("f") - F.col("f_hubs"), F.col("n") - F.col("n_hubs")
+    rows = F.array(*[F.struct(F.lit(p).alias("plan"), x.cast("long").alias("probes")) for p, x in (("pairs", f * F.col("n") + n * F.col("f")), ("buffered", f + n), ("clustered", 1 + n))])
+    return both.select(F.explode(rows).alias("r")).select("r.*")
+
+
 def avoided_pairs(edges: DataFrame, hubs: DataFrame) -> DataFrame:
     """One row: hubs, and the tuples that joining through them would have made, the sum of their squared degrees."""
     deg = edges.groupBy(F.col("u").alias("oid")).agg(F.count(F.lit(1)).alias("degree"))

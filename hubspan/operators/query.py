@@ -5,14 +5,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hubspan.operators.index import DistIndex
+from hubspan.operators.index import DistIndex, fits, kind_of
+from hubspan.scratch import cut
 
-#: A side of up to so many rows is broadcast in set queries.
-BROADCAST_ROWS = 200_000
+#: Pairs that the pair-by-pair plan makes at most.
+MOST_PAIRS = 50_000_000
 
 
-def _small(df: DataFrame, most: int = BROADCAST_ROWS) -> bool:
-    return df.limit(most + 1).count() <= most
+def _sent(df: DataFrame) -> DataFrame:
+    """The table, broadcast if a count shows that it is small."""
+    return F.broadcast(df) if fits(df) else df
 
 
 def _zero(ids: DataFrame) -> DataFrame:
@@ -21,33 +23,37 @@ def _zero(ids: DataFrame) -> DataFrame:
 
 def legs(index: DistIndex, ids: DataFrame) -> DataFrame:
     """(x, h, w): from each object to the hubs that border its neighbourhood; a hub is its own, at 0."""
-    hubs = index.hubs.select(F.col("oid").alias("_h"))
-    near = index.dist.join(ids.select(F.col("oid").alias("_o")), F.col("u") == F.col("_o"), "left_semi").join(hubs, F.col("v") == F.col("_h"), "left_semi")
-    own = _zero(ids.join(index.hubs, "oid", "left_semi"))
+    near = index.beginning(ids).where("hv").select("u", "v", "w")
+    own = _zero(ids.select("oid").join(index.hubs.select("oid"), "oid", "left_semi"))
     return near.unionByName(own).groupBy("u", "v").agg(F.min("w").alias("w")).select(F.col("u").alias("x"), F.col("v").alias("h"), "w")
 
 
 def neighbours_of(index: DistIndex, ids: DataFrame) -> DataFrame:
     """The stored neighbourhoods of a set of objects."""
-    return index.dist.join(ids.select(F.col("oid").alias("u")), "u", "left_semi")
+    return index.beginning(ids).select("u", "v", "w")
 
 
 def set_distances(index: DistIndex, find: DataFrame, near: DataFrame, plan: str = "auto") -> DataFrame:
     """(f, n, d) for all pairs of the two sets (oid) within k.
 
-    A distance is the least of: 0 for an object of both sets, the stored row, and a way over hubs: leg, distance between hubs, leg. plan: "pairs" probes each pair by itself;
-    "buffered" holds the smaller side's neighbourhoods in memory; "shuffle" when neither side fits; "factorised" takes the Near side through the hubs first, so that each
-    hub has one distance to a Near object before the Find side is joined; "auto" is factorised, with whichever side is small broadcast.
+    A distance is the least of: 0 for an object of both sets, the stored row, and a way over hubs: leg, distance between hubs, leg. plan:
+
+    "factorised" ("auto"): the Near side goes through the hubs first, which gives each hub one distance to a Near object; a Near object counts as a way of length 0 to itself, so the
+    Find side's stored rows are read once and joined once, for direct rows and legs alike. What is small, by a count, is broadcast.
+    "clustered": the same, but all stored rows of the Find objects' kinds are read without asking for each object, for Find sets that are most of a cluster.
+    "pairs" probes each pair by itself, up to MOST_PAIRS; "buffered" holds the smaller side's legs in memory, and "shuffle" neither side's.
     """
     f, n = find.select("oid").distinct(), near.select("oid").distinct()
     if plan == "pairs":
+        if f.count() * n.count() > MOST_PAIRS:
+            raise ValueError("too many pairs to probe one by one; use another plan")
         pairs = f.select(F.col("oid").alias("u")).crossJoin(n.select(F.col("oid").alias("v")))
         return pair_distances(index, pairs).where("d < double('inf')").select(F.col("u").alias("f"), F.col("v").alias("n"), "d")
-    small = plan != "shuffle"
-    n_ids = n.select(F.col("oid").alias("_n"))
-    f_ids = f.select(F.col("oid").alias("_f"))
-    if small and _small(n):
-        n_ids = F.broadcast(n_ids)
+    if plan in ("auto", "factorised", "clustered"):
+        return _factorised(index, f, n, plan == "clustered")
+    n_ids, f_ids = n.select(F.col("oid").alias("_n")), f.select(F.col("oid").alias("_f"))
+    if plan == "shuffle":
+        n_ids, f_ids = n_ids.hint("merge"), f_ids.hint("merge")
     direct = index.dist.join(n_ids, F.col("v") == F.col("_n"), "left_semi").join(f_ids, F.col("u") == F.col("_f"), "left_semi").select(F.col("u").alias("f"), F.col("v").alias("n"), F.col("w").alias("d"))
     same = f.join(n, "oid", "left_semi").select(F.col("oid").alias("f"), F.col("oid").alias("n"), F.lit(0.0).alias("d"))
     found = direct.unionByName(same)
@@ -55,21 +61,38 @@ def set_distances(index: DistIndex, find: DataFrame, near: DataFrame, plan: str
         f_legs = legs(index, f).select(F.col("x").alias("f"), F.col("h").alias("fh"), F.col("w").alias("fw"))
         n_legs = legs(index, n).select(F.col("x").alias("n"), F.col("h").alias("nh"), F.col("w").alias("nw"))
         between = index.hubs_dist.select(F.col("h").alias("bh"), F.col("g").alias("bg"), F.col("w").alias("bw"))
-        if plan in ("auto", "factorised"):
-            through = n_legs.join(between, F.col("nh") == F.col("bg")).where(F.col("nw") + F.col("bw") <= index.k).groupBy("bh", "n").agg(F.min(F.col("nw") + F.col("bw")).alias("tw"))
-            via = f_legs.join(through, F.col("fh") == F.col("bh")).where(F.col("fw") + F.col("tw") <= index.k).select("f", "n", (F.col("fw") + F.col("tw")).alias("d"))
+        if plan == "buffered":
+            n_legs = cut(n_legs)
+            if fits(n_legs):
+                n_legs = F.broadcast(n_legs)
+            else:
+                f_legs = _sent(cut(f_legs))
         else:
-            if plan == "buffered":
-                if _small(n):
-                    n_legs = F.broadcast(n_legs)
-                else:
-                    f_legs = F.broadcast(f_legs) if _small(f) else f_legs
-            first = f_legs.join(between, F.col("fh") == F.col("bh")).where(F.col("fw") + F.col("bw") <= index.k)
-            via = first.join(n_legs, F.col("bg") == F.col("nh")).where(F.col("fw") + F.col("bw") + F.col("nw") <= index.k).select("f", "n", (F.col("fw") + F.col("bw") + F.col("nw")).alias("d"))
+            between, n_legs = between.hint("merge"), n_legs.hint("merge")
+        first = f_legs.join(between, F.col("fh") == F.col("bh")).where(F.col("fw") + F.col("bw") <= index.k)
+        via = first.join(n_legs, F.col("bg") == F.col("nh")).where(F.col("fw") + F.col("bw") + F.col("nw") <= index.k).select("f", "n", (F.col("fw") + F.col("bw") + F.col("nw")).alias("d"))
         found = found.unionByName(via)
     return found.groupBy("f", "n").agg(F.min("d").alias("d")).where(F.col("d") <= index.k)
 
 
+def _factorised(index: DistIndex, f: DataFrame, n: DataFrame, clustered: bool) -> DataFrame:
+    ways = n.select(F.col("oid").alias("h"), F.col("oid").alias("n"), F.lit(0.0).alias("tw"))
+    if index.hubs is not None:
+        between = index.hubs_dist.select(F.col("h").alias("bh"), F.col("g").alias("bg"), F.col("w").alias("bw"))
+        through = legs(index, n).join(between, F.col("h") == F.col("bg")).where(F.col("w") + F.col("bw") <= index.k).select(F.col("bh").alias("h"), F.col("x").alias("n"), (F.col("w") + F.col("bw")).alias("tw"))
+        ways = ways.unionByName(through)
+    ways = _sent(cut(ways.groupBy("h", "n").agg(F.min("tw").alias("tw"))))
+    if clustered:
+        kinds = [r["kind"] for r in f.select(kind_of("oid")).distinct().collect()]
+        rows = index.tagged().where(F.col("kind").isin(kinds))
+    else:
+        rows = index.beginning(f)
+    rows = rows.select("u", "v", "w").unionByName(_zero(f))
+    met = rows.join(ways, F.col("v") == F.col("h")).where(F.col("w") + F.col("tw") <= index.k)
+    least = met.groupBy(F.col("u").alias("f"), "n").agg(F.min(F.col("w") + F.col("tw")).alias("d"))
+    return least.join(f.select(F.col("oid").alias("f")), "f", "left_semi") if clustered else least
+
+
 def routes(index: DistIndex, pairs: DataFrame) -> DataFrame:
     """(u, v, d, way, entry, leaving): every way to each distinct pair: "same", "direct", or by "hubs" with the hub entered and the hub left."""
     asked = pairs.select("u", "v").distinct()

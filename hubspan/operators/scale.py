@@ -5,16 +5,33 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from hubspan.scratch import cut
+
 #: Bits of an id that hold the kind.
 KIND = 16
 
 
+#: Vertices that one window numbers, about.
+NUMBERED = 10_000
+
+
 def popularity(edges: DataFrame, grades: int = 20) -> DataFrame:
-    """(oid, kind, grade, place, members): each vertex's grade by degree among those of its kind, its place in the grade, and the grade's size."""
-    deg = edges.groupBy(F.col("u").alias("oid")).agg(F.count(F.lit(1)).alias("degree")).withColumn("kind", F.pmod("oid", F.lit(KIND)))
-    graded = deg.withColumn("grade", F.ntile(grades).over(Window.partitionBy("kind").orderBy("degree", "oid")))
-    group = Window.partitionBy("kind", "grade")
-    return graded.select("oid", "kind", "grade", (F.row_number().over(group.orderBy("oid")) - 1).alias("place"), F.count(F.lit(1)).over(group).alias("members"))
+    """(oid, kind, grade, place, members): each vertex's grade by degree among those of its kind, its place in the grade, and the grade's size.
+
+    Grades come from the histogram of degrees, so vertices of one degree share one. Places are numbered within buckets of a grade, behind those of the buckets before.
+    """
+    deg = cut(edges.groupBy(F.col("u").alias("oid")).agg(F.count(F.lit(1)).alias("degree")).withColumn("kind", F.pmod("oid", F.lit(KIND))))
+    histogram = deg.groupBy("kind", "degree").agg(F.count(F.lit(1)).alias("n"))
+    below = F.sum("n").over(Window.partitionBy("kind").orderBy("degree").rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.col("n")
+    steps = histogram.select("kind", "degree", "n", F.floor(below * grades / F.sum("n").over(Window.partitionBy("kind"))).alias("grade"))
+    steps = steps.withColumn("members", F.sum("n").over(Window.partitionBy("kind", "grade"))).drop("n")
+    bucket = F.pmod(F.xxhash64("oid"), F.floor(F.col("members") / NUMBERED) + 1)
+    graded = cut(deg.join(steps, ["kind", "degree"]).select("oid", "kind", "grade", "members", bucket.alias("bucket")))
+    group = ["kind", "grade", "bucket"]
+    sizes = graded.groupBy(*group).agg(F.count(F.lit(1)).alias("n"))
+    before = sizes.select(*group, (F.sum("n").over(Window.partitionBy("kind", "grade").orderBy("bucket")) - F.col("n")).alias("before"))
+    inside = F.row_number().over(Window.partitionBy(*group).orderBy("oid"))
+    return graded.withColumn("inside", inside).join(before, group).select("oid", "kind", "grade", (F.col("before") + F.col("inside") - 1).alias("place"), "members")
 
 
 def scale_graph(edges: DataFrame, s: int, seed: int = 1, grades: int = 20) -> DataFrame:

@@ -18,22 +18,37 @@ def iterate(state: DataFrame, step, max_rounds: int = 100):
     raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
 
 
+def _handed(pairs: DataFrame, up: bool) -> DataFrame:
+    """Pairs (x, least) after every vertex has handed neighbours to the least vertex it knows: its larger neighbours (`up`), or itself and its smaller ones."""
+    far = pairs.unionByName(pairs.select(F.col("y").alias("x"), F.col("x").alias("y"))) if up else pairs
+    low = far.groupBy("x").agg(F.min("y").alias("low")).select("x", F.least("x", "low").alias("low"))
+    passed = far.join(low, "x").where("y > x" if up else "y <> low").select(F.col("y").alias("x"), F.col("low").alias("y"))
+    if not up:
+        passed = passed.unionByName(low.select("x", F.col("low").alias("y")))
+    return passed.where("x <> y").distinct()
+
+
 def components(edges: DataFrame, vertices: DataFrame | None = None) -> DataFrame:
-    """(oid, component): the least id that a vertex is connected to; each round hands on the least label among neighbours and then jumps to that label's own."""
-    near = cut(edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct())
-    ids = near.select(F.col("u").alias("oid"))
-    if vertices is not None:
-        ids = ids.unionByName(vertices.select("oid"))
+    """(oid, component): the least id that a vertex is connected to.
+
+    Neighbours are handed to ever smaller vertices until all of a component hang on its least one (alternating stars), which takes rounds in the logarithm of the longest chain.
+    """
+    pairs = edges.select(F.greatest("u", "v").alias("x"), F.least("u", "v").alias("y")).where("x <> y").distinct()
+
+    seen = None
 
     def step(state: DataFrame):
-        least = near.join(state, near["v"] == state["oid"]).groupBy("u").agg(F.min("component").alias("m"))
-        lowered = state.join(least, state["oid"] == least["u"], "left").select("oid", F.least("component", F.coalesce("m", "component")).alias("to"), "component")
-        hop = state.select(F.col("oid").alias("_o"), F.col("component").alias("_c"))
-        jumped = lowered.join(hop, F.col("to") == F.col("_o")).select("oid", F.least("to", "_c").alias("component"), (F.least("to", "_c") < F.col("component")).alias("moved"))
-        jumped = cut(jumped)
-        return jumped.select("oid", "component"), jumped.where("moved").limit(1).count()
-
-    return iterate(ids.distinct().select("oid", F.col("oid").alias("component")), step)
+        nonlocal seen
+        after, before = cut(_handed(_handed(state, True), False)), seen
+        seen = after.agg(F.count(F.lit(1)), F.sum(F.xxhash64("x", "y").cast("decimal(38,0)"))).first()
+        return after, seen != before
+
+    stars = iterate(pairs, step)
+    found = stars.select(F.col("x").alias("oid"), F.col("y").alias("component")).unionByName(stars.select(F.col("y").alias("oid"), F.col("y").alias("component")).distinct())
+    ids = edges.select(F.col("u").alias("oid")).unionByName(edges.select(F.col("v").alias("oid")))
+    if vertices is not None:
+        ids = ids.unionByName(vertices.select("oid"))
+    return ids.distinct().join(found, "oid", "left").select("oid", F.coalesce("component", "oid").alias("component"))
 
 
 def without(edges: DataFrame, gone: DataFrame) -> DataFrame:

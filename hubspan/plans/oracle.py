@@ -18,7 +18,7 @@ def oid(column: str, kind: str) -> str:
 
 def signature(*parts: str) -> str:
     text = " || chr(31) || ".join(parts)
-    return f"(CAST('0x' || substr(md5({text}), 1, 13) AS BIGINT) * 16 + {KINDS['value']})"
+    return f"(CAST('0x' || substr(md5({text}), 1, 15) AS BIGINT) // 8 * 16 + {KINDS['value']})"
 
 
 def link_rows(links) -> list[str]:
@@ -37,9 +37,8 @@ WORD = r"[a-z0-9\x{80}-\x{10FFFF}]+"
 OTHER = {
     "doc": (
         f"""tok AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(coalesce(text, '')), '{WORD}')) AS term FROM documents),
-            rare AS (SELECT term FROM tok GROUP BY term HAVING count(*) BETWEEN 2 AND 20),
             vals AS (SELECT doc_id, 'source' AS label, source AS value FROM documents WHERE source IS NOT NULL UNION ALL SELECT doc_id, 'lang', lang FROM documents WHERE lang IS NOT NULL
-                     UNION ALL SELECT doc_id, 'token', term FROM tok WHERE term IN (SELECT term FROM rare)), """,
+                     UNION ALL SELECT doc_id, 'token', term FROM tok), """,
         f"SELECT {oid('doc_id', 'document')} AS u, {LABELLED} AS v, CASE WHEN label = 'token' THEN 2.0 ELSE 4.0 END::DOUBLE AS w FROM vals",
         f"SELECT {oid('doc_id', 'document')} AS oid, 'document' AS label, CAST(doc_id AS VARCHAR) AS key, CAST(NULL AS VARCHAR) AS value FROM documents UNION ALL SELECT DISTINCT {LABELLED}, label, value, value FROM vals",
     ),
@@ -51,7 +50,7 @@ OTHER = {
         f"SELECT {oid('page_id', 'page')} AS oid, 'page' AS label, CAST(page_id AS VARCHAR) AS key, url AS value FROM pages UNION ALL SELECT DISTINCT {LABELLED}, label, value, value FROM vals",
     ),
     "conv": (
-        "turns AS (SELECT conv_id, turn, role, (conv_id * 4096 + turn) * 16 + 12 AS t, conv_id * 16 + 15 AS c FROM conversations), ",
+        "turns AS (SELECT conv_id, turn, role, (conv_id * 1048576 + turn) * 16 + 12 AS t, conv_id * 16 + 15 AS c FROM conversations), ",
         f"SELECT c AS u, t AS v, 4.0::DOUBLE AS w FROM turns UNION ALL SELECT t, t - 16, 2.0 FROM turns WHERE turn > 0 UNION ALL SELECT t, {signature(repr('role'), 'role')}, 1.0 FROM turns WHERE role IS NOT NULL",
         f"SELECT t AS oid, 'turn' AS label, conv_id || '/' || turn AS key, CAST(NULL AS VARCHAR) AS value FROM turns UNION ALL SELECT DISTINCT c, 'conversation', CAST(conv_id AS VARCHAR), NULL FROM turns UNION ALL SELECT DISTINCT {signature(repr('role'), 'role')}, 'role', role, role FROM turns WHERE role IS NOT NULL",
     ),
@@ -69,7 +68,7 @@ def edges(name: str) -> str:
     """CTEs that end in `e` (u, v, w), both directions."""
     if name in OTHER:
         return f"{OTHER[name][0]}raw AS ({OTHER[name][1]}), e AS (SELECT u, v, min(w) AS w FROM (SELECT u, v, w FROM raw UNION ALL SELECT v, u, w FROM raw) WHERE u <> v GROUP BY u, v)"
-    rows = {"org": lambda: link_rows(ORG), "trade": lambda: link_rows(TRADE), "attr": lambda: [*link_rows(ORG), *value_rows()]}[name]()
+    rows = {"sites": lambda: link_rows([ORG[0], ORG[2]]), "org": lambda: link_rows(ORG), "trade": lambda: link_rows(TRADE), "attr": lambda: [*link_rows(ORG), *value_rows()]}[name]()
     return f"raw AS ({' UNION ALL '.join(rows)}), e AS (SELECT u, v, min(w) AS w FROM (SELECT u, v, w FROM raw UNION ALL SELECT v, u, w FROM raw) WHERE u <> v GROUP BY u, v)"
 
 

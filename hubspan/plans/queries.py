@@ -11,6 +11,8 @@ from hubspan.operators.index import build_distance_index, lookup
 from hubspan.operators.scale import degree_deciles, scale_graph
 from hubspan.plans import oracle, relational, workloads
 from hubspan.plans.engines import engine, held_graph, held_index, of_kind
+from hubspan.scratch import cut
+from hubspan.sources.graph import colliding, normalize_edges
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -64,10 +66,10 @@ def _all_hops(k: float, count: int) -> str:
     return f"near_set AS (SELECT DISTINCT u AS oid FROM e), {oracle.hops(k, count)}, d AS (SELECT s AS u, v, d AS w FROM reach WHERE s <> v)"
 
 
-@register("dist_selfjoin_k8", f"WITH {oracle.edges('org')}, {_all_hops(8, 2)} SELECT u, v, w FROM d WHERE u % 16 IN (1, 2, 4)")
+@register("dist_selfjoin_k8", f"WITH {oracle.edges('org')}, {_all_hops(8, 2)} SELECT u, v, w FROM d")
 def dist_selfjoin_k8(spark, d):
-    """The plain index of the organisation graph; rows that begin at a region, nation or supplier."""
-    return held_index(spark, d, "org", 8, None).dist.where("u % 16 in (1, 2, 4)")
+    """The plain index of the organisation graph, whole."""
+    return held_index(spark, d, "org", 8, None).dist
 
 
 @register("dist_selfjoin_k12_org", f"WITH {oracle.edges('org')}, {_all_hops(12, 3)} {HISTOGRAM}")
@@ -75,12 +77,52 @@ def dist_selfjoin_k12_org(spark, d):
     return held_index(spark, d, "org", 12, None).dist.groupBy("w").agg(F.count(F.lit(1)).alias("n"))
 
 
-@register("dist_hub_k12", f"WITH {oracle.edges('org')}, near_set AS (SELECT DISTINCT u AS oid FROM e WHERE u % 16 IN (1, 2, 4)), {oracle.hops(12, 3)} SELECT s AS u, v, d AS w FROM reach WHERE s <> v")
+@register("dist_hub_k12", f"WITH {oracle.edges('org')}, {_all_hops(12, 3)} SELECT u % 16 AS kind_u, v % 16 AS kind_v, w, count(*) AS n FROM d GROUP BY ALL")
 def dist_hub_k12(spark, d):
-    """Full neighbourhoods of regions, nations and suppliers from the index with hubs: the same as the plain index has."""
-    index = held_index(spark, d, "org", 12)
-    e = held_graph(spark, d, "org").edges
-    return query.expand_neighbourhoods(index, e.where("u % 16 in (1, 2, 4)").select(F.col("u").alias("oid")).distinct())
+    """Full neighbourhoods of all vertices from the index with hubs, the same as the plain index has; counted by kind and distance."""
+    found = query.expand_neighbourhoods(held_index(spark, d, "org", 12))
+    return found.groupBy((F.col("u") % 16).alias("kind_u"), (F.col("v") % 16).alias("kind_v"), "w").agg(F.count(F.lit(1)).alias("n"))
+
+
+@register("dist_hub_k8", f"WITH {oracle.edges('org')}, {_all_hops(8, 2)} SELECT u, v, w FROM d")
+def dist_hub_k8(spark, d):
+    """The same for a smaller cap, row by row."""
+    return query.expand_neighbourhoods(held_index(spark, d, "org", 8))
+
+
+VEC_HOPS = f"near_set AS (SELECT DISTINCT u AS oid FROM e), {{}}, d AS (SELECT s AS u, v, d AS w FROM reach WHERE s <> v) SELECT u, v, round(w, 6) AS w FROM d"
+
+
+@register("dist_real_k", f"WITH {oracle.edges('vec')}, {VEC_HOPS.format(oracle.hops(3.3, 3))}")
+def dist_real_k(spark, d):
+    """A cap that is no power of two, and weights that are no whole numbers."""
+    return build_distance_index(held_graph(spark, d, "vec").edges, 3.3).dist.select("u", "v", F.round("w", 6).alias("w"))
+
+
+@register(
+    "dist_doubling_vec",
+    f"WITH {oracle.edges('vec')}, l0 AS (SELECT * FROM e WHERE w <= 4), l1 AS (SELECT u, v, min(w) AS w FROM (SELECT * FROM l0 UNION ALL SELECT a.v, b.v, a.w + b.w FROM l0 a JOIN l0 b ON a.u = b.u AND a.v <> b.v WHERE a.w + b.w <= 2) GROUP BY u, v), "
+    "l2 AS (SELECT u, v, min(w) AS w FROM (SELECT * FROM l1 UNION ALL SELECT a.v, b.v, a.w + b.w FROM l1 a JOIN l1 b ON a.u = b.u AND a.v <> b.v WHERE a.w + b.w <= 4) GROUP BY u, v) SELECT u, v, round(w, 6) AS w FROM l2",
+)
+def dist_doubling_vec(spark, d):
+    """The printed limit of a round on weights above 1: what it finds (:func:`doubling_losses` has what it loses)."""
+    import warnings
+
+    with warnings.catch_warnings():
+        warnings.simplefilter("ignore")
+        return build_distance_index(held_graph(spark, d, "vec").edges, 4, prune="doubling").dist.select("u", "v", F.round("w", 6).alias("w"))
+
+
+@register(
+    "doubling_losses",
+    f"WITH found AS ({{}}), truth AS (WITH {oracle.edges('vec')}, {VEC_HOPS.format(oracle.hops(4, 4))}) SELECT count(*) AS pairs, count(*) FILTER (WHERE f.u IS NULL) AS missing, count(*) FILTER (WHERE f.w > t.w + 0.000002) AS too_far FROM truth t LEFT JOIN found f ON f.u = t.u AND f.v = t.v".format(ORACLES["dist_doubling_vec"]),
+)
+def doubling_losses(spark, d):
+    """Pairs within the cap, and those that the printed limit misses or puts too far."""
+    truth = build_distance_index(held_graph(spark, d, "vec").edges, 4).dist
+    found = dist_doubling_vec(spark, d).select(F.col("u").alias("fu"), F.col("v").alias("fv"), F.col("w").alias("fw"))
+    both = truth.join(found, (F.col("u") == F.col("fu")) & (F.col("v") == F.col("fv")), "left")
+    return both.agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.col("fu").isNull()).alias("missing"), F.count_if(F.col("fw") > F.col("w") + 0.000002).alias("too_far"))
 
 
 @register("dist_doubling_k8", f"WITH {oracle.edges('org')}, d1 AS (SELECT u, v, w FROM e WHERE w <= 8), {_all_hops(8, 2)} {HISTOGRAM}")
@@ -97,13 +139,14 @@ for _j in ("merge", "shuffle_hash", "sql", "list"):
     QUERIES[f"dist_join_{_j}"] = lambda spark, d, j=_j: build_distance_index(held_graph(spark, d, "org").edges, 8, join=j).dist.groupBy("w").agg(F.count(F.lit(1)).alias("n"))
     ORACLES[f"dist_join_{_j}"] = f"WITH {oracle.edges('org')}, {_all_hops(8, 2)} {HISTOGRAM}"
 
-PAIRS_SQL = f"pairs_asked AS (SELECT {oracle.oid('s_suppkey', 'supplier')} AS u, {oracle.oid('c_custkey', 'customer')} AS v FROM supplier, customer WHERE s_suppkey < 20 AND c_custkey < 200)"
+PAIRS_SQL = f"pairs_asked AS (SELECT DISTINCT {oracle.oid('l_suppkey', 'supplier')} AS u, {oracle.oid('o_custkey', 'customer')} AS v FROM lineitem JOIN orders ON l_orderkey = o_orderkey)"
 
 
 def _asked(spark, d):
-    s = spark.read.parquet(f"{d}/supplier.parquet").where("s_suppkey < 20").select((F.col("s_suppkey") * 16 + 4).alias("u"))
-    c = spark.read.parquet(f"{d}/customer.parquet").where("c_custkey < 200").select((F.col("c_custkey") * 16 + 3).alias("v"))
-    return s.crossJoin(F.broadcast(c))
+    """The pairs of supplier and customer of all order lines."""
+    lines = spark.read.parquet(f"{d}/lineitem.parquet").select("l_orderkey", "l_suppkey")
+    orders = spark.read.parquet(f"{d}/orders.parquet").select("o_orderkey", "o_custkey")
+    return lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).select((F.col("l_suppkey") * 16 + 4).alias("u"), (F.col("o_custkey") * 16 + 3).alias("v")).distinct()
 
 
 def _lookup_sql(k: float, count: int) -> str:
@@ -132,17 +175,43 @@ def hub_pair_cases(spark, d):
     return query.case_of(held_index(spark, d, "org", 12), _asked(spark, d)).groupBy("case", "probes").agg(F.count(F.lit(1)).alias("n"))
 
 
-@register("explain_pairs")
-def explain_pairs(spark, d):
+def _explained(spark, d):
     best = query.routes(held_index(spark, d, "org", 12), _asked(spark, d)).groupBy("u", "v").agg(F.min_by(F.struct("d", "way", "entry", "leaving"), F.struct("d", "way", "entry", "leaving")).alias("r"))
     return best.select("u", "v", "r.*")
 
 
+@register("explain_pairs", f"WITH {oracle.edges('org')}, {PAIRS_SQL}, near_set AS (SELECT DISTINCT u AS oid FROM pairs_asked), {oracle.hops(12, 3)} SELECT p.u, p.v, d, true AS adds_up FROM pairs_asked p JOIN reach r ON r.s = p.u AND r.v = p.v")
+def explain_pairs(spark, d):
+    """The way that gives each pair's distance, checked: over hubs, the legs to the hubs entered and left and the distance between them add up to it."""
+    index = held_index(spark, d, "org", 12)
+    told = _explained(spark, d)
+    plain = held_index(spark, d, "org", 12, None).dist
+    zero = index.hubs.select(F.col("oid").alias("u"), F.col("oid").alias("v"), F.lit(0.0).alias("w"))
+    leg = plain.unionByName(zero)
+    one = leg.select(F.col("u").alias("_u"), F.col("v").alias("_e"), F.col("w").alias("w1"))
+    two = leg.select(F.col("u").alias("_v"), F.col("v").alias("_l"), F.col("w").alias("w2"))
+    between = index.hubs_dist.select(F.col("h").alias("_h"), F.col("g").alias("_g"), F.col("w").alias("wb"))
+    full = told.join(one, (F.col("u") == F.col("_u")) & (F.col("entry") == F.col("_e")), "left").join(two, (F.col("v") == F.col("_v")) & (F.col("leaving") == F.col("_l")), "left").join(between, (F.col("entry") == F.col("_h")) & (F.col("leaving") == F.col("_g")), "left")
+    return full.select("u", "v", "d", F.when(F.col("way") == "hubs", F.col("w1") + F.col("wb") + F.col("w2") == F.col("d")).otherwise(F.col("way") == "direct").alias("adds_up"))
+
+
+@register("explain_ways")
+def explain_ways(spark, d):
+    """How many of the pairs are explained which way, and over how many hubs."""
+    return _explained(spark, d).groupBy("way").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("entry").alias("entered"), F.count_distinct("leaving").alias("left_by"))
+
+
 @register("hub_distances", f"WITH {oracle.edges('org')}, {ORG_HUBS}, near_set AS (SELECT oid FROM hubs), {oracle.hops(12, 3)} SELECT s AS h, v AS g, d AS w FROM reach WHERE v IN (SELECT oid FROM hubs)")
 def hub_distances(spark, d):
     return held_index(spark, d, "org", 12).hubs_dist
 
 
+@register("hub_distances_distributed", ORACLES["hub_distances"])
+def hub_distances_distributed(spark, d):
+    """The same closed by joins, without a matrix."""
+    return build_distance_index(held_graph(spark, d, "org").edges, 12, held_index(spark, d, "org", 12).hubs, hub_mode="distributed").hubs_dist
+
+
 SETS_SQL = f"WITH {oracle.edges('org')}, {oracle.objects('org')}, find_set AS ({oracle.label_set('supplier')}), near_set AS ({oracle.label_set('customer', 'CAST(key AS INTEGER) % 50 = 0')}), {oracle.hops(12, 3)} SELECT f.oid AS f, reach.s AS n, d FROM reach JOIN find_set f ON f.oid = reach.v"
 
 
@@ -151,7 +220,7 @@ def _sets(spark, d, plan):
     return e.distances(of_kind(e, "supplier"), of_kind(e, "customer", "cast(key as int) % 50 = 0"), plan)
 
 
-for _p in ("auto", "pairs", "buffered", "factorised", "shuffle", "online"):
+for _p in ("auto", "pairs", "buffered", "factorised", "clustered", "shuffle", "online"):
     _name = "set_distances" if _p == "auto" else f"set_distances_{_p}"
     QUERIES[_name] = lambda spark, d, p=_p: _sets(spark, d, p)
     ORACLES[_name] = SETS_SQL
@@ -176,11 +245,11 @@ def sampled_path_hubs(spark, d):
 
 @register("tree_separators")
 def tree_separators(spark, d):
-    """Centroids of each page's element tree; vertices are the page's number times 4096 plus the element's."""
-    from hubspan.sources.graph import dom_edges
+    """Centroids of each page's element tree."""
+    from hubspan.sources.graph import dom_edges, member_id
 
     t = dom_edges(spark.read.parquet(f"{d}/pages.parquet"))
-    edges = t.select((F.col("page_id") * 4096 + F.col("parent")).alias("u"), (F.col("page_id") * 4096 + F.col("child")).alias("v"))
+    edges = t.select(member_id("page_id", "parent").alias("u"), member_id("page_id", "child").alias("v"))
     return hubs.tree_separators(edges).where("level = 0").select("tree", "oid")
 
 
@@ -270,7 +339,11 @@ def keyword_set(spark, d):
     return engine(spark, d, "attr", 12, online=True).terms(["ring", "AFRICA", "nation", "1997-09"])
 
 
-@register("keyword_set_idf")
+@register(
+    "keyword_set_idf",
+    f"WITH {oracle.objects('attr')}, t AS (SELECT unnest(['ring', 'small', 'africa']) AS term), hits AS (SELECT DISTINCT term, oid FROM objects, t WHERE lower(label) = term OR lower(value) = term OR list_contains(regexp_extract_all(lower(value), '[a-z0-9_#\\x{{80}}-\\x{{10FFFF}}-]+'), term)), "
+    "df AS (SELECT term, count(DISTINCT oid) AS n FROM hits GROUP BY term) SELECT oid, round(max((1 + ln((SELECT min(n) FROM df))) / (1 + ln(n))), 6) AS rank FROM hits JOIN df USING (term) GROUP BY oid",
+)
 def keyword_set_idf(spark, d):
     return engine(spark, d, "attr", 12, online=True).terms(["ring", "small", "AFRICA"], "idf").withColumn("rank", F.round("rank", 6))
 
@@ -316,22 +389,25 @@ def boolean_product(spark, d):
 # ---------------------------------------------------------------- baselines
 
 
-@register("multi_source", f"WITH {oracle.edges('trade')}, near_set AS (SELECT {oracle.oid('s_suppkey', 'supplier')} AS oid FROM supplier WHERE s_suppkey < 3), {oracle.hops(8, 2)} SELECT s AS src, v, d FROM reach")
+def _sources(spark, d):
+    """A search begins at every supplier whose key is divisible by 100, against all vertices."""
+    return spark.read.parquet(f"{d}/supplier.parquet").where("s_suppkey % 100 = 0").select((F.col("s_suppkey") * 16 + 4).alias("oid"))
+
+
+@register("multi_source", f"WITH {oracle.edges('trade')}, near_set AS (SELECT {oracle.oid('s_suppkey', 'supplier')} AS oid FROM supplier WHERE s_suppkey % 100 = 0), {oracle.hops(8, 2)} SELECT s AS src, v, d FROM reach")
 def multi_source(spark, d):
-    sources = spark.read.parquet(f"{d}/supplier.parquet").where("s_suppkey < 3").select((F.col("s_suppkey") * 16 + 4).alias("oid"))
-    return baselines.multi_source(held_graph(spark, d, "trade").edges, sources, 8)
+    return baselines.multi_source(held_graph(spark, d, "trade").edges, _sources(spark, d), 8)
 
 
 @register("best_first", ORACLES["multi_source"])
 def best_first(spark, d):
-    sources = spark.read.parquet(f"{d}/supplier.parquet").where("s_suppkey < 3").select((F.col("s_suppkey") * 16 + 4).alias("oid"))
-    return baselines.sssp_bounded(held_graph(spark, d, "trade").edges, sources, 8).select("src", "v", "d")
+    return baselines.sssp_bounded(held_graph(spark, d, "trade").edges, _sources(spark, d), 8).select("src", "v", "d")
 
 
-@register("all_pairs", f"WITH {oracle.edges('org')}, top AS (SELECT u, v, w FROM e WHERE u % 16 IN (1, 2, 4) AND v % 16 IN (1, 2, 4)), near_set AS (SELECT DISTINCT u AS oid FROM top), {oracle.hops(1000, 4).replace('JOIN e ON', 'JOIN top e ON')} SELECT s AS u, v, d AS w FROM reach WHERE s <> v")
+@register("all_pairs", f"WITH {oracle.edges('sites')}, near_set AS (SELECT DISTINCT u AS oid FROM e), {oracle.hops(1000, 4)} SELECT s AS u, v, d AS w FROM reach WHERE s <> v")
 def all_pairs(spark, d):
-    """All pairs of regions, nations and suppliers, without a cap."""
-    return baselines.all_pairs(held_graph(spark, d, "org").edges.where("u % 16 in (1, 2, 4) and v % 16 in (1, 2, 4)"))
+    """All pairs of the graph of regions, nations and suppliers, without a cap. Its matrix has room for 4000 vertices; larger graphs are refused."""
+    return baselines.all_pairs(held_graph(spark, d, "sites").edges)
 
 
 @register("closure_sql", f"WITH {oracle.edges('org')}, near_set AS (SELECT {oracle.oid('r_regionkey', 'region')} AS oid FROM region), {oracle.hops(12, 3)} SELECT s AS src, v, d FROM reach")
@@ -350,10 +426,40 @@ def all_participants(spark, d):
 # ---------------------------------------------------------------- measures, compression, scale
 
 
-@register("probe_counts", "SELECT * FROM (VALUES ('pairs', 2000, 2, 8000), ('buffered', 2000, 2, 2002), ('clustered', 2000, 2, 3), ('pairs', 2, 3, 12), ('buffered', 2, 3, 5), ('clustered', 6500, 1, 2), ('buffered', 6500, 1, 6501)) AS t(plan, find, near, probes)")
+@register(
+    "probe_counts",
+    f"WITH {oracle.edges('org')}, {ORG_HUBS}, f AS (SELECT {oracle.oid('c_custkey', 'customer')} AS oid FROM customer), n AS (SELECT {oracle.oid('s_suppkey', 'supplier')} AS oid FROM supplier), p AS (SELECT f.oid IN (SELECT oid FROM hubs) AS a, n.oid IN (SELECT oid FROM hubs) AS b FROM f, n) "
+    "SELECT 'pairs' AS plan, CAST(sum(2 - CAST(a AS INTEGER) - CAST(b AS INTEGER)) AS BIGINT) AS probes FROM p UNION ALL SELECT 'buffered', (SELECT count(*) FROM f WHERE oid NOT IN (SELECT oid FROM hubs)) + (SELECT count(*) FROM n WHERE oid NOT IN (SELECT oid FROM hubs)) "
+    "UNION ALL SELECT 'clustered', 1 + (SELECT count(*) FROM n WHERE oid NOT IN (SELECT oid FROM hubs))",
+)
 def probe_counts(spark, d):
-    rows = [(p, f, n, measures.probe_count(p, f, n)) for p, f, n in (("pairs", 2000, 2), ("buffered", 2000, 2), ("clustered", 2000, 2), ("pairs", 2, 3), ("buffered", 2, 3), ("clustered", 6500, 1), ("buffered", 6500, 1))]
-    return spark.createDataFrame(rows, "plan string, find int, near int, probes int")
+    """Stored neighbourhoods that each plan reads for all customers near all suppliers, counted."""
+    e = engine(spark, d, "org", 12)
+    return measures.counted_probes(e.index, of_kind(e, "customer"), of_kind(e, "supplier"))
+
+
+@register("worked_examples", "SELECT * FROM (VALUES ('chain up to 8', 8.0::DOUBLE), ('chain up to 7', -1.0::DOUBLE), ('one at 1', 1.0::DOUBLE), ('two at 2', 0.5::DOUBLE), ('pairs of 2 x 3', 12.0::DOUBLE), ('buffered 2 x 3', 5.0::DOUBLE), ('rows across two cuts', 0.0::DOUBLE), ('across two cuts', 8.0::DOUBLE)) AS t(name, value)")
+def worked_examples(spark, d):
+    """The small examples: a chain of 5 and 3, one Near object at 1 against two at 2, probes of a 2 by 3 query, and two sides that touch only at two hubs."""
+
+    def edges(*rows):
+        return normalize_edges(spark.createDataFrame([(u, v, float(w)) for u, v, w in rows], "u long, v long, w double"))
+
+    def ids(*some):
+        return spark.createDataFrame([(x, 1.0) for x in some], "oid long, rank double")
+
+    chain = edges((1, 2, 5), (2, 3, 3))
+    out = [(f"chain up to {k}", build_distance_index(chain, k).dist.where("u = 1 and v = 3").agg(F.coalesce(F.max("w"), F.lit(-1.0))).first()[0]) for k in (8, 7)]
+    pairs = spark.createDataFrame([(1, 10, 1.0), (2, 10, 2.0), (2, 11, 2.0)], "f long, n long, d double")
+    found = {r["f"]: r["score"] for r in scores.score(scores.bonds(pairs, ids(1, 2), ids(10, 11)), "additive").collect()}
+    out += [("one at 1", found[1]), ("two at 2", found[2])]
+    out += [("pairs of 2 x 3", float(measures.probe_count("pairs", 2, 3))), ("buffered 2 x 3", float(measures.probe_count("buffered", 2, 3)))]
+    left, right, cuts = (101, 102, 103), (201, 202), (1, 2)
+    two = edges(*((x, c, 4) for x in (*left, *right) for c in cuts))
+    index = build_distance_index(two, 12, ids(*cuts))
+    out.append(("rows across two cuts", float(index.dist.where("u > 100 and u < 200 and v > 200").count())))
+    out.append(("across two cuts", query.pair_distance(index, 101, 202)))
+    return spark.createDataFrame(out, "name string, value double")
 
 
 @register("avoided_pairs", f"WITH {oracle.edges('trade')}, deg AS (SELECT u AS oid, count(*) AS degree FROM e GROUP BY u), h AS (SELECT * FROM deg ORDER BY degree DESC, oid LIMIT 100) SELECT count(*) AS hubs, CAST(sum(degree * degree) AS BIGINT) AS avoided FROM h")
@@ -387,10 +493,33 @@ def join_from_blobs(spark, d):
     return out.groupBy("w").agg(F.count(F.lit(1)).alias("n"))
 
 
-@register("compression_report")
+@register("dist_from_blobs", ORACLES["dist_selfjoin_k12_org"])
+def dist_from_blobs(spark, d):
+    """The whole index built on compressed lists."""
+    return compress.decompress(compress.build_from_blobs(held_graph(spark, d, "org").edges, 12)).groupBy("w").agg(F.count(F.lit(1)).alias("n"))
+
+
+def _packed_sql(name: str, rows: str) -> str:
+    gap = f"SELECT u, w, coalesce(v - lag(v) OVER (PARTITION BY u ORDER BY v), CASE WHEN v >= u THEN 2 * (v - u) ELSE 2 * (u - v) - 1 END) AS gap FROM {rows}"
+    return f"{name} AS (SELECT sum(x + {_varint('n')} + 8) AS b FROM (SELECT u, count(*) AS n, sum({_varint('gap')} + {_varint('CAST(w * 2 AS BIGINT)')}) AS x FROM ({gap}) GROUP BY u))"
+
+
+@register(
+    "compression_report",
+    f"WITH {oracle.edges('org')}, {_all_hops(12, 3)}, {_packed_sql('pe', 'e')}, {_packed_sql('pd', 'd')}, s AS (SELECT 24.0 * (SELECT count(*) FROM e) AS raw, 24.0 * (SELECT count(*) FROM d) AS raw_index, (SELECT b FROM pe) AS base, (SELECT b FROM pd) AS packed) "
+    "SELECT 'raw_input' AS measure, raw::DOUBLE AS value FROM s UNION ALL SELECT 'raw_index', raw_index FROM s UNION ALL SELECT 'index_to_raw_input', round(packed / raw, 6) FROM s UNION ALL SELECT 'index_to_compressed_input', round(packed / base, 6) FROM s UNION ALL SELECT 'compressed_input_to_raw', round(base / raw, 6) FROM s",
+)
 def compression_report(spark, d):
+    """The plain index (K = 12) in coded lists against the edge list, raw and coded."""
+    r = compress.compression_report(held_index(spark, d, "org", 12, None).dist, held_graph(spark, d, "org").edges)
+    return spark.createDataFrame([(k, round(float(v), 6)) for k, v in r.items()], "measure string, value double")
+
+
+@register("compression_report_hubs")
+def compression_report_hubs(spark, d):
+    """The same of the index with hubs."""
     r = compress.compression_report(held_index(spark, d, "org", 12).dist, held_graph(spark, d, "org").edges)
-    return spark.createDataFrame([(k, float(v)) for k, v in r.items()], "measure string, value double")
+    return spark.createDataFrame([(k, round(float(v), 6)) for k, v in r.items()], "measure string, value double")
 
 
 @register("scale_report")
@@ -401,11 +530,18 @@ def scale_report(spark, d):
     return parts[0].unionByName(parts[1])
 
 
-def _sweep_row(index, edges, what, value):
-    return (what, float(value), index.stats.input_rows, index.stats.final_rows, round(index.stats.temp_ratio, 4), round(index.stats.final_ratio, 4), round(index.stats.build_s, 3))
+def _sweep_row(index, what, value, k):
+    peak = max([r["unzapped"] for r in index.stats.per_round], default=index.stats.input_rows)
+    return (what, float(value), float(k), index.stats.input_rows, peak, index.stats.final_rows, round(index.stats.temp_ratio, 4), round(index.stats.final_ratio, 4), round(index.stats.build_s, 3))
+
 
+SWEEP = "sweep string, value double, k double, input_rows long, peak_rows long, final_rows long, temp_ratio double, final_ratio double, build_s double"
 
-SWEEP = "sweep string, value double, input_rows long, final_rows long, temp_ratio double, final_ratio double, build_s double"
+
+def _with_growth(spark, rows):
+    """The rows of a sweep, and one that has the exponents with which the peak, the result and the time grow over the value (1: in proportion, 2: as the square)."""
+    fit = lambda i: round(measures.fitted_exponent([(r[1], max(r[i], 1e-3)) for r in rows if r[1] > 0]), 3)
+    return spark.createDataFrame([*rows, (f"{rows[0][0]}_exponent", 0.0, rows[-1][2], 0, 0, 0, fit(4), fit(5), fit(8))], SWEEP)
 
 
 @register("sweep_k")
@@ -413,18 +549,35 @@ def sweep_k(spark, d):
     """Space and time over the cap, hubs at 2.5 %."""
     e = held_graph(spark, d, "org").edges
     h = hubs.select_hubs(e, fraction=0.025)
-    return spark.createDataFrame([_sweep_row(build_distance_index(e, k, h, stats=True), e, "k", k) for k in (4, 8, 12)], SWEEP)
+    return _with_growth(spark, [_sweep_row(build_distance_index(e, k, h, stats=True), "k", k, k) for k in (4, 8, 12, 16)])
+
+
+@register("sweep_k_dense")
+def sweep_k_dense(spark, d):
+    """The same on a dense graph, that of nearest vectors."""
+    e = held_graph(spark, d, "vec").edges
+    h = hubs.select_hubs(e, fraction=0.025)
+    return _with_growth(spark, [_sweep_row(build_distance_index(e, k, h, stats=True), "k", k, k) for k in (2, 4, 6, 8)])
 
 
 @register("sweep_hubs")
 def sweep_hubs(spark, d):
-    """Space and time over the share of hubs."""
+    """Space and time over the share of hubs, from none to 5 %, with one cap."""
     e = held_graph(spark, d, "org").edges
     out = []
     for share in (0.0, 0.005, 0.01, 0.025, 0.05):
         h = hubs.select_hubs(e, fraction=share) if share else None
-        out.append(_sweep_row(build_distance_index(e, 12 if share else 8, h, stats=True), e, "hub_share", share))
-    return spark.createDataFrame(out, SWEEP)
+        out.append(_sweep_row(build_distance_index(e, 12, h, stats=True), "hub_share", share, 12))
+    return _with_growth(spark, out)
+
+
+@register("sweep_hubs_sizes", f"WITH {oracle.edges('org')}, {_all_hops(12, 3)} SELECT 0.0::DOUBLE AS share, (SELECT count(*) FROM e) AS input_rows, (SELECT count(*) FROM d) AS reached, true AS falls")
+def sweep_hubs_sizes(spark, d):
+    """What the sweep is checked by: without hubs the index holds every pair in reach, and with more hubs it only gets smaller."""
+    e = held_graph(spark, d, "org").edges
+    sizes = [build_distance_index(e, 12, hubs.select_hubs(e, fraction=s) if s else None).stats for s in (0.0, 0.005, 0.025, 0.05)]
+    rows = [x.final_rows for x in sizes]
+    return spark.createDataFrame([(0.0, sizes[0].input_rows, rows[0], rows == sorted(rows, reverse=True))], "share double, input_rows long, reached long, falls boolean")
 
 
 @register("sweep_scale")
@@ -432,10 +585,10 @@ def sweep_scale(spark, d):
     """Space and time over the size of the graph, hubs at 2.5 %."""
     e = held_graph(spark, d, "org").edges
     out = []
-    for s in (1, 2, 4):
-        x = scale_graph(e, s)
-        out.append(_sweep_row(build_distance_index(x, 12, hubs.select_hubs(x, fraction=0.025), stats=True), x, "scale", s))
-    return spark.createDataFrame(out, SWEEP)
+    for s in (1, 2, 5, 10):
+        x = cut(scale_graph(e, s))
+        out.append(_sweep_row(build_distance_index(x, 12, hubs.select_hubs(x, fraction=0.025), stats=True), "scale", s, 12))
+    return _with_growth(spark, out)
 
 
 @register("cluster_replication", f"WITH {oracle.objects('attr')} SELECT round(count(*) / count(DISTINCT oid), 6) AS replication FROM (SELECT DISTINCT oid, label FROM objects UNION ALL SELECT DISTINCT oid, 'value' FROM objects WHERE value IS NOT NULL)")
@@ -448,27 +601,33 @@ def cluster_replication(spark, d):
     return spark.createDataFrame([(round(measures.cluster_replication(clusters), 6),)], "replication double")
 
 
-@register("hub_memory")
+@register("hub_memory", f"WITH {oracle.edges('org')}, {ORG_HUBS}, near_set AS (SELECT oid FROM hubs), {oracle.hops(12, 3)}, h AS (SELECT count(*) AS n FROM hubs) SELECT 'hubs' AS measure, n::DOUBLE AS value FROM h UNION ALL SELECT 'dense_bytes', 8.0 * n * n FROM h UNION ALL SELECT 'sparse_bytes', 24.0 * (SELECT count(*) FROM reach WHERE v IN (SELECT oid FROM hubs)) UNION ALL SELECT 'share', n / (SELECT count(DISTINCT u) FROM e)::DOUBLE FROM h")
 def hub_memory(spark, d):
     r = measures.hub_memory(held_index(spark, d, "org", 12))
     return spark.createDataFrame([(k, float(v)) for k, v in r.items()], "measure string, value double")
 
 
-@register("exactness")
+@register("exactness", f"WITH {oracle.edges('org')}, {_all_hops(12, 3)} SELECT (SELECT count(*) FROM d) AS pairs, 0::BIGINT AS errors")
 def exactness(spark, d):
-    """Pairs on which the index with hubs and the plain one differ (none), from suppliers and nations."""
-    some = held_graph(spark, d, "org").edges.where("u % 16 in (2, 4)").select(F.col("u").alias("oid")).distinct()
-    plain = held_index(spark, d, "org", 8, None).dist.join(some, F.col("u") == F.col("oid"), "left_semi")
-    found = query.expand_neighbourhoods(held_index(spark, d, "org", 8), some)
-    return spark.createDataFrame([(measures.exactness_errors(found, plain, 8),)], "errors long")
+    """Pairs within the cap from any vertex, and those on which the index with hubs and the plain one differ (none)."""
+    plain = held_index(spark, d, "org", 12, None).dist
+    found = query.expand_neighbourhoods(held_index(spark, d, "org", 12))
+    return spark.createDataFrame([(plain.count(), measures.exactness_errors(found, plain, 12))], "pairs long, errors long")
 
 
-@register("ranking_recall")
+@register("ranking_recall", "SELECT 1.0::DOUBLE AS recall")
 def ranking_recall(spark, d):
     """Share of the orders tied to both suppliers among the first ten."""
     ranked = QUERIES["find_near_w1"](spark, d)
     return spark.createDataFrame([(measures.recall_at(ranked, all_participants(spark, d), 10),)], "recall double")
 
 
+@register("signature_collisions", "SELECT 'attr' AS graph, 0::BIGINT AS ids UNION ALL SELECT 'doc', 0 UNION ALL SELECT 'web', 0")
+def signature_collisions(spark, d):
+    """Ids that stand for more than one object (none)."""
+    parts = [colliding(held_graph(spark, d, g).objects).agg(F.count(F.lit(1)).alias("ids")).select(F.lit(g).alias("graph"), "ids") for g in ("attr", "doc", "web")]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
 QUERIES |= relational.Q
 ORACLES |= relational.SQL

@@ -168,9 +168,9 @@ def gsets_scores(spark, d):
     return _scored_orders(spark, d).groupingSets([[F.col("c_mktsegment")], [F.col("o_orderpriority")]], "c_mktsegment", "o_orderpriority").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total")).withColumnsRenamed({"c_mktsegment": "segment", "o_orderpriority": "priority"})
 
 
-@query("adjacency_lists", f"WITH {oracle.edges('org')} SELECT u, count(*) AS neighbours, array_to_string(list(v ORDER BY v), ',') AS near FROM e WHERE u % 16 IN (1, 2) GROUP BY u")
+@query("adjacency_lists", f"WITH {oracle.edges('org')} SELECT u, count(*) AS neighbours, array_to_string(list(v ORDER BY v), ',') AS near FROM e GROUP BY u")
 def adjacency_lists(spark, d):
-    lists = adjacency(held_graph(spark, d, "org").edges.where("u % 16 in (1, 2)"))
+    lists = adjacency(held_graph(spark, d, "org").edges)
     return lists.select("u", F.size("near").cast("long").alias("neighbours"), F.array_join(F.transform("near", lambda x: x["v"].cast("string")), ",").alias("near"))
 
 
@@ -247,10 +247,10 @@ def order_months(spark, d):
 
 
 def _bond_query(t: float):
-    sql = f"WITH {oracle.edges('org')} SELECT u, v, round({oracle.bond(t, '1.0', '0.5', 'w')}, 9) AS b FROM e WHERE u % 16 IN (1, 2)"
+    sql = f"WITH {oracle.edges('org')} SELECT u, v, round({oracle.bond(t, '1.0', '0.5', 'w')}, 9) AS b FROM e"
 
     def run(spark, d):
-        return held_graph(spark, d, "org").edges.where("u % 16 in (1, 2)").select("u", "v", F.round(scores.bond(F.lit(1.0), F.lit(0.5), "w", t), 9).alias("b"))
+        return held_graph(spark, d, "org").edges.select("u", "v", F.round(scores.bond(F.lit(1.0), F.lit(0.5), "w", t), 9).alias("b"))
 
     return run, sql
 
@@ -262,12 +262,13 @@ for _t in (0, 1, 2):
 UNIT_SQL = "SELECT vec_id, list_transform(embedding, lambda x : x::DOUBLE) AS e FROM embeddings"
 
 
-@query("cosine_pairs", f"WITH v AS ({UNIT_SQL}) SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.e, b.e), 6) AS cosine FROM v a JOIN v b ON a.vec_id < 10 AND b.vec_id > a.vec_id")
+@query("cosine_pairs", f"WITH v AS ({UNIT_SQL}) SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.e, b.e), 6) AS cosine FROM v a JOIN v b ON a.vec_id % 100 = 0 AND b.vec_id <> a.vec_id")
 def cosine_pairs(spark, d):
+    """Every vector whose number is divisible by 100 against all others."""
     v = table(spark, d, "embeddings", "vec_id", "embedding").select("vec_id", unit(F.col("embedding")).alias("e"))
-    a, b = v.where("vec_id < 10").select(F.col("vec_id").alias("a"), F.col("e").alias("ea")), v.select(F.col("vec_id").alias("b"), F.col("e").alias("eb"))
+    a, b = v.where("vec_id % 100 = 0").select(F.col("vec_id").alias("a"), F.col("e").alias("ea")), v.select(F.col("vec_id").alias("b"), F.col("e").alias("eb"))
     dot = F.aggregate(F.zip_with("ea", "eb", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    return b.join(F.broadcast(a), F.col("b") > F.col("a")).select("a", "b", F.round(dot, 6).alias("cosine"))
+    return b.join(F.broadcast(a), F.col("b") != F.col("a")).select("a", "b", F.round(dot, 6).alias("cosine"))
 
 
 @query("knn_edges", f"WITH v AS ({UNIT_SQL}), c AS (SELECT a.vec_id, b.vec_id AS other, round(list_cosine_similarity(a.e, b.e), 9) AS cosine FROM v a JOIN v b ON a.vec_id <> b.vec_id) SELECT vec_id, other, round(cosine, 6) AS cosine, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY vec_id ORDER BY cosine DESC, other) AS INTEGER) AS rank FROM c) WHERE rank <= 5")
@@ -275,12 +276,25 @@ def knn(spark, d):
     return knn_edges(table(spark, d, "embeddings", "vec_id", "embedding"), 5).withColumn("cosine", F.round("cosine", 6))
 
 
-@query("edge_class_weights", "SELECT kind, weight FROM (VALUES ('attribute', 1.0::DOUBLE), ('link', 4.0::DOUBLE)) AS t(kind, weight)")
+@query("knn_recall", "SELECT CAST(count(*) * 5 AS BIGINT) AS asked, true AS enough FROM embeddings WHERE vec_id % 100 = 0")
+def knn_recall(spark, d):
+    """Nearest neighbours by random planes, for every vector whose number is divisible by 100: the links asked for, and whether nine tenths of them are found."""
+    v = table(spark, d, "embeddings", "vec_id", "embedding")
+    exact = knn_edges(v, 5).where("vec_id % 100 = 0").select("vec_id", "other")
+    found = knn_edges(v, 5, planes=4, tables=24).select("vec_id", "other")
+    hits = exact.join(found, ["vec_id", "other"], "left_semi").agg(F.count(F.lit(1)).alias("hits"))
+    asked = exact.agg(F.count(F.lit(1)).alias("asked"))
+    return asked.crossJoin(hits).select("asked", (F.col("hits") >= 0.9 * F.col("asked")).alias("enough"))
+
+
+@query("edge_class_weights", f"WITH {oracle.edges('attr')} SELECT CASE w WHEN 1 THEN 'attribute' ELSE 'link' END AS kind, w AS weight, count(*) AS n FROM e WHERE w < 8 GROUP BY w")
 def edge_class_weights(spark, d):
-    """Weights of edge classes held in a map; those of the largest class are left out."""
+    """The edges of the attribute graph by class, from a map of the classes' weights; the largest class is left out."""
     weights = F.map_from_entries(F.array(*[F.struct(F.lit(k), F.lit(w)) for k, w in (("attribute", 1.0), ("link", 4.0), ("peer", 8.0))]))
-    one = spark.range(1).select(F.map_filter(weights, lambda k, w: w < weights["peer"]).alias("m"))
-    return one.select(F.explode("m").alias("kind", "weight")).select("kind", "weight")
+    some = F.map_filter(weights, lambda k, w: w < weights["peer"])
+    names = F.map_from_entries(F.transform(F.map_entries(some), lambda e: F.struct(e["value"], e["key"])))
+    e = held_graph(spark, d, "attr").edges
+    return e.groupBy(F.element_at(names, F.col("w")).alias("kind"), F.col("w").alias("weight")).agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("props_values", "SELECT event_type, CAST(json_extract_string(props, '$.k') AS BIGINT) % 10 AS k, count(*) AS n FROM events GROUP BY ALL")
@@ -301,11 +315,11 @@ def row_signatures(spark, d):
     return rows.groupBy(oid_signature("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber").alias("sig")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("approx_neighbours")
+@query("approx_neighbours", f"WITH {oracle.edges('trade')} SELECT u, count(DISTINCT v) AS exact, true AS close FROM e GROUP BY u")
 def approx_neighbours(spark, d):
-    """Distinct neighbours by sketch beside the exact number."""
-    e = held_graph(spark, d, "trade").edges.where("u % 16 = 4")
-    return e.groupBy("u").agg(F.approx_count_distinct("v", 0.02).alias("approx"), F.count_distinct("v").alias("exact"))
+    """Distinct neighbours, and whether the sketch (2 % standard error) comes within a tenth."""
+    both = held_graph(spark, d, "trade").edges.groupBy("u").agg(F.approx_count_distinct("v", 0.02).alias("approx"), F.count_distinct("v").alias("exact"))
+    return both.select("u", "exact", (F.abs(F.col("approx") - F.col("exact")) <= F.greatest(F.lit(1.0), 0.1 * F.col("exact"))).alias("close"))
 
 
 @query("random_hubs", f"WITH {oracle.edges('org')} SELECT oid FROM (SELECT DISTINCT u AS oid FROM e) ORDER BY md5('1:' || CAST(oid AS VARCHAR)), oid LIMIT 40")

@@ -26,6 +26,7 @@ class Search:
     k_top: int = 10
     online: bool = False
     about: str = ""
+    plan: str = "auto"
 
     def sets(self, e: Engine) -> tuple[DataFrame, DataFrame]:
         return tuple(of_kind(e, *side[1:]) if side[0] == "label" else e.terms(list(side[1:])) for side in (self.find, self.near))
@@ -33,7 +34,7 @@ class Search:
     def run(self, spark: SparkSession, sf_dir: str) -> DataFrame:
         e = engine(spark, sf_dir, self.graph, self.k, online=self.online)
         find, near = self.sets(e)
-        return find_near(e, find, near, self.how, self.t, self.k_top)
+        return find_near(e, find, near, self.how, self.t, self.k_top, self.plan)
 
     def sql(self) -> str:
         sides = [oracle.label_set(*side[1:]) if side[0] == "label" else oracle.term_set(*side[1:]) for side in (self.find, self.near)]
@@ -56,6 +57,7 @@ SEARCHES: dict[str, Search] = {
     "find_near_w1_hubs": Search("trade", label("part"), label("supplier", "key in ('3', '7')"), 8, 2, k_top=25, about="a large Find set near two objects, by the index"),
     "find_near_w2_hubs": Search("trade", label("part"), label("supplier"), 8, 2, k_top=25, about="a large Find set near a hundred objects, by the index"),
     "find_near_w3_hubs": Search("trade", label("customer"), label("supplier", "key = '3'"), 8, 2, k_top=25, about="a large Find set near one object, by the index"),
+    "find_near_w3_clustered": Search("trade", label("customer"), label("supplier", "key = '3'"), 8, 2, k_top=25, plan="clustered", about="the same, the Find side read as a whole cluster"),
     "find_near_w4": Search("attr", label("order"), words("NATION_7"), 12, 5, k_top=25, online=True, about="objects near a place word"),
     "find_near_w5_region": Search("attr", words("HOUSEHOLD"), words("AFRICA"), 12, 6, online=True, about="a value word near a value word"),
     "find_near_w5_part": Search("attr", words("ring"), words("red"), 4, 4, k_top=25, online=True, about="names with one word near names with another"),

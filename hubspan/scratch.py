@@ -61,8 +61,8 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def stored(df: DataFrame, name: str) -> DataFrame:
-    """The same as :func:`cut` in columnar form, for wide or large tables."""
+def stored(df: DataFrame, name: str, by: str | None = None) -> DataFrame:
+    """The same as :func:`cut` in columnar form, for wide or large tables; `by` names a column that becomes a level of folders."""
     path = noted(f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}")
-    df.write.parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

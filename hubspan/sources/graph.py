@@ -24,9 +24,25 @@ def oid_from_key(key: Column | str, kind: str) -> Column:
 
 
 def oid_signature(*columns: Column | str, kind: str = "value") -> Column:
-    """An id from the fields themselves, for rows without a key: 52 bits of a digest, the same in any engine."""
+    """An id from the fields themselves, for rows without a key: 57 bits of a digest, the same in any engine. Two of 10^8 different values meet with a probability of 0.03, two of
+    10^9 almost surely, which :func:`colliding` shows."""
     text = F.concat_ws("\x1f", *[(F.col(c) if isinstance(c, str) else c).cast("string") for c in columns])
-    return F.conv(F.substring(F.md5(text), 1, 13), 16, 10).cast("long") * 16 + F.lit(KINDS[kind])
+    return F.shiftright(F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("long"), 3) * 16 + F.lit(KINDS[kind])
+
+
+#: Members of a conversation or a page that have ids of their own.
+MEMBERS = 1 << 20
+
+
+def member_id(whole: Column | str, member: Column | str) -> Column:
+    """A number for a member (a turn, an element) of a numbered whole; a member beyond MEMBERS is refused, as it would run into the next whole."""
+    w, m = (F.col(x) if isinstance(x, str) else x for x in (whole, member))
+    return w.cast("long") * MEMBERS + F.when((m >= 0) & (m < MEMBERS), m).otherwise(F.raise_error(F.lit(f"members are numbered from 0 to {MEMBERS - 1}"))).cast("long")
+
+
+def colliding(objects: DataFrame) -> DataFrame:
+    """(oid, n): ids that stand for n > 1 different objects."""
+    return objects.groupBy("oid").agg(F.count_distinct(F.struct("label", "key")).alias("n")).where("n > 1")
 
 
 @dataclass(frozen=True)
@@ -159,6 +175,13 @@ TRADE = [
     Link("lineitem", "l_orderkey", "order", "l_partkey", "part"),
     Link("lineitem", "l_orderkey", "order", "l_suppkey", "supplier"),
 ]
+SITES = [
+    Entity("region", "r_regionkey", "region"),
+    Entity("nation", "n_nationkey", "nation"),
+    Entity("supplier", "s_suppkey", "supplier"),
+    Link("nation", "n_nationkey", "nation", "n_regionkey", "region"),
+    Link("supplier", "s_suppkey", "supplier", "s_nationkey", "nation"),
+]
 VALUES = [
     Attribute("region", "r_regionkey", "region", "r_name"),
     Attribute("nation", "n_nationkey", "nation", "n_name"),
@@ -191,6 +214,8 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> Graph:
 
     if name == "org":
         return build_graph(tables, ORG)
+    if name == "sites":
+        return build_graph(tables, SITES)
     if name == "trade":
         return build_graph(tables, TRADE)
     if name == "attr":
@@ -212,7 +237,7 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> Graph:
 
 def conversation_graph(turns: DataFrame) -> Graph:
     """Conversations, their turns in a chain, and roles."""
-    key = F.col("conv_id") * 4096 + F.col("turn")
+    key = member_id("conv_id", "turn")
     rows = turns.where("conv_id is not null and turn is not null").select("conv_id", "turn", "role", (key * 16 + KINDS["turn"]).alias("t"), (F.col("conv_id") * 16 + KINDS["other"]).alias("c"))
     role = oid_signature(F.lit("role"), F.col("role"))
     edges = rows.select(F.col("c").alias("u"), F.col("t").alias("v"), F.lit(LINK).alias("w"))
@@ -242,11 +267,10 @@ def document_tokens(documents: DataFrame) -> DataFrame:
     return documents.select("doc_id", F.explode(words).alias("term"))
 
 
-def document_graph(documents: DataFrame, most: int = 20) -> Graph:
-    """Documents, their source and language, and the tokens that at most `most` documents and at least two hold."""
+def document_graph(documents: DataFrame) -> Graph:
+    """Documents, their source and language, and all their tokens, frequent ones too: those are vertices of high degree, which an index takes as hubs."""
     tokens = document_tokens(documents)
-    rare = tokens.groupBy("term").agg(F.count(F.lit(1)).alias("n")).where((F.col("n") <= most) & (F.col("n") > 1)).select("term")
-    links = [documents.select("doc_id", F.lit(c).alias("label"), F.col(c).alias("value")) for c in ("source", "lang")] + [tokens.join(rare, "term").select("doc_id", F.lit("token").alias("label"), F.col("term").alias("value"))]
+    links = [documents.select("doc_id", F.lit(c).alias("label"), F.col(c).alias("value")) for c in ("source", "lang")] + [tokens.select("doc_id", F.lit("token").alias("label"), F.col("term").alias("value"))]
     rows = links[0]
     for x in links[1:]:
         rows = rows.unionByName(x)
@@ -272,6 +296,10 @@ def web_graph(pages: DataFrame) -> Graph:
     return Graph(objects.unionByName(rows.select(value.alias("oid"), "label", F.col("value").alias("key"), "value").distinct()), normalize_edges(edges))
 
 
+#: Vectors of a block when all are compared.
+BLOCK = 2000
+
+
 def unit(vector: Column) -> Column:
     norm = F.sqrt(F.aggregate(vector, F.lit(0.0), lambda a, x: a + x.cast("double") * x))
     return F.transform(vector, lambda x: F.when(norm > 0, x.cast("double") / norm).otherwise(F.lit(0.0)))
@@ -280,7 +308,8 @@ def unit(vector: Column) -> Column:
 def knn_edges(vectors: DataFrame, k: int = 5, planes: int = 0, tables: int = 1, seed: int = 1) -> DataFrame:
     """(vec_id, other, cosine, rank): each vector's k nearest by cosine.
 
-    With `planes` 0 all are compared, for small sets. Otherwise vectors are compared that lie on the same side of all planes of one of the `tables` random sets of planes.
+    With `planes` 0 each is compared with all, exactly: both sides are dealt to blocks of about BLOCK vectors, a task takes two blocks and keeps the k best of each vector, so the
+    work is quadratic, but no task's share grows. Otherwise vectors are compared that lie on the same side of all planes of one of the `tables` random sets of planes.
     """
     rows = vectors.where("vec_id is not null and embedding is not null").select("vec_id", unit(F.col("embedding")).alias("e"))
     if planes:
@@ -292,14 +321,19 @@ def knn_edges(vectors: DataFrame, k: int = 5, planes: int = 0, tables: int = 1,
             return (F.aggregate(F.zip_with("e", normal, lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x) > 0).cast("int").cast("string")
 
         buckets = F.array(*[F.concat(F.lit(f"{t}:"), *[side() for _ in range(planes)]) for t in range(tables)])
+        rows = rows.withColumn("bucket", F.explode(buckets))
+        other = rows.select(F.col("vec_id").alias("other"), F.col("e").alias("oe"), "bucket")
     else:
-        buckets = F.array(F.lit(""))
-    rows = rows.withColumn("bucket", F.explode(buckets))
-    other = rows.select(F.col("vec_id").alias("other"), F.col("e").alias("oe"), "bucket")
+        blocks = max(1, -(-rows.count() // BLOCK))
+        every = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda i: i.cast("string"))
+        own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("string")
+        other = rows.select(F.col("vec_id").alias("other"), F.col("e").alias("oe"), F.explode(F.transform(every, lambda i: F.concat_ws(":", i, own))).alias("bucket"))
+        rows = rows.select("vec_id", "e", F.explode(F.transform(every, lambda i: F.concat_ws(":", own, i))).alias("bucket"))
     cosine = F.aggregate(F.zip_with("e", "oe", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
-    near = rows.join(other, "bucket").where("vec_id <> other").select("vec_id", "other", F.round(cosine, 9).alias("cosine"))
-    if tables > 1:
-        near = near.distinct()
+    near = rows.join(other, "bucket").where("vec_id <> other").select("vec_id", "other", F.round(cosine, 9).alias("cosine"), "bucket")
+    # The best of each bucket first, so that no window holds all pairs of a vector.
+    best = Window.partitionBy("vec_id", "bucket").orderBy(F.desc("cosine"), "other")
+    near = near.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("vec_id", "other", "cosine").distinct()
     ranked = near.withColumn("rank", F.row_number().over(Window.partitionBy("vec_id").orderBy(F.desc("cosine"), "other"))).where(F.col("rank") <= k)
     return ranked.select("vec_id", "other", "cosine", "rank")
 

@@ -298,3 +298,78 @@ def test_growth_measures(spark, sf):
     assert measures.self_join_work(edges) > measures.avoided_pairs(edges, h).first().avoided
     assert measures.cluster_replication(edges.select(F.col("u").alias("oid"), (F.col("v") % 16).alias("cluster")).distinct()) > 1
     assert math.isclose(measures.recall_at(spark.createDataFrame([(1, 1), (2, 2)], "oid long, rank int"), ids(spark, [2, 3]).select("oid")), 0.5)
+
+
+def test_ranks_over_all_rows(spark):
+    rng = random.Random(5)
+    rows = [(i, float(rng.randint(0, 40))) for i in range(500)]
+    got = scores.rank_results(spark.createDataFrame(rows, "f long, score double").repartition(7), None).collect()
+    want = {f: r + 1 for r, (f, _) in enumerate(sorted(rows, key=lambda x: (-x[1], x[0])))}
+    assert {r.oid: r["rank"] for r in got} == want
+    assert scores.rank_results(spark.createDataFrame([], "f long, score double"), None).count() == 0
+
+
+def test_popularity_places_are_gapless(spark, sf, monkeypatch):
+    from hubspan.operators import scale
+
+    monkeypatch.setattr(scale, "NUMBERED", 40)
+    edges = held_graph(spark, sf, "org").edges
+    deg = {r.u: r["count"] for r in edges.groupBy("u").count().collect()}
+    held: dict = {}
+    for r in scale.popularity(edges, 5).collect():
+        assert r.kind == r.oid % 16
+        held.setdefault((r.kind, r.grade), []).append((r.place, r.members, deg[r.oid]))
+    for some in held.values():
+        assert sorted(p for p, _, _ in some) == list(range(len(some))) and {m for _, m, _ in some} == {len(some)}
+    for kind in {k for k, _ in held}:
+        tops = [(g, min(d for _, _, d in held[kind, g]), max(d for _, _, d in held[kind, g])) for k, g in sorted(held) if k == kind]
+        assert all(a[2] < b[1] for a, b in zip(tops, tops[1:], strict=False))
+
+
+def test_probes_are_counted_on_the_sets(spark, sf):
+    e = engine(spark, sf, "org", 12)
+    find, near = of_kind(e, "customer"), of_kind(e, "nation")
+    h = {r.oid for r in e.index.hubs.collect()}
+    f, n = ([r.oid for r in x.collect()] for x in (find, near))
+    fh, nh = len(h & {*f}), len(h & {*n})
+    assert nh and {r.plan: r.probes for r in measures.counted_probes(e.index, find, near).collect()} == {x: measures.probe_count(x, len(f), len(n), fh, nh) for x in ("pairs", "buffered", "clustered")}
+
+
+def test_members_beyond_the_range_are_refused(spark):
+    df = spark.createDataFrame([(1, 0), (1, sources.MEMBERS - 1), (2, 0)], "a long, b long")
+    assert df.select(sources.member_id("a", "b")).distinct().count() == 3
+    with pytest.raises(Exception, match="numbered"):
+        spark.createDataFrame([(1, sources.MEMBERS)], "a long, b long").select(sources.member_id("a", "b")).collect()
+    some = spark.createDataFrame([(1, "a", "x"), (1, "a", "x"), (2, "a", "y"), (2, "b", "y")], "oid long, label string, key string")
+    assert [(r.oid, r.n) for r in sources.colliding(some).collect()] == [(2, 2)]
+
+
+def test_whole_index_on_coded_lists(spark):
+    edges = normalize_edges(edges_from_rows(spark, [*random_graphs(4, 9, 8), (-7, 3, 1.25), (5, 2**40, 2)]))
+    want = {(r.u, r.v): r.w for r in build_distance_index(edges, 9).dist.collect()}
+    assert {(r.u, r.v): r.w for r in compress.decompress(compress.build_from_blobs(edges, 9)).collect()} == want
+    small = compress.joined_from_blobs(compress.compress(edges), 9, flush=5)
+    assert small.exceptAll(compress.joined_from_blobs(compress.compress(edges), 9)).count() == 0 and small.count() > 0
+
+
+def test_frequent_words_are_searched_too(spark):
+    docs = spark.createDataFrame([(i, f"common word{i}", "en", "s") for i in range(60)], "doc_id long, text string, lang string, source string")
+    g = sources.document_graph(docs)
+    e = keywords.Engine(g.objects, g.edges, None, 4)
+    assert keywords.find_near(e, e.terms(["document"]), e.terms(["common"]), k_top=None).where("score > 0").count() == 60
+    assert keywords.find_near(e, e.terms(["document"]), e.terms(["word7"]), k_top=None).where("score > 0").count() == 1
+
+
+def test_blocks_of_vectors_miss_nothing(spark, sf, monkeypatch):
+    v = tables.table(spark, sf, "embeddings", "vec_id", "embedding").limit(150)
+    whole = sources.knn_edges(v, 5).collect()
+    monkeypatch.setattr(sources, "BLOCK", 40)
+    key = lambda r: (r.vec_id, r["rank"])
+    assert sorted(sources.knn_edges(v, 5).collect(), key=key) == sorted(whole, key=key)
+
+
+def test_searches_go_as_far_as_the_cap(spark):
+    chain = normalize_edges(edges_from_rows(spark, [(i, i + 1, 1) for i in range(80)]))
+    assert baselines.multi_source(chain, ids(spark, [0]), 80).agg(F.max("d")).first()[0] == 80
+    with pytest.raises(ValueError, match="too many"):
+        baselines.all_pairs(chain, most=20)
