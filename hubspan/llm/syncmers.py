@@ -14,9 +14,11 @@ from hubspan.llm.kernels import mixed, sliding_min, words8
 
 #: Bytes of a k-mer and of its inner substrings: an anchor for one k-mer in six.
 K, S = 20, 9
-#: Anchors in a fingerprint.
-SKETCH = 128
+#: Anchors in a fingerprint: at least so many (or all), and one of so many.
+SKETCH, SHARE = 128, 32
 _PART = 1 << 22
+#: What stands for a null id: it comes last.
+_NULL = -(2**63)
 
 
 def _grams(buf: np.ndarray, n: int) -> np.ndarray:
@@ -55,30 +57,49 @@ def anchors(text: bytes, k: int = K, s: int = S) -> tuple[np.ndarray, np.ndarray
     return np.concatenate(hashes), np.concatenate(places)
 
 
-def sketch(text: bytes, size: int = SKETCH) -> np.ndarray:
-    """The `size` least distinct anchors, 32 bits each, in the order in which the text has them first."""
-    h, p = anchors(text)
+Anchors = tuple[np.ndarray, np.ndarray]
+
+
+def sketch_of(found: Anchors, size: int = SKETCH) -> np.ndarray:
+    """The least of a text's distinct anchors, 32 bits each, in the order in which the text has them first: `size` of them, or one in SHARE if that is more, so that a sketch grows with its text."""
+    h, p = found
     h = (mixed(h) >> np.uint64(32)).astype(np.uint32)
     values, first = np.unique(h, return_index=True)
-    values, first = values[:size], p[first[:size]]
+    most = max(size, len(values) // SHARE)
+    values, first = values[:most], p[first[:most]]
     return values[np.argsort(first, kind="stable")]
 
 
+def sketch(text: bytes, size: int = SKETCH) -> np.ndarray:
+    return sketch_of(anchors(text), size)
+
+
 def likeness(a: np.ndarray, b: np.ndarray, size: int = SKETCH) -> float:
-    """Share of common anchors among the least of both: estimates the Jaccard similarity of the anchor sets, exactly so when both are complete. Two empty texts are alike."""
+    """Share of common anchors among the least of both: estimates the Jaccard similarity of the anchor sets, exactly so when both are complete (under `size`). Two empty texts are alike.
+
+    As many of the least are compared as the smaller of two cut sketches has; a complete one has all that the other could ask for.
+    """
     if not len(a) or not len(b):
         return 1.0 if len(a) == len(b) else 0.0
-    union = np.union1d(a, b)[:size]
+    cut = [len(x) for x in (a, b) if len(x) >= size]
+    union = np.union1d(a, b)[: min(cut, default=None)]
     return float(np.isin(union, np.intersect1d(a, b, assume_unique=True), assume_unique=True).sum()) / len(union)
 
 
+def matched_places(a: Anchors, b: Anchors) -> tuple[np.ndarray, np.ndarray]:
+    """Positional matching: places in both texts of the anchors that each has once, in order of the first."""
+    once = []
+    for h, p in (a, b):
+        values, at, times = np.unique(h, return_index=True, return_counts=True)
+        once.append((values[times == 1], p[at[times == 1]]))
+    _, x, y = np.intersect1d(once[0][0], once[1][0], assume_unique=True, return_indices=True)
+    left, right = once[0][1][x], once[1][1][y]
+    order = np.argsort(left, kind="stable")
+    return left[order], right[order]
+
+
 def matched(a: bytes, b: bytes) -> list[tuple[int, int]]:
-    """Positional matching: places in a and b of the anchors that each text has once, in order of a."""
-    (ha, pa_), (hb, pb) = anchors(a), anchors(b)
-    ua, ia, ca = np.unique(ha, return_index=True, return_counts=True)
-    ub, ib, cb = np.unique(hb, return_index=True, return_counts=True)
-    both, x, y = np.intersect1d(ua[ca == 1], ub[cb == 1], assume_unique=True, return_indices=True)
-    return sorted(zip(pa_[ia[ca == 1][x]].tolist(), pb[ib[cb == 1][y]].tolist(), strict=True))
+    return list(zip(*(x.tolist() for x in matched_places(anchors(a), anchors(b))), strict=True))
 
 
 def printed(a: np.ndarray) -> str:
@@ -106,21 +127,33 @@ def in_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", p
     """The rows (id, text) in ranges of descending ids, each range with its next row as a guest; the last row is followed by the first. None for an empty table.
 
     The table is cut into id ranges, and a range's first row goes to the range before it as well, so that each task sees its rows' successors while it streams them in order:
-    the texts are shuffled once. Null ids come last; rows of one id follow each other by the digest of their texts; an only row is its own next.
+    the texts are shuffled once. Null ids come last; rows of one id follow each other by the digest of their texts, by which an id of very many rows (null too) is cut into
+    several ranges; an only row is its own next.
     """
     spark = docs.sparkSession
     parts = parts or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     order = F.struct(F.col("id").isNotNull().alias("has"), F.col("id"), F.xxhash64("text").alias("th"))
-    edges = base.agg(F.percentile_approx("id", [i / parts for i in range(1, parts)] if parts > 1 else [0.5], 10 * parts).alias("q")).first()["q"] or []
-    cuts = spark.sparkContext.broadcast(np.array(sorted(set(edges)), dtype=np.int64))
+    shape = base.agg(F.percentile_approx("id", [i / parts for i in range(1, parts)] if parts > 1 else [0.5], 10 * parts).alias("q"), F.count(F.lit(1)).alias("n"), F.count_if(F.col("id").isNull()).alias("nulls")).first()
+    edges = sorted([*(shape["q"] or []), *[_NULL] * round(parts * shape["nulls"] / max(shape["n"], 1))])
+    # An id that is a quantile several times has so many ranges, by equal shares of digests.
+    lows = [-(2**63) + k * (2**64 // m) for m in (edges.count(x) for x in sorted(set(edges))) for k in range(m)]
+    cuts = spark.sparkContext.broadcast((np.array(edges, dtype=np.int64), np.array(lows, dtype=np.int64)))
 
-    # Range 0 has the largest ids; null ids are in the last.
+    # Range 0 has the largest ids; null ids are in the last ones.
     @F.pandas_udf("int")
-    def range_of(x: pd.Series) -> pd.Series:
-        return pd.Series(len(cuts.value) - np.searchsorted(cuts.value, x.to_numpy(), "right"))
-
-    rows = base.withColumn("range", range_of(F.coalesce(F.col("id"), F.lit(-(2**63)).cast("long")))).withColumn("_o", order)
+    def range_of(id_: pd.Series, digest: pd.Series) -> pd.Series:
+        x, th, (at, low) = id_.to_numpy(), digest.to_numpy(), cuts.value
+        passed = np.searchsorted(at, x, "right")
+        names, times = np.unique(at, return_counts=True)
+        for name in names[times > 1]:
+            first, last = np.searchsorted(at, name, "left"), np.searchsorted(at, name, "right")
+            own = np.flatnonzero(x == name)
+            passed[own] = first + np.searchsorted(low[first:last], th[own], "right")
+        return pd.Series(len(at) - passed)
+
+    key = F.coalesce(F.col("id"), F.lit(_NULL).cast("long"))
+    rows = base.withColumn("range", range_of(key, F.xxhash64("text"))).withColumn("_o", order)
     firsts = rows.groupBy("range").agg(F.max("_o").alias("first")).orderBy("range").collect()
     if not firsts:
         return None
@@ -137,10 +170,11 @@ def in_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", p
 def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SKETCH) -> DataFrame:
     """The fingerprints of each text and of its edited form, whose last third is the next document's beginning (see :func:`in_ranges`), and how alike they, and the next document's, are.
 
-    Null texts are empty; an empty table gives no rows; other columns are not read.
+    n_matched are the anchors that the text and its edited form both have once (positional matching, from all anchors), and n_in_place those of them at the same place. Null texts
+    are empty; an empty table gives no rows; other columns are not read.
     """
     sent = in_ranges(docs, id_col, text_col)
-    shape = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, n_anchors long"
+    shape = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, n_anchors long, n_matched long, n_in_place long"
     if sent is None:
         return docs.sparkSession.createDataFrame([], shape)
     parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
@@ -155,24 +189,30 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
                 same = held is not None and held[0] == rng
                 if guest and not (same and not held[4]):
                     continue
-                mine = held[3] if same and held[2] == text else sketch(text.encode(), size)
+                mine = held[3] if same and held[2] == text else _printed_of(text.encode(), size)
                 if same and not held[4]:
                     out.append(_row(held[1], held[2], held[3], text, mine, size))
                 held = (rng, id_, text, mine, bool(guest))
             names = [x.split()[0] for x in shape.split(", ")]
-            kinds = [pa.int64(), pa.int64(), *[pa.string()] * 3, pa.float64(), pa.float64(), pa.int64()]
+            kinds = [pa.int64(), pa.int64(), *[pa.string()] * 3, pa.float64(), pa.float64(), *[pa.int64()] * 3]
             columns = list(zip(*out, strict=True)) if out else [[]] * len(names)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names)
 
     return ordered.select("id", "text", "range", "guest").mapInArrow(run, shape)
 
 
-def _row(id_, text: str, mine: np.ndarray, after: str, next_: np.ndarray, size: int) -> tuple:
+def _printed_of(text: bytes, size: int) -> tuple[Anchors, np.ndarray]:
+    found = anchors(text)
+    return found, sketch_of(found, size)
+
+
+def _row(id_, text: str, mine: tuple[Anchors, np.ndarray], after: str, next_: tuple[Anchors, np.ndarray], size: int) -> tuple:
     n = len(text)
     edited = text[: n - n // 3] + after[: n // 3]
     raw = edited.encode()
-    other = mine if edited == text else sketch(raw, size)
-    return id_, n, hashlib.sha256(raw).hexdigest(), printed(mine), printed(other), likeness(mine, other, size), likeness(mine, next_, size), len(mine)
+    other = mine if edited == text else _printed_of(raw, size)
+    left, right = matched_places(mine[0], other[0])
+    return id_, n, hashlib.sha256(raw).hexdigest(), printed(mine[1]), printed(other[1]), likeness(mine[1], other[1], size), likeness(mine[1], next_[1], size), len(mine[1]), len(left), int((left == right).sum())
 
 
 def op2_syncmers(spark, sf_dir: str) -> DataFrame:

@@ -6,6 +6,7 @@ import re
 
 import numpy as np
 import xxhash
+from pyspark.sql import functions as F
 
 from hubspan.llm import simhash, syncmers
 from hubspan.llm.components import connected_components
@@ -254,6 +255,37 @@ def test_edited_texts_equal_brute_force(spark):
         a, b, c = (syncmers.sketch(x.encode()) for x in (t, edited, after))
         assert (r.fingerprint, r.edited_fingerprint) == (syncmers.printed(a), syncmers.printed(b))
         assert (r.near_edited, r.near_next) == (syncmers.likeness(a, b), syncmers.likeness(a, c))
+        pairs = syncmers.matched(t.encode(), edited.encode())
+        assert (r.n_matched, r.n_in_place) == (len(pairs), sum(x == y for x, y in pairs)) and (edited != t or r.n_matched == r.n_in_place)
+
+
+def test_a_sketch_grows_with_its_text():
+    """Likeness to an edited text, by sketches against all anchors: the longer the text, the closer."""
+    rng = random.Random(6)
+    for n, most in ((3_000, 0.12), (60_000, 0.1), (600_000, 0.04)):
+        a, b = ("".join(rng.choices("abcdefghij ", k=n)) for _ in range(2))
+        edited = a[: n - n // 3] + b[: n // 3]
+        x, y = ({*syncmers.anchors(t.encode())[0].tolist()} for t in (a, edited))
+        sketches = [syncmers.sketch(t.encode()) for t in (a, edited)]
+        assert abs(syncmers.likeness(*sketches) - len(x & y) / len(x | y)) < most
+        assert len(sketches[0]) == max(min(syncmers.SKETCH, len(x)), len(x) // syncmers.SHARE)
+        places = syncmers.matched(a.encode(), edited.encode())
+        assert sum(p == q for p, q in places) > 0.6 * len(x) and all(p < n - n // 3 for p, q in places if p == q)
+
+
+def test_one_id_of_many_rows_is_cut_by_digests(spark):
+    rows = [(None, f"none {i} " * 9) for i in range(200)] + [(7, f"seven {i} " * 9) for i in range(200)] + [(i, f"own {i} " * 9) for i in range(100, 200)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    ranges = syncmers.in_ranges(df, parts=20).where("guest = 0").groupBy("range").count().collect()
+    assert len(ranges) >= 15 and max(r["count"] for r in ranges) <= 80
+    got = syncmers.edited_fingerprints(df).collect()
+    own = {r.edited_sha256 for r in got}
+    order = syncmers.in_ranges(df, parts=1).where("guest = 0").orderBy(F.desc("has"), F.desc("id"), F.desc("th")).collect()
+    want = set()
+    for i, r in enumerate(order):
+        n, after = len(r.text), order[(i + 1) % len(order)].text
+        want.add(hashlib.sha256((r.text[: n - n // 3] + after[: n // 3]).encode()).hexdigest())
+    assert own == want and len(got) == len(rows)
 
 
 def test_fingerprints_of_odd_tables(spark):
