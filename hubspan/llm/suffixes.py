@@ -263,8 +263,8 @@ def _one(held):
 
 
 def _fetched(base: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
-    """(anchor, name, same, n, part): the bytes of the parts asked for; rows that repeat send them once a task."""
-    asked = wanted.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "hi", "anchor", "content", "n")).alias("asked"))
+    """(anchor, name, same, n, m, part): the bytes of the parts asked for; rows that repeat send them once a task."""
+    asked = wanted.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "hi", "anchor", "content", "n", "m")).alias("asked"))
     asked = asked.withColumnsRenamed({"id": "aid", "key": "akey"})
     held = base.join(asked, F.col("id").eqNullSafe(F.col("aid")) & (F.col("key") == F.col("akey"))).select("text", "asked", "id", "key")
 
@@ -278,11 +278,11 @@ def _fetched(base: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
                 seen.add(row)
                 wanted = wanted.as_py()
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([x[c] for x in wanted], pa.int64()) for c in ("anchor", "anchor", "content", "n")] + [pa.array([t[x["lo"] : x["hi"] + length] for x in wanted], pa.binary())],
-                    ["anchor", "name", "same", "n", "part"],
+                    [pa.array([x[c] for x in wanted], pa.int64()) for c in ("anchor", "anchor", "content", "n", "m")] + [pa.array([t[x["lo"] : x["hi"] + length] for x in wanted], pa.binary())],
+                    ["anchor", "name", "same", "n", "m", "part"],
                 )
 
-    return held.mapInArrow(_joined(run), "anchor long, name long, same long, n long, part binary")
+    return held.mapInArrow(_joined(run), "anchor long, name long, same long, n long, m long, part binary")
 
 
 def _by_arrays(pieces: DataFrame, length: int) -> DataFrame:
@@ -363,10 +363,12 @@ def repeated_starts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     are cut by longer contexts first, so that several arrays share them.
     """
     parts, shared, base = repeated_parts(docs, id_col, text_col, length)
-    found = _by_arrays(_fetched(base, shared.where(f"m > 1 and m <= {crowd}"), length), length)
-    crowded = shared.where(F.col("m") > crowd)
-    if not crowded.isEmpty():
-        found = found.unionByName(_by_context(_fetched(base, crowded, length), crowd, length))
+    pieces = _fetched(base, shared.where("m > 1"), length)
+    if shared.where(F.col("m") > crowd).isEmpty():
+        found = _by_arrays(pieces, length)
+    else:
+        pieces = stored(pieces, "pieces")
+        found = _by_arrays(pieces.where(F.col("m") <= crowd), length).unionByName(_by_context(pieces.where(F.col("m") > crowd), crowd, length))
     known = _with_equals(shared.withColumnsRenamed({"anchor": "name", "content": "same"}), found).withColumnsRenamed({"name": "anchor", "same": "content"})
     hits = parts.join(known, ["anchor", "content"])
     lo = F.col("lo").cast("long")
