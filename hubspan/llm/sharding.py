@@ -64,7 +64,7 @@ def propagate(groups: DataFrame, caps: list[int], rounds: int = ROUNDS) -> DataF
             return F.when(F.struct(best["n"].alias("n"), best["tie"].alias("tie")) > mine, best["shard"])
 
         asked = cut(labelled.select("g", "shard", "n", F.coalesce(wanted("open"), wanted("any")).alias("to")))
-        flows = {(r["shard"], r["to"]): r["n"] for r in asked.where("to is not null").groupBy("shard", "to").agg(F.sum("n").alias("n")).collect()}
+        flows = dict(sorted(((r["shard"], r["to"]), r["n"]) for r in asked.where("to is not null").groupBy("shard", "to").agg(F.sum("n").alias("n")).collect()))
         if not flows:
             break
         quota = _quotas(flows, room)

@@ -151,3 +151,93 @@ def test_no_pages_no_archives(spark, tmp_path):
     _, df = pages_of(spark)
     folder = f"file://{tmp_path}/none"
     assert warc.read_archives(warc.write_archives(df.limit(0), folder), folder).count() == 0
+
+
+def random_page(rng, depth=0):
+    """Nested elements without any name, class or tag that the word lists know."""
+    out = []
+    for _ in range(rng.randint(1, 4)):
+        kind = rng.random()
+        words = " ".join("".join(rng.choice("abcde") for _ in range(rng.randint(1, 8))) for _ in range(rng.randint(1, 30)))
+        if kind < 0.35 and depth < 5:
+            out.append(f"<div>{random_page(rng, depth + 1)}</div>")
+        elif kind < 0.6:
+            out.append(f"<p>{words}</p>")
+        elif kind < 0.8:
+            out.append(f"<div><a href='/'>{words[:40]}</a> <a href='/'>{words[:9]}</a></div>")
+        else:
+            out.append(f"<p>{words} <a href='/'>{words[:5]}</a> <b>{words[:7]}</b></p>")
+    return "".join(out)
+
+
+def test_densities_equal_their_definition():
+    """Characters for a tag, adjusted by links, sums over children, the threshold on the way to the body: by plain recursion over the same tree."""
+    import math
+    import random
+
+    rng = random.Random(12)
+
+    def kids(x):
+        return [y for y in x.items if isinstance(y, extraction.Node)]
+
+    def counted(x):
+        c, t, lc, lt = sum(len(" ".join(y.split())) for y in x.items if isinstance(y, str)), 0, 0, 0
+        for y in kids(x):
+            a, b, d, e = counted(y)
+            c, t, lc, lt = c + a, t + b + 1, lc + d, lt + e
+        return (c, t, c, lt + 1) if x.name == "a" else (c, t, lc, lt)
+
+    def density(x, body):
+        c, t, lc, lt = counted(x)
+        if not c:
+            return 0.0
+        base = math.log(c / max(c - lc, 1) * lc + body[2] / max(body[0], 1) * c + math.e)
+        return c / max(t, 1) * math.log(max(c / max(lc, 1) * max(t, 1) / max(lt, 1), 1.0)) / base
+
+    def under(x):
+        return [x, *(z for y in kids(x) for z in under(y))]
+
+    for _ in range(60):
+        page = random_page(rng)
+        root = extraction.parse(page)
+        body = counted(root)
+        extraction._measure(root)
+        held = {}
+        for x in under(root):
+            own, total = density(x, body), sum(density(y, body) for y in kids(x))
+            held[id(x)] = own, total or (own if any(isinstance(y, str) and y.strip() for y in x.items) else 0.0)
+            assert (x.density, x.sum) == (pytest.approx(own), pytest.approx(held[id(x)][1]))
+        top = max(s for _, s in held.values())
+        chosen = next(x for n in range(10**6) for x in [z for z in under(root) if depth_of(z) == n] if held[id(x)][1] >= top - 1e-12)
+        least, up = held[id(chosen)][0], chosen
+        while up is not None:
+            least, up = min(least, held[id(up)][0]), up.parent
+        taken = {id(chosen)}
+        todo = [root]
+        while todo:
+            x = todo.pop()
+            if id(x) in taken or not counted(x)[0] or held[id(x)][0] < least:
+                continue
+            best = max(held[id(y)][1] for y in under(x))
+            taken.add(id(next(z for n in range(10**6) for z in [y for y in under(x) if depth_of(y) == n] if held[id(z)][1] >= best - 1e-12)))
+            todo += kids(x)
+        words = []
+
+        def read(x, inside):
+            inside = inside or id(x) in taken
+            for y in x.items:
+                if isinstance(y, str):
+                    if inside:
+                        words.extend(y.split())
+                else:
+                    read(y, inside)
+
+        read(root, False)
+        assert extraction.main_text(page).split() == words
+
+
+def depth_of(x):
+    n = 0
+    while x.parent is not None:
+        x, n = x.parent, n + 1
+    return n
