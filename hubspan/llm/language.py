@@ -25,8 +25,9 @@ RIDGE = 1e-3
 #: Steepness of the map from margins to scores.
 STEEP = 6.0
 UNKNOWN = "und"
-#: A text of fewer bytes is too short for a floor of its margin; what is allowed below the least margin of a hundred labelled pieces.
-SHORTEST, SLACK = 16, 0.25
+#: A text of fewer bytes is too short for a floor of its margin. A floor lies SLACK below what all but a hundredth of labelled pieces reach, and at most at TOP: there, every
+#: language's own classifier says no.
+SHORTEST, SLACK, TOP = 16, 0.1, -0.03
 
 LETTER = re.compile(r"[^\W\d_]")
 ASCII_LETTER = re.compile(rb"[A-Za-z]")
@@ -169,8 +170,8 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_c
 def floors(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", docs_per_lang: int = DOCS_PER_LANG) -> list[float]:
     """The least margin that a text of a learned language is expected to have, for each number of bits of its length in bytes.
 
-    Labelled documents, at most `docs_per_lang` of each language, are cut to each length; the floor is what all but a hundredth of the pieces reach, less SLACK, and does not fall
-    with the length. Lengths that no document has, and those under SHORTEST bytes, have no floor.
+    Labelled documents, at most `docs_per_lang` of each language, are cut to each length; the floor is what all but a hundredth of the pieces reach, less SLACK, but no more than
+    TOP, and does not fall with the length. Lengths under SHORTEST bytes have no floor.
     """
     sent = docs.sparkSession.sparkContext.broadcast((model.langs, model.weights))
     levels = range(SHORTEST.bit_length(), PIECE.bit_length() + 1)
@@ -194,7 +195,7 @@ def floors(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text_col:
     out, now = [-np.inf] * (PIECE.bit_length() + 1), -np.inf
     for n in levels:
         own = found["margin"][found["level"] == n]
-        now = max(now, float(np.quantile(own, 0.01)) - SLACK) if len(own) else now
+        now = max(now, min(TOP, float(np.quantile(own, 0.01)) - SLACK)) if len(own) else now
         out[n] = now
     return out
 

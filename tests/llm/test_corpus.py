@@ -311,6 +311,78 @@ def test_quotas_never_exceed_room():
     assert sharding._quotas({(0, 1): 5, (1, 2): 4, (2, 0): 9}, [0, 0, 0]) == {(0, 1): 4, (1, 2): 4, (2, 0): 4}
 
 
+def slow_propagation(groups, caps, rounds=sharding.ROUNDS):
+    """The same rounds over plain dictionaries: {(group, shard): rows}."""
+    import struct
+
+    import xxhash
+
+    def digest(*values):
+        h = 42
+        for x, kind in values:
+            h = xxhash.xxh64_intdigest(struct.pack(f"<{kind}", x), seed=h)
+        return h - (1 << 64) if h >= 1 << 63 else h
+
+    k, shards = len(groups), len(caps)
+    chunks = max(k // sharding.CHUNK, min(k // 100, sharding.LEAST_CHUNKS)) + 1
+    now, before = {}, 0
+    for g in sorted(groups, key=lambda g: (digest((g, "q")) % chunks, digest((1, "i"), (g, "q")))):
+        for s in range(shards):
+            n = (before + groups[g] + shards - 1 - s) // shards - (before + shards - 1 - s) // shards
+            if n:
+                now[g, s] = n
+        before += groups[g]
+    for turn in range(rounds):
+        room = [c - sum(n for (_, s), n in now.items() if s == i) for i, c in enumerate(caps)]
+        fits = [r > 0 or max(room) <= 0 for r in room]
+        rank = {(g, s): (n, digest((turn, "i"), (g, "q"), (s, "i"))) for (g, s), n in now.items()}
+        wish = {}
+        for g, s in now:
+            own = [x for x in now if x[0] == g]
+            for some in ([x for x in own if fits[x[1]]], own):
+                best = max(some, key=lambda x: (rank[x], x[1]), default=None)
+                if best is not None and rank[best] > rank[g, s]:
+                    wish[g, s] = best[1]
+                    break
+        flows: dict = {}
+        for (g, s), t in sorted(wish.items()):
+            flows[s, t] = flows.get((s, t), 0) + now[g, s]
+        flows = dict(sorted(flows.items()))
+        quota = sharding._quotas(flows, room)
+        if not flows or not any(quota.values()):
+            break
+        after: dict = {x: n for x, n in now.items() if x not in wish}
+        used: dict = {}
+        for g, s in sorted(wish, key=lambda x: (int(math.log2(now[x])) * (1 << 40) + digest((x[0], "q")) % chunks, digest((turn, "i"), (x[0], "q")))):
+            t, n = wish[g, s], now[g, s]
+            gone = max(0, min(n, quota[s, t] - used.get((s, t), 0)))
+            used[s, t] = used.get((s, t), 0) + n
+            for x, m in (((g, t), gone), ((g, s), n - gone)):
+                if m:
+                    after[x] = after.get(x, 0) + m
+        now = after
+    return now
+
+
+@pytest.mark.parametrize("sizes", [[2] * 150, [40, 30, 9, 9, 5, 5, 4, 3, 3, 2, 2, 2], [700, 3, 2]])
+def test_propagation_equals_brute_force(spark, sizes):
+    rng = random.Random(len(sizes))
+    groups = {rng.randint(-(2**62), 2**62): n for n in sizes}
+    rows = sum(sizes) + 50
+    caps = [rows // 5 + (s < rows % 5) for s in range(5)]
+    df = spark.createDataFrame([*groups.items()], "g long, n long").repartition(3)
+    got = {(r.g, r.shard): r.n for r in sharding.propagate(df, caps).collect()}
+    assert got == slow_propagation(groups, caps)
+
+
+def test_long_texts_and_repeated_rows_in_shards(spark):
+    rows = [(1, "long " * 400_000, 0)] * 3 + [(None, None, 1)] * 40 + [(i, "x", 2) for i in range(20)]
+    df = spark.createDataFrame(rows, "id long, text string, slot int")
+    placed = sharding.shard(df, id_col="id")
+    got = checked_shards(df, placed)
+    assert sorted(r.size for r in got)[-3:] == [2_000_001] * 3 and sum(r.id is None for r in got) == 40
+
+
 def test_propagation_lowers_the_cut(spark):
     df = spark.createDataFrame([(i, str(i // 8)) for i in range(1600)], "doc_id long, text string")
     start, end = (sharding.cut_links(df, sharding.shard(df, rounds=r)).first() for r in (0, 12))
@@ -356,7 +428,7 @@ def test_stage_rejects_what_no_language_claims(spark):
     some = [r.text.split()[k : k + 6] for k, r in enumerate(docs[:200])]
     short = [" ".join(x) for x in some if len(x) == 6]
     rows = [(r.doc_id, r.text, r.lang) for r in docs] + [(10_000 + i, t, None) for i, t in enumerate(short)]
-    rows += [(20_000 + i, f(n), None) for i, (f, n) in enumerate((f, n) for f in (noise, greek) for n in (200, 900, 9000))] + [(None, docs[0].text, "en"), (30_000, "12 !!", None), (30_001, None, "en")]
+    rows += [(20_000 + i, f(n), None) for i, (f, n) in enumerate((f, n) for f in (noise, greek) for n in (900, 4000, 9000))] + [(None, docs[0].text, "en"), (30_000, "12 !!", None), (30_001, None, "en")]
     df = spark.createDataFrame([(*r, 1, 2) for r in rows], "doc_id long, text string, lang string, margin long, doc long")
     out = language.known_languages(spark, df, "")
     kept = {r.doc_id for r in out.collect()}
