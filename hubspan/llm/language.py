@@ -27,7 +27,9 @@ STEEP = 6.0
 UNKNOWN = "und"
 #: A text of fewer bytes is too short for a floor of its margin. A floor lies SLACK below what all but a hundredth of labelled pieces reach, and at most at TOP: there, every
 #: language's own classifier says no.
-SHORTEST, SLACK, TOP = 16, 0.1, -0.03
+SHORTEST, SLACK, TOP = 16, 0.15, -0.03
+#: Bytes of the stretches by which longer texts get a second hearing, about, and the margin that one of them needs.
+STRETCH, YES = 256, 0.05
 
 LETTER = re.compile(r"[^\W\d_]")
 ASCII_LETTER = re.compile(rb"[A-Za-z]")
@@ -232,8 +234,19 @@ def op9_language(spark, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.coalesce(remainder("doc_id", 5) == 0, F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
+def claimed(model: Classifier, least: list[float], texts: list[bytes]) -> list[bool]:
+    """Whether a text is in one of the learned languages: it has a letter, and the margin that texts of its length have, or else a stretch of it that some language's own classifier says yes to."""
+    lang, _, margin = model.predict(texts)
+    out = [g != UNKNOWN and x >= least[min(len(t).bit_length(), len(least) - 1)] for g, x, t in zip(lang, margin, texts, strict=True)]
+    for i, t in enumerate(texts):
+        if not out[i] and lang[i] != UNKNOWN and len(t) > STRETCH:
+            n = len(t) // STRETCH
+            out[i] = bool(model.scores([t[len(t) * k // n : len(t) * (k + 1) // n] for k in range(n)]).max() >= YES)
+    return out
+
+
 def known_languages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: documents go whose text has no letter, or is in none of the learned languages: no language's classifier gives it the margin that texts of its length have.
+    """Pipeline stage: documents go whose text has no letter, or is in none of the learned languages (see :func:`claimed`); texts that mix learned languages stay.
 
     The margins' floors are set on labelled documents that were not learned from (see :func:`floors`). If no language was learned, all rows stay. Columns may have any names; null
     ids and repeated rows are rows of their own.
@@ -241,9 +254,15 @@ def known_languages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = fit(docs.where(remainder("doc_id", 5) != 0))
     if not model.langs:
         return docs
-    least = F.array(*[F.lit(float(x)) for x in floors(docs.where(remainder("doc_id", 5) == 0), model)])
+    sent = spark.sparkContext.broadcast((model.langs, model.weights, floors(docs.where(remainder("doc_id", 5) == 0), model)))
+
+    def run(batches):
+        *parts, least = sent.value
+        m = Classifier(*parts)
+        for b in batches:
+            texts = texts_of(b.column(1))
+            kept = [ok for first in range(0, len(texts), 1000) for ok in claimed(m, least, texts[first : first + 1000])]
+            yield pa.RecordBatch.from_arrays([b.column(0).filter(pa.array(kept, pa.bool_()))], ["doc"])
+
     rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), "text")
-    found = identify(rows, model)
-    bits = F.when(F.octet_length("text") > 0, F.floor(F.log2(F.octet_length("text"))) + 1).otherwise(0)
-    floor = F.element_at(least, F.least(bits, F.lit(PIECE.bit_length())).cast("int") + 1)
-    return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("margin") >= floor)).select("doc.*")
+    return rows.mapInArrow(run, T.StructType([rows.schema["doc"]])).select("doc.*")

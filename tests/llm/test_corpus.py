@@ -428,13 +428,14 @@ def test_stage_rejects_what_no_language_claims(spark):
     some = [r.text.split()[k : k + 6] for k, r in enumerate(docs[:200])]
     short = [" ".join(x) for x in some if len(x) == 6]
     rows = [(r.doc_id, r.text, r.lang) for r in docs] + [(10_000 + i, t, None) for i, t in enumerate(short)]
+    rows += [(15_000 + i, " ".join(" ".join(r.text.split()[:120]) for r in (docs[i], docs[i + 200], docs[i + 400], docs[i + 600])), None) for i in range(60)]
     rows += [(20_000 + i, f(n), None) for i, (f, n) in enumerate((f, n) for f in (noise, greek) for n in (900, 4000, 9000))] + [(None, docs[0].text, "en"), (30_000, "12 !!", None), (30_001, None, "en")]
     df = spark.createDataFrame([(*r, 1, 2) for r in rows], "doc_id long, text string, lang string, margin long, doc long")
     out = language.known_languages(spark, df, "")
     kept = {r.doc_id for r in out.collect()}
     assert out.columns == df.columns and None in kept
     assert not any(i and i >= 20_000 for i in kept)
-    assert {r.doc_id for r in docs} <= kept and len({i for i in kept if i and 10_000 <= i < 20_000}) >= 0.99 * len(short)
+    assert {r.doc_id for r in docs} <= kept and {*range(15_000, 15_060)} <= kept and len({i for i in kept if i and 10_000 <= i < 15_000}) >= 0.99 * len(short)
 
 
 def test_kernel_equals_shared_grams_and_ridge_its_normal_equations():
