@@ -557,7 +557,7 @@ def sweep_k_dense(spark, d):
     """The same on a dense graph, that of nearest vectors."""
     e = held_graph(spark, d, "vec").edges
     h = hubs.select_hubs(e, fraction=0.025)
-    return _with_growth(spark, [_sweep_row(build_distance_index(e, k, h, stats=True), "k", k, k) for k in (2, 4, 6, 8)])
+    return _with_growth(spark, [_sweep_row(build_distance_index(e, k, h, stats=True), "k", k, k) for k in (4, 6, 8, 10)])
 
 
 @register("sweep_hubs")
