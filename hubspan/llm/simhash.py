@@ -242,6 +242,21 @@ def bands_of(shingles: np.ndarray, turns: tuple[np.ndarray, np.ndarray]) -> np.n
     return key
 
 
+def print_of(shingles: np.ndarray) -> int:
+    """64-bit SimHash of a set of shingles, signed; the empty set has 0."""
+    ones = np.unpackbits(shingles.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(shingles), bitorder="little").view("<i8")[0])
+
+
+def print_pairs(nodes: DataFrame, most: int = 2) -> DataFrame:
+    """Pairs (a, b) of nodes (fp, sim): those of equal SimHash with the least of them, and the least ones of SimHashes that lie within `most` bits by the grid of segment bit counts."""
+    least = cut(nodes.groupBy("sim").agg(F.min("fp").alias("least"), F.count(F.lit(1)).alias("n")))
+    same = nodes.join(least.where("n > 1"), "sim").where("fp <> least").select(F.col("least").alias("a"), F.col("fp").alias("b"))
+    left, right = (least.select(F.col("sim").alias(f"_{x}"), F.col("least").alias(f"_{x}_fp")) for x in "ab")
+    near = links(least.select(F.col("sim").alias("fp")), most).join(left, F.col("a") == F.col("_a")).join(right, F.col("b") == F.col("_b"))
+    return cut(same.unionByName(near.select(F.col("_a_fp").alias("a"), F.col("_b_fp").alias("b"))))
+
+
 def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs (a, b) whose shingle sets have the similarity LIKENESS, exactly."""
     left = pairs.join(sets.select(F.col("fp").alias("a"), F.col("shingles").alias("left")), "a")
@@ -291,7 +306,8 @@ def linked_in_band(fp: list[int], roots: list[int], sets: list[np.ndarray]) -> l
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component_id): groups of texts connected by a similarity of LIKENESS or more of their sets of word shingles; component_id is the group's smallest id.
 
-    Texts with equal sets are one node. Nodes that share a band are candidates: each is compared with the least of its band first, and then with those that are not yet in its
+    Texts with equal sets are one node. Nodes whose SimHashes of the sets lie within two bits are candidates, and for the likeness that needs more bits (most pairs of similarity
+    0.8 differ in 3 to 11) so are nodes that share a band: each is compared with the least of its band first, and then with those that are not yet in its
     group: pair by pair in a band of few, else within the task that holds the band, so the rows do not grow with the square of a group. Null and texts without words are one group. Ids are not null and do not repeat.
     """
     kind = docs.schema[id_col].dataType.simpleString()
@@ -299,25 +315,29 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     def run(batches):
         turns = _permutations()
         for b in batches:
-            fp, keys = [], []
+            fp, sims, keys = [], [], []
             for u in shingle_sets(texts_of(b.column(1))):
                 fp.append(xxhash.xxh3_64_intdigest(u.astype("<u8").tobytes()))
+                sims.append(print_of(u))
                 keys.append(signed(bands_of(u, turns)))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(signed(np.array(fp, dtype=np.uint64))), pa.array(keys, pa.list_(pa.int64()))], ["id", "fp", "keys"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(signed(np.array(fp, dtype=np.uint64))), pa.array(sims, pa.int64()), pa.array(keys, pa.list_(pa.int64()))], ["id", "fp", "sim", "keys"])
 
     def fetch(batches):
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([u.astype("<u8").tobytes() for u in shingle_sets(texts_of(b.column(1)))], pa.binary())], ["fp", "shingles"])
 
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    each = cut(texts.mapInArrow(run, f"id {kind}, fp long, keys array<long>"))
-    nodes = cut(each.groupBy("fp").agg(F.min("id").alias("least"), F.first("keys").alias("keys")))
+    each = cut(texts.mapInArrow(run, f"id {kind}, fp long, sim long, keys array<long>"))
+    nodes = cut(each.groupBy("fp").agg(F.min("id").alias("least"), F.first("sim").alias("sim"), F.first("keys").alias("keys")))
+    first = print_pairs(nodes.select("fp", "sim"))
     banded = nodes.select("fp", F.explode("keys").alias("key"))
     shared = banded.groupBy("key").agg(F.min("fp").alias("centre"), F.count(F.lit(1)).alias("n")).where("n > 1").select("key", "centre")
     members = cut(banded.join(shared, "key"))
-    wanted = members.select("fp").distinct().join(nodes.select("fp", "least"), "fp")
+    asked = members.select("fp").unionByName(first.select(F.col("a").alias("fp"))).unionByName(first.select(F.col("b").alias("fp")))
+    wanted = asked.distinct().join(nodes.select("fp", "least"), "fp")
     sets = cut(wanted.join(texts, F.col("least") == F.col("id")).select("fp", "text").mapInArrow(fetch, "fp long, shingles binary"))
-    found = cut(_alike(members.where("fp <> centre").select(F.col("centre").alias("a"), F.col("fp").alias("b")).distinct(), sets))
+    banded_pairs = members.where("fp <> centre").select(F.col("centre").alias("a"), F.col("fp").alias("b"))
+    found = cut(_alike(first.unionByName(banded_pairs).distinct(), sets))
     roots = connected_components(found)
     now = cut(members.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("key", "centre", "fp", F.coalesce("root", "fp").alias("root")))
     # Bands whose members are in one group need no more comparisons.

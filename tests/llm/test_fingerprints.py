@@ -295,3 +295,33 @@ def test_fingerprints_of_odd_tables(spark):
     rows = [(1, "aaa bbb"), (1, "aaa bbb"), (None, "ccc"), (None, None), (1, "ddd")]
     assert syncmers.edited_fingerprints(spark.createDataFrame(rows, "doc_id long, text string")).count() == 5
     assert syncmers.fingerprints(spark.createDataFrame(rows, "doc_id long, text string")).count() == 5
+
+
+def test_near_copies_are_linked_through_their_fingerprints(spark):
+    """The near-copy stage's candidates by SimHash are the pairs that brute force finds within two bits, up to connection."""
+    rng = random.Random(12)
+    base = [[f"w{rng.randrange(3000)}" for _ in range(400)] for _ in range(40)]
+    texts = []
+    for words in base:
+        for _ in range(4):
+            w = list(words)
+            w[rng.randrange(400)] = f"x{rng.randrange(50)}"
+            texts.append(" ".join(w))
+    sets = list(simhash.shingle_sets([t.encode() for t in texts]))
+    prints = [simhash.print_of(x) for x in sets]
+    for x, p in zip(sets, prints, strict=True):
+        slow = sum(1 << b for b in range(64) if 2 * sum((int(v) >> b) & 1 for v in x) > len(x))
+        assert p % 2**64 == slow
+    found = simhash.print_pairs(spark.createDataFrame(list(enumerate(prints)), "fp long, sim long")).collect()
+    n = len(prints)
+    near = {(i, j) for i in range(n) for j in range(i + 1, n) if ((prints[i] ^ prints[j]) % 2**64).bit_count() <= 2}
+    assert len(near) > 20
+
+    def groups(pairs):
+        root = list(range(n))
+        for a, b in pairs:
+            x, y = root[a], root[b]
+            root = [min(x, y) if r in (x, y) else r for r in root]
+        return root
+
+    assert groups([(r.a, r.b) for r in found]) == groups(near)
