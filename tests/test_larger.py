@@ -4,10 +4,33 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from hubspan.operators import baselines
 from hubspan.plans import relational
+from hubspan.sources.graph import normalize_edges
+from tests.graphs import random_graphs
 
 
 def test_sketches_of_many_small_sets_are_close(spark):
     edges = spark.range(20_000).select(F.col("id").alias("u"), F.explode(F.sequence(F.lit(0), F.lit(14))).alias("i")).select("u", (F.col("u") * 15 + F.col("i")).alias("v"), F.lit(4.0).alias("w"))
     found = relational.sketched(edges).groupBy("exact", "close").count().collect()
     assert [tuple(r) for r in found] == [(15, True, 20_000)]
+
+
+def _rows(df):
+    return sorted(tuple(r) for r in df.collect())
+
+
+def _some_edges(spark):
+    return normalize_edges(spark.createDataFrame(random_graphs(3, 14, 5), "u long, v long, w double")).localCheckpoint()
+
+
+def test_recursion_goes_beyond_a_row_limit(spark):
+    edges = _some_edges(spark)
+    some = spark.createDataFrame([(0,), (1003,)], "oid long")
+    want = _rows(baselines.multi_source(edges, some, 5))
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "20")
+    try:
+        assert _rows(baselines.closure_sql(edges, some, 5)) == want
+        assert spark.conf.get("spark.sql.cteRecursionRowLimit") == "20"
+    finally:
+        spark.conf.unset("spark.sql.cteRecursionRowLimit")
