@@ -34,3 +34,13 @@ def test_recursion_goes_beyond_a_row_limit(spark):
         assert spark.conf.get("spark.sql.cteRecursionRowLimit") == "20"
     finally:
         spark.conf.unset("spark.sql.cteRecursionRowLimit")
+
+
+def test_best_first_by_joins_is_the_search_in_a_task(spark, monkeypatch):
+    edges = _some_edges(spark)
+    some = spark.createDataFrame([(0,), (5,), (1003,), (77,)], "oid long")
+    for target in (None, 7):
+        want = _rows(baselines.sssp_bounded(edges, some, 7, target))
+        with monkeypatch.context() as m:
+            m.setattr(baselines, "LOCAL_EDGES", 10)
+            assert _rows(baselines.sssp_bounded(edges, some, 7, target)) == want
