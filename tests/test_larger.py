@@ -44,3 +44,12 @@ def test_best_first_by_joins_is_the_search_in_a_task(spark, monkeypatch):
         with monkeypatch.context() as m:
             m.setattr(baselines, "LOCAL_EDGES", 10)
             assert _rows(baselines.sssp_bounded(edges, some, 7, target)) == want
+
+
+def test_all_pairs_in_strips_and_by_joins(spark, monkeypatch):
+    edges = _some_edges(spark)
+    want = _rows(baselines.all_pairs(edges))
+    monkeypatch.setattr(baselines, "ROOM", 10)
+    assert _rows(baselines.all_pairs(edges)) == want
+    monkeypatch.setattr(baselines, "LOCAL_EDGES", 10)
+    assert _rows(baselines.all_pairs(edges)) == want
