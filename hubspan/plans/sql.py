@@ -15,7 +15,7 @@ def register_engine(spark: SparkSession, engine: Engine, t: float = 2.0) -> None
 
     They are plain SQL over the views (additive scores, ranks 1), so the planner sees through them. A null near_key means all objects of the label.
     """
-    if engine.index is None or engine.index.hubs_dist is None:
+    if engine.index is None or engine.index.hubs is None:
         raise ValueError("the functions need an index with hubs")
     index = engine.index
     for name, df in (("prox_objects", engine.objects), ("prox_edges", engine.edges), ("prox_dist", index.dist), ("prox_hubs_dist", index.hubs_dist)):

@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from hubspan.operators import baselines
+from hubspan.operators import baselines, hubs, query
+from hubspan.operators.index import build_distance_index
 from hubspan.plans import relational
 from hubspan.sources.graph import normalize_edges
 from tests.graphs import random_graphs
@@ -53,3 +54,18 @@ def test_all_pairs_in_strips_and_by_joins(spark, monkeypatch):
     assert _rows(baselines.all_pairs(edges)) == want
     monkeypatch.setattr(baselines, "LOCAL_EDGES", 10)
     assert _rows(baselines.all_pairs(edges)) == want
+
+
+def test_distances_over_more_hubs_than_a_matrix_has(spark, monkeypatch):
+    """All pairs of hubs are not made for a query that enters few of them."""
+    edges = _some_edges(spark)
+    some = hubs.select_hubs(edges, fraction=0.3).localCheckpoint()
+    plain = build_distance_index(edges, 8).dist.localCheckpoint()
+    find, near = (plain.select(F.col("u").alias("oid")).distinct().where(x).localCheckpoint() for x in ("oid % 2 = 0", "oid % 3 = 0"))
+    want = _rows(query.set_distances(build_distance_index(edges, 8, some), find, near))
+    monkeypatch.setattr(hubs, "LOCAL_HUBS", 2)
+    monkeypatch.setattr(hubs, "hub_matrix", lambda *a: 1 / 0)
+    index = build_distance_index(edges, 8, some)
+    for plan in ("auto", "clustered", "buffered", "shuffle", "pairs"):
+        assert _rows(query.set_distances(index, find, near, plan)) == want
+    assert len(want) > 50
