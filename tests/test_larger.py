@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from hubspan.operators import baselines, hubs, query
 from hubspan.operators.index import build_distance_index
-from hubspan.plans import relational
+from hubspan.plans import queries, relational
 from hubspan.sources.graph import normalize_edges
 from tests.graphs import random_graphs
 
@@ -69,3 +69,8 @@ def test_distances_over_more_hubs_than_a_matrix_has(spark, monkeypatch):
     for plan in ("auto", "clustered", "buffered", "shuffle", "pairs"):
         assert _rows(query.set_distances(index, find, near, plan)) == want
     assert len(want) > 50
+
+
+def test_cases_of_pairs_need_no_index(spark, sf, monkeypatch):
+    monkeypatch.setattr(queries, "held_index", lambda *a: 1 / 0)
+    assert queries.QUERIES["hub_pair_cases"](spark, sf).count() > 0
