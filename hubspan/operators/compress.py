@@ -176,6 +176,26 @@ def joined_from_blobs(blobs: DataFrame, k: float, flush: int = 2_000_000) -> Dat
     return blobs.select("u", "payload").mapInArrow(run, "u long, v long, w double").where(F.col("w") <= k).groupBy("u", "v").agg(F.min("w").alias("w"))
 
 
+def index_from_blobs(edges: DataFrame, k: float, hubs: DataFrame, turns: int | None = None):
+    """An index with hubs, its rounds (all that are needed, or `turns`) joined on coded lists: the hubs' own lists are kept but not crossed."""
+    from hubspan.operators.hubs import hub_matrix
+    from hubspan.operators.index import DistIndex, IndexStats, laid_out, rounds, tag_hubs
+
+    base = edges.where(F.col("w") <= k)
+    if turns is None:
+        turns = rounds(k, base.agg(F.coalesce(F.min("w"), F.lit(float(k)))).first()[0])
+    names = F.broadcast(hubs.select(F.col("oid").alias("_h")))
+    blobs = stored(compress(base), "blobs")
+    for _ in range(turns):
+        held = decompress(blobs.join(names, F.col("u") == F.col("_h"), "left_semi"))
+        crossed = joined_from_blobs(blobs.join(names, F.col("u") == F.col("_h"), "left_anti"), k)
+        blobs = stored(compress(crossed.unionByName(held).groupBy("u", "v").agg(F.min("w").alias("w"))), "blobs")
+    tagged = tag_hubs(decompress(blobs), hubs).where("not hu or hv")
+    rows = laid_out(tagged)
+    seeds = rows.join(names, F.col("u") == F.col("_h"), "left_semi").select("u", "v", "w")
+    return DistIndex(rows.select("u", "v", "w"), hubs, hub_matrix(seeds, hubs, k), k, IndexStats(), rows)
+
+
 def build_from_blobs(edges: DataFrame, k: float) -> DataFrame:
     """(u, payload): the whole plain index, built round by round on coded lists, which is all that is stored in between."""
     from hubspan.operators.index import rounds
