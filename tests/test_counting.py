@@ -3,8 +3,10 @@ from __future__ import annotations
 from collections import Counter
 
 import pytest
+from pyspark.sql import functions as F
 
-from hubspan.operators import counting
+from hubspan.operators import compress, counting, measures
+from hubspan.operators import hubs as hub_choice
 from hubspan.operators.index import build_distance_index
 from hubspan.sources.graph import normalize_edges
 from tests.graphs import random_graphs, true_distances
@@ -50,3 +52,22 @@ def test_classes_of_a_star_are_few(spark):
     assert f.index.dist.count() <= 8 * n
     found = {r["w"]: r["n"] for r in counting.histogram(f).collect()}
     assert found == {4.0: 6 * n, 8.0: n * (n - 1) + 4 * n + 2 * n, 12.0: 4 * n * (n - 1)}
+
+
+@pytest.mark.parametrize("how", [{"join": "list"}, {"join": "merge"}, {"build": compress.index_from_blobs}])
+def test_each_way_of_joining_counts_the_same(edges, monkeypatch, how):
+    monkeypatch.setattr(counting, "TUPLES", 2)
+    f = counting.folded_index(edges, K, **how)
+    found = {(r["kind_u"], r["kind_v"], round(r["w"], 6)): r["n"] for r in counting.pair_histogram(f).collect()}
+    assert f.index.hubs.count() and found == histogram_of(with_twins())
+
+
+def test_memory_of_many_hubs_is_counted(spark, edges, monkeypatch):
+    """With more hubs than one matrix takes, their distances are counted and not made."""
+    hubs = edges.select(F.col("u").alias("oid")).distinct().where("oid % 2 = 0")
+    monkeypatch.setattr(hub_choice, "LOCAL_HUBS", 3)
+    index = build_distance_index(edges, K, hubs)
+    want = sum(u % 2 == 0 and v % 2 == 0 for u, v in true_distances(with_twins(), K)) + hubs.count()
+    assert index.links is not None and callable(index.closure)
+    assert measures.hub_memory(index)["sparse_bytes"] == 24 * want and callable(index.closure)
+    assert measures.hub_memory_of(edges, hubs, K) == measures.hub_memory(index)
