@@ -8,6 +8,9 @@ from pyspark.sql import functions as F
 from hubspan.operators import compress, counting, measures
 from hubspan.operators import hubs as hub_choice
 from hubspan.operators.index import build_distance_index
+from hubspan.operators.keywords import Engine
+from hubspan.plans.queries import QUERIES
+from hubspan.plans.sql import register_engine
 from hubspan.sources.graph import normalize_edges
 from tests.graphs import random_graphs, true_distances
 
@@ -71,3 +74,43 @@ def test_memory_of_many_hubs_is_counted(spark, edges, monkeypatch):
     assert index.links is not None and callable(index.closure)
     assert measures.hub_memory(index)["sparse_bytes"] == 24 * want and callable(index.closure)
     assert measures.hub_memory_of(edges, hubs, K) == measures.hub_memory(index)
+
+
+def scores_of(find, near):
+    d = {**true_distances(with_twins(), K), **{(x, x): 0.0 for x in find}}
+    best = {}
+    for f, rf in find.items():
+        b = [rf * rn / (d[f, n] ** 2 if d[f, n] else 1.0) for n, rn in near.items() if (f, n) in d]
+        if b:
+            best[f] = round(sum(b), 9)
+    return best
+
+
+@pytest.mark.parametrize("tuples", [0, 2])
+def test_scores_by_class_are_those_of_each_object(spark, edges, monkeypatch, tuples):
+    monkeypatch.setattr(counting, "TUPLES", tuples)
+    f = counting.folded_index(edges, K)
+    ids = sorted({x for row in with_twins() for x in row[:2]})
+    find, near = {x: 1.0 if x % 5 else 0.5 for x in ids if x % 7}, {x: 1.0 / (1 + x % 3) for x in ids if x % 3 == 0}
+    sets = [spark.createDataFrame(list(x.items()), "oid long, rank double") for x in (find, near)]
+    assert {r["f"]: round(r["score"], 9) for r in counting.scored(f, *sets).collect()} == pytest.approx(scores_of(find, near), abs=1e-8)
+
+
+def test_sql_functions_over_a_folded_graph(spark, edges):
+    ids = sorted({x for row in with_twins() for x in row[:2]})
+    objects = spark.createDataFrame([(x, "a" if x % 3 else "b", str(x)) for x in ids], "oid long, label string, key string")
+    f = counting.folded_index(edges, K)
+    register_engine(spark, Engine(objects, edges, None, K), folded=f)
+    d = {**true_distances(with_twins(), K), **{(x, x): 0.0 for x in ids}}
+    for find, near in (("a", "b"), ("a", "a")):
+        got = {(r["f"], r["n"]): r["d"] for r in spark.sql(f"select * from set_distances('{find}', '{near}', null)").collect()}
+        assert got == {(u, v): w for (u, v), w in d.items() if ("a" if u % 3 else "b") == find and ("a" if v % 3 else "b") == near}
+
+
+def test_worked_examples_read_the_tables(spark, sf, tmp_path):
+    """The chain is that of the customers given: without any there is none."""
+    for name in ("region", "nation", "customer"):
+        rows = spark.read.parquet(f"{sf}/{name}.parquet")
+        (rows.limit(0) if name == "customer" else rows).write.parquet(f"{tmp_path}/{name}.parquet")
+    found = {r["name"]: r["value"] for r in QUERIES["worked_examples"](spark, str(tmp_path)).collect()}
+    assert found["chain up to 8"] == -1.0 and found["across two cuts"] is None and found["two at 2"] == 0.5
