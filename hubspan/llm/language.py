@@ -256,13 +256,15 @@ def known_languages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
         return docs
     sent = spark.sparkContext.broadcast((model.langs, model.weights, floors(docs.where(remainder("doc_id", 5) == 0), model)))
 
+    place = docs.columns.index("text")
+
     def run(batches):
         *parts, least = sent.value
         m = Classifier(*parts)
         for b in batches:
-            texts = texts_of(b.column(1))
+            texts = texts_of(b.column(0).field(place))
             kept = [ok for first in range(0, len(texts), 1000) for ok in claimed(m, least, texts[first : first + 1000])]
             yield pa.RecordBatch.from_arrays([b.column(0).filter(pa.array(kept, pa.bool_()))], ["doc"])
 
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), "text")
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"))
     return rows.mapInArrow(run, T.StructType([rows.schema["doc"]])).select("doc.*")

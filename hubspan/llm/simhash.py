@@ -24,6 +24,8 @@ STAGE_SHINGLE, LIKENESS = 5, 0.8
 BANDS, BAND = 32, 6
 #: Members of a band that are compared pair by pair in a join; more are compared within a task.
 FEW = 12
+#: Bytes of texts whose shingles are hashed at once, about.
+SET_BYTES = 1 << 20
 _FOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -207,7 +209,7 @@ def op4_simhash_groups(spark, sf_dir: str) -> DataFrame:
 
 def shingle_sets(texts: list[bytes], shingle: int = STAGE_SHINGLE):
     """The sorted distinct 64-bit hashes of each text's shingles of lower-cased words; a text of fewer words has one, of all of them, and one without words none."""
-    for first, last in slices(texts):
+    for first, last in slices(texts, SET_BYTES):
         joined, starts, ends, at = words_of(texts[first:last], NON_SPACE)
         h = span_hashes(np.frombuffer(joined, dtype=np.uint8), starts, ends)
         wide = np.zeros(max(len(h) - shingle + 1, 0), dtype=np.uint64)
@@ -257,6 +259,11 @@ def print_pairs(nodes: DataFrame, most: int = 2) -> DataFrame:
     return cut(same.unionByName(near.select(F.col("_a_fp").alias("a"), F.col("_b_fp").alias("b"))))
 
 
+def _held(cell: pa.Scalar) -> np.ndarray:
+    """A set where it lies in its batch, without a copy."""
+    return np.frombuffer(cell.as_buffer(), dtype="<u8")
+
+
 def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs (a, b) whose shingle sets have the similarity LIKENESS, exactly."""
     left = pairs.join(sets.select(F.col("fp").alias("a"), F.col("shingles").alias("left")), "a")
@@ -265,8 +272,8 @@ def _alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     def run(batches):
         for batch in batches:
             good = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                u, v = np.frombuffer(x, dtype="<u8"), np.frombuffer(y, dtype="<u8")
+            for x, y in zip(batch.column(2), batch.column(3), strict=True):
+                u, v = _held(x), _held(y)
                 shared = len(u) + len(v) - len(np.union1d(u, v)) if min(len(u), len(v)) >= LIKENESS * max(len(u), len(v)) else 0
                 good.append(shared >= LIKENESS * (len(u) + len(v) - shared))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(good, pa.bool_()))

@@ -325,3 +325,19 @@ def test_near_copies_are_linked_through_their_fingerprints(spark):
         return root
 
     assert groups([(r.a, r.b) for r in found]) == groups(near)
+
+
+def test_shingle_sets_hold_little():
+    """A Python worker that makes the pipeline's shingle sets holds some MB, however long its batch is."""
+    import tracemalloc
+
+    from hubspan.llm import kernels
+
+    text = b" ".join(b"w%d" % (i * 7919 % 100_003) for i in range(40_000))
+    kernels._powers.clear()
+    tracemalloc.start()
+    sizes = [len(u) for u in simhash.shingle_sets([text] * 24)]
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert sizes == [39_996] * 24 and 24 * len(text) > 6_000_000
+    assert peak < 60e6
