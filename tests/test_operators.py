@@ -373,3 +373,20 @@ def test_searches_go_as_far_as_the_cap(spark):
     assert baselines.multi_source(chain, ids(spark, [0]), 80).agg(F.max("d")).first()[0] == 80
     with pytest.raises(ValueError, match="too many"):
         baselines.all_pairs(chain, most=20)
+
+
+def test_nearest_vectors_are_block_products(spark, monkeypatch):
+    """All nearest neighbours as a brute force finds them, ties by id, over several blocks; no pair is a row of the plan."""
+    import numpy as np
+
+    monkeypatch.setattr(sources, "BLOCK", 20)
+    rng = np.random.default_rng(3)
+    rows = rng.integers(-2, 3, (70, 4)).astype(float)
+    v = spark.createDataFrame([(i, x) for i, x in enumerate(rows.tolist())], "vec_id long, embedding array<float>")
+    found = sources.knn_edges(v, 5)
+    assert "zip_with" not in found._jdf.queryExecution().optimizedPlan().toString()
+    norm = np.linalg.norm(rows, axis=1, keepdims=True)
+    unit = np.divide(rows, norm, out=np.zeros_like(rows), where=norm > 0)
+    cosine = np.round(unit @ unit.T, 9)
+    wanted = {(i, j, r + 1) for i in range(70) for r, j in enumerate(sorted((j for j in range(70) if j != i), key=lambda j, i=i: (-cosine[i, j], j))[:5])}
+    assert {(r.vec_id, r.other, r["rank"]) for r in found.collect()} == wanted
