@@ -114,3 +114,10 @@ def test_worked_examples_read_the_tables(spark, sf, tmp_path):
         (rows.limit(0) if name == "customer" else rows).write.parquet(f"{tmp_path}/{name}.parquet")
     found = {r["name"]: r["value"] for r in QUERIES["worked_examples"](spark, str(tmp_path)).collect()}
     assert found["chain up to 8"] == -1.0 and found["across two cuts"] is None and found["two at 2"] == 0.5
+
+
+def test_graph_edges_are_columnar(spark, sf):
+    """The edges of a named graph are kept as Parquet, which takes less disk than a checkpoint's rows."""
+    from hubspan.plans.engines import held_graph
+
+    assert all(f.endswith(".parquet") for f in held_graph(spark, sf, "org").edges.inputFiles()) and held_graph(spark, sf, "org").edges.inputFiles()
