@@ -22,6 +22,11 @@ def varint_bytes(x: Column) -> Column:
     return out
 
 
+def weight_bytes(w: Column) -> Column:
+    """Bytes of a weight: whole ones as a number, others in eight bytes behind a mark."""
+    return F.when((w == F.floor(w)) & (w < 1 << 40), varint_bytes(w.cast("long") * 2)).otherwise(F.lit(9))
+
+
 def gaps(edges: DataFrame) -> DataFrame:
     """(u, v, w, gap): the distance to the neighbour before, in order of id; the first neighbour's is its zigzag distance from u."""
     before = F.lag("v").over(Window.partitionBy("u").orderBy("v"))
@@ -32,9 +37,7 @@ def gaps(edges: DataFrame) -> DataFrame:
 
 def delta_bytes(edges: DataFrame) -> DataFrame:
     """(u, neighbours, bytes): what each list takes when coded: its length, and for each neighbour its gap and its weight (whole weights as a number, others in eight bytes)."""
-    whole = (F.col("w") == F.floor("w")) & (F.col("w") < 1 << 40)
-    weight = F.when(whole, varint_bytes(F.col("w").cast("long") * 2)).otherwise(F.lit(9))
-    rows = gaps(edges).select("u", (varint_bytes(F.col("gap")) + weight).alias("b"))
+    rows = gaps(edges).select("u", (varint_bytes(F.col("gap")) + weight_bytes(F.col("w"))).alias("b"))
     return rows.groupBy("u").agg(F.count(F.lit(1)).alias("neighbours"), F.sum("b").alias("b")).select("u", "neighbours", (F.col("b") + varint_bytes(F.col("neighbours"))).alias("bytes"))
 
 
@@ -45,8 +48,13 @@ def compressed_bytes(edges: DataFrame) -> int:
 
 
 def compression_report(index: DataFrame, edges: DataFrame) -> dict[str, float]:
-    raw, packed, base = RAW_EDGE * edges.count(), compressed_bytes(index), compressed_bytes(edges)
-    return {"raw_input": raw, "raw_index": RAW_EDGE * index.count(), "index_to_raw_input": packed / raw, "index_to_compressed_input": packed / base, "compressed_input_to_raw": base / raw}
+    return report_of(index.count(), compressed_bytes(index), edges)
+
+
+def report_of(entries: int, packed: int, edges: DataFrame) -> dict[str, float]:
+    """The same from the index's entries and their coded bytes."""
+    raw, base = RAW_EDGE * edges.count(), compressed_bytes(edges)
+    return {"raw_input": raw, "raw_index": RAW_EDGE * entries, "index_to_raw_input": packed / raw, "index_to_compressed_input": packed / base, "compressed_input_to_raw": base / raw}
 
 
 def _widths(x: np.ndarray) -> np.ndarray:

@@ -121,3 +121,33 @@ def test_graph_edges_are_columnar(spark, sf):
     from hubspan.plans.engines import held_graph
 
     assert all(f.endswith(".parquet") for f in held_graph(spark, sf, "org").edges.inputFiles()) and held_graph(spark, sf, "org").edges.inputFiles()
+
+
+def test_coded_lists_are_sized_without_the_pairs(spark, monkeypatch):
+    """Entries and bytes of the plain index's coded lists, with many hubs, few and none; weights that are not whole, twins, a part apart."""
+    import random
+
+    from hubspan.operators import compress, counting
+    from hubspan.operators.index import build_distance_index
+    from hubspan.sources.graph import normalize_edges
+
+    rng = random.Random(4)
+    pairs = [(16 * i + 3, 16 * rng.randrange(3) + 2, 4.0) for i in range(20)] + [(16 * i + 6, 16 * rng.randrange(20) + 3, rng.choice([2.0, 3.5])) for i in range(60)]
+    pairs += [(2, 18, 3.0), (18, 34, 100.0), (16 * 500 + 6, 16 * 501 + 6, 1.5), (16 * 501 + 6, 16 * 90 + 3, 70.0)]
+    edges = normalize_edges(spark.createDataFrame(pairs, "u long, v long, w double"))
+    plain = build_distance_index(edges, 80).dist
+    wanted = plain.count(), compress.compressed_bytes(plain)
+    for tuples in (0.2, 2, 1000):
+        monkeypatch.setattr(counting, "TUPLES", tuples)
+        assert counting.list_bytes(counting.folded_index(edges, 80)) == wanted
+    monkeypatch.undo()
+    short = build_distance_index(edges, 9).dist
+    monkeypatch.setattr(counting, "TUPLES", 2)
+    assert counting.list_bytes(counting.folded_index(edges, 9)) == (short.count(), compress.compressed_bytes(short))
+
+
+def test_report_of_coded_lists_makes_no_plain_index(spark, sf, monkeypatch):
+    from hubspan.plans import queries
+
+    monkeypatch.setattr(queries, "held_index", lambda *a: (_ for _ in ()).throw(AssertionError("a plain index")))
+    assert queries.QUERIES["compression_report"](spark, sf).count() == 5
