@@ -123,6 +123,23 @@ def test_graph_edges_are_columnar(spark, sf):
     assert all(f.endswith(".parquet") for f in held_graph(spark, sf, "org").edges.inputFiles()) and held_graph(spark, sf, "org").edges.inputFiles()
 
 
+def test_an_index_leaves_no_round_behind(spark):
+    """Of what the rounds store only the index itself stays."""
+    import os
+
+    from hubspan.scratch import shared_dir
+
+    rows = [(16 * (i % 7) + 2, 16 * i + 3, 4.0) for i in range(60)] + [(16 * (i % 60) + 3, 16 * i + 6, 4.0) for i in range(200)]
+    edges = normalize_edges(spark.createDataFrame(rows, "u long, v long, w double"))
+    assert edges.count() == 2 * len(set(rows))
+    tables = lambda: {os.path.join(at, d) for at, ds, _ in os.walk(shared_dir(spark).removeprefix("file:")) for d in ds if d.startswith("rdd-") or "-" in d and "=" not in d}
+    before = tables()
+    index = build_distance_index(edges, 12.0, spark.createDataFrame([(16 * i + 2,) for i in range(7)], "oid long"))
+    left = {os.path.basename(x).split("-")[0] for x in tables() - before}
+    assert left == {"dist"}
+    assert index.dist.count() and index.hubs_dist.count() == 7
+
+
 def test_coded_lists_are_sized_without_the_pairs(spark, monkeypatch):
     """Entries and bytes of the plain index's coded lists, with many hubs, few and none; weights that are not whole, twins, a part apart."""
     import random
