@@ -123,6 +123,24 @@ def test_graph_edges_are_columnar(spark, sf):
     assert all(f.endswith(".parquet") for f in held_graph(spark, sf, "org").edges.inputFiles()) and held_graph(spark, sf, "org").edges.inputFiles()
 
 
+@pytest.mark.parametrize("tuples", [0, 2, 1000])
+def test_pairs_are_made_of_lists(spark, edges, monkeypatch, tuples):
+    """Every pair once, at its distance, with lists cut into small blocks; the plan has no aggregate or join after the pairs are made."""
+    monkeypatch.setattr(counting, "TUPLES", tuples)
+    monkeypatch.setattr(counting, "BLOCK", 4)
+    monkeypatch.setattr(counting, "TASK_PAIRS", 100)
+    found = counting.expanded(counting.folded_index(edges, K))
+    rows = found.collect()
+    assert len(rows) == len({(r["u"], r["v"]) for r in rows})
+    assert {(r["u"], r["v"]): round(r["w"], 6) for r in rows} == {p: round(w, 6) for p, w in true_distances(with_twins(), K).items()}
+
+
+def test_rows_of_small_caps_are_stored_nowhere(spark, sf):
+    """The only exchange moves lists; pairs come after it."""
+    plan = QUERIES["dist_hub_k8"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Aggregate" not in plan and "Join" not in plan and plan.count("Exchange") == 1 and plan.index("Generate") < plan.index("Exchange")
+
+
 def test_an_index_leaves_no_round_behind(spark):
     """Of what the rounds store only the index itself stays."""
     import os
