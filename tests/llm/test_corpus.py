@@ -715,3 +715,33 @@ def test_stages_of_odd_tables(spark, tmp_path):
 
 def test_run(spark):
     assert corpus_pipeline.run(spark, SF).count() > 0 and [n for n, _ in corpus_pipeline.STAGES] == ["language_id", "near_dedup", "decontamination", "mixing", "sharding"]
+
+
+def test_gates_are_those_of_the_plain_recursion():
+    """All steps' gates are kept in one array, as a step-by-step recursion makes them; gates that saturate overflow nothing."""
+    import warnings
+
+    import numpy as np
+
+    from hubspan.llm import gru
+
+    rng = np.random.Generator(np.random.PCG64(3))
+    p, n = gru.start(np.arange(gru.WORDS, dtype=np.float64)), gru.HIDDEN
+    ids, fresh = rng.integers(0, gru.WORDS, (6, 5)), rng.random((6, 5)) < 0.2
+    sigmoid = lambda x: 1 / (1 + np.exp(-np.clip(x, -80, 80)))
+    for scale in (1, 400):
+        p["bias"] = (rng.standard_normal(3 * n) * scale).astype(np.float32)
+        h = rng.standard_normal((5, n)).astype(np.float32)
+        with warnings.catch_warnings():
+            warnings.simplefilter("error")
+            states, last, (before, gates, ghn) = gru.forward(p, ids, fresh, h, keep=True)
+        assert before.shape == ghn.shape == (6, n, 5) and gates.shape == (6, 3 * n, 5)
+        for i in range(6):
+            h = np.where(fresh[i][:, None], 0, h)
+            assert np.allclose(before[i].T, h, atol=1e-4)
+            x, y = p["embed"][ids[i]] @ p["in"] + p["bias"], h @ p["rec"]
+            z, r = sigmoid(x[:, :n] + y[:, :n]), sigmoid(x[:, n : 2 * n] + y[:, n : 2 * n])
+            c = np.tanh(x[:, 2 * n :] + r * y[:, 2 * n :])
+            h = c + z * (h - c)
+            assert np.allclose(gates[i].T, np.concatenate([z, r, c], axis=1), atol=1e-4) and np.allclose(states[i], h, atol=1e-4)
+        assert np.allclose(last, h, atol=1e-4)
