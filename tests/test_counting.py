@@ -1,11 +1,12 @@
 from __future__ import annotations
 
+import math
 from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
 
-from hubspan.operators import compress, counting, measures
+from hubspan.operators import compress, counting, keywords, measures
 from hubspan.operators import hubs as hub_choice
 from hubspan.operators.index import build_distance_index
 from hubspan.operators.keywords import Engine
@@ -96,6 +97,40 @@ def test_scores_by_class_are_those_of_each_object(spark, edges, monkeypatch, tup
     assert {r["f"]: round(r["score"], 9) for r in counting.scored(f, *sets).collect()} == pytest.approx(scores_of(find, near), abs=1e-8)
 
 
+@pytest.mark.parametrize("tuples", [0, 2])
+@pytest.mark.parametrize("how", ["additive", "maximum", "beliefs"])
+def test_search_on_a_folded_graph_makes_no_pairs(spark, edges, monkeypatch, how, tuples):
+    """The scores of a search are those of each pair's bond, but no distance of a pair of the sets is made."""
+    monkeypatch.setattr(counting, "TUPLES", tuples)
+    monkeypatch.setattr(keywords, "set_distances", None)
+    monkeypatch.setattr(keywords, "set_distances_online", None)
+    monkeypatch.setattr(counting.scores, "bonds", None)
+    f = counting.folded_index(edges, K)
+    ids = sorted({x for row in with_twins() for x in row[:2]})
+    find, near = {x: 0.5 if x % 5 else 0.25 for x in ids if x % 7}, {x: 1.0 / (1 + x % 3) for x in ids if x % 3 < 2}
+    d = {**true_distances(with_twins(), K), **{(x, x): 0.0 for x in find}}
+    make = {"additive": sum, "maximum": max, "beliefs": lambda b: 1 - math.prod(1 - x for x in b)}[how]
+    bonds = {x: [rf * rn / (d[x, n] ** 2 or 1.0) for n, rn in near.items() if (x, n) in d] for x, rf in find.items()}
+    objects = spark.createDataFrame([(x, "vertex", str(x)) for x in ids], "oid long, label string, key string")
+    sets = [spark.createDataFrame(list(x.items()), "oid long, rank double") for x in (find, near)]
+    found = keywords.find_near(Engine(objects, edges, None, K, folded=f), *sets, how, k_top=None)
+    assert {r["oid"]: r["score"] for r in found.collect()} == pytest.approx({x: make(b) if b else 0.0 for x, b in bonds.items()}, abs=1e-8)
+
+
+def test_objects_with_near_ones_of_their_own_are_counted(spark):
+    """Each of many vertices on one hub has a Near object of its own: rows grow with the vertices, not with the pairs of both sets."""
+    n = 400
+    rows = [(1, 16 * i, 4.0) for i in range(1, n + 1)] + [(16 * i, 16 * (n + i) + 2, 4.0) for i in range(1, n + 1)]
+    f = counting.folded_index(normalize_edges(spark.createDataFrame(rows, "u long, v long, w double")), 12.0)
+    find, near = (spark.range(1, n + 1).select((16 * F.col("id") + at).alias("oid"), F.lit(1.0).alias("rank")) for at in (0, 16 * n + 2))
+    made, of = [], counting._near_counts
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(counting, "_near_counts", lambda *x: made.append(of(*x)) or made[0])
+        found = {r["f"]: r["score"] for r in counting.scored(f, find, near, "beliefs").collect()}
+    assert found == pytest.approx({16 * i: 1 - (15 / 16) * (143 / 144) ** (n - 1) for i in range(1, n + 1)})
+    assert made[0].count() <= 3 * n
+
+
 def test_sql_functions_over_a_folded_graph(spark, edges):
     ids = sorted({x for row in with_twins() for x in row[:2]})
     objects = spark.createDataFrame([(x, "a" if x % 3 else "b", str(x)) for x in ids], "oid long, label string, key string")
