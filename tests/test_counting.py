@@ -221,3 +221,21 @@ def test_report_of_coded_lists_makes_no_plain_index(spark, sf, monkeypatch):
 
     monkeypatch.setattr(queries, "held_index", lambda *a: (_ for _ in ()).throw(AssertionError("a plain index")))
     assert queries.QUERIES["compression_report"](spark, sf).count() == 5
+
+
+def test_long_lists_of_classes_are_never_read_in_batches(spark, monkeypatch):
+    """What is stored as Parquet has the lists of twins; those of classes would come in batches of thousands that a task must hold."""
+    n, longest, of = 60, [], counting.stored
+
+    def watched(df, name):
+        made = of(df, name)
+        longest.extend(made.agg(F.max(F.size(c))).first()[0] or 0 for c, kind in made.dtypes if kind.startswith("array"))
+        return made
+
+    rows = [(1, 16 * i, 4.0) for i in range(1, n + 1)] + [(16 * i, 16 * (n * j + i), 4.0) for i in range(1, n + 1) for j in (1, 2)]
+    f = counting.folded_index(normalize_edges(spark.createDataFrame(rows, "u long, v long, w double")), 8.0)
+    monkeypatch.setattr(counting, "BLOCK", 16)
+    monkeypatch.setattr(counting, "stored", watched)
+    found = counting.expanded(f)
+    assert {r["w"]: r["count"] for r in found.groupBy("w").count().collect()} == {4.0: 6 * n, 8.0: n * (n - 1) + 4 * n + 2 * n}
+    assert max(longest) == 2
