@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+import zlib
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +29,7 @@ UNKNOWN = "und"
 #: A text of fewer bytes is too short for a floor of its margin. A floor lies SLACK below what all but a hundredth of labelled pieces reach, and at most at TOP: there, every
 #: language's own classifier says no.
 SHORTEST, SLACK, TOP = 16, 0.15, -0.03
+STEP = 1e-5
 #: Bytes of the stretches by which longer texts get a second hearing, about, and the margin that one of them needs.
 STRETCH, YES = 256, 0.05
 
@@ -169,11 +171,12 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_c
     return Classifier.fit([bytes(r[0]) for r in found], [r[1] for r in found])
 
 
-def floors(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text_col: str = "text", label_col: str = "lang", docs_per_lang: int = DOCS_PER_LANG) -> list[float]:
+def floors(docs: DataFrame, model: Classifier, text_col: str = "text", label_col: str = "lang") -> list[float]:
     """The least margin that a text of a learned language is expected to have, for each number of bits of its length in bytes.
 
-    Labelled documents, at most `docs_per_lang` of each language, are cut to each length; the floor is what all but a hundredth of the pieces reach, less SLACK, but no more than
-    TOP, and does not fall with the length. Lengths under SHORTEST bytes have no floor.
+    Every document with a learned label is cut to each length that it has, at a place that its text gives; the floor is what all but a hundredth of the pieces reach, less SLACK, but
+    no more than TOP, and does not fall with the length. Lengths under SHORTEST bytes have no floor. Margins are rounded down to steps of STEP and counted, so the driver gets a row
+    for each step that occurs at a length, however many documents there are.
     """
     sent = docs.sparkSession.sparkContext.broadcast((model.langs, model.weights))
     levels = range(SHORTEST.bit_length(), PIECE.bit_length() + 1)
@@ -181,27 +184,38 @@ def floors(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text_col:
     def run(batches):
         m = Classifier(*sent.value)
         for b in batches:
-            pieces, level = [], []
-            for i, t in enumerate(texts_of(b.column(0))):
-                for n in levels:
-                    size = 1 << (n - 1)
-                    if len(t) >= size:
-                        at = (i * 7919) % (len(t) - size + 1)
-                        pieces.append(t[at : at + size])
-                        level.append(n)
-            margin = m.scores(pieces).max(axis=1) if pieces else np.empty(0)
-            yield pa.RecordBatch.from_arrays([pa.array(level, pa.int32()), pa.array(margin, pa.float64())], ["level", "margin"])
-
-    known = docs.where(F.col(label_col).isin(model.langs))
-    found = _sample(known, id_col, text_col, label_col, docs_per_lang).select("text").mapInArrow(run, "level int, margin double").toPandas()
+            texts = texts_of(b.column(0))
+            for first in range(0, len(texts), 1000):
+                pieces, level = [], []
+                for t in texts[first : first + 1000]:
+                    at = zlib.crc32(t)
+                    for n in levels:
+                        size = 1 << (n - 1)
+                        if len(t) >= size:
+                            place = at % (len(t) - size + 1)
+                            pieces.append(t[place : place + size])
+                            level.append(n)
+                margin = m.scores(pieces).max(axis=1) if pieces else np.empty(0)
+                yield pa.RecordBatch.from_arrays([pa.array(level, pa.int32()), pa.array(np.floor(margin / STEP).astype(np.int64), pa.int64())], ["level", "step"])
+
+    known = docs.where(F.col(label_col).isin(model.langs) & F.col(text_col).isNotNull())
+    found = known.select(text_col).mapInArrow(run, "level int, step long").groupBy("level", "step").agg(F.count(F.lit(1)).alias("n")).toPandas()
     out, now = [-np.inf] * (PIECE.bit_length() + 1), -np.inf
     for n in levels:
-        own = found["margin"][found["level"] == n]
-        now = max(now, min(TOP, float(np.quantile(own, 0.01)) - SLACK)) if len(own) else now
+        own = found[found["level"] == n].sort_values("step")
+        now = max(now, min(TOP, counted_quantile(own["step"].to_numpy() * STEP, own["n"].to_numpy(), 0.01) - SLACK)) if len(own) else now
         out[n] = now
     return out
 
 
+def counted_quantile(values: np.ndarray, counts: np.ndarray, q: float) -> float:
+    """The quantile (as numpy's, between the two nearest) of values in order, each of which occurs a number of times."""
+    ends = np.cumsum(counts)
+    place = q * (int(ends[-1]) - 1)
+    low, high = (values[np.searchsorted(ends, at, side="right")] for at in (int(np.floor(place)), int(np.ceil(place))))
+    return float(low + (high - low) * (place - np.floor(place)))
+
+
 def identify(docs: DataFrame, model: Classifier, text_col: str = "text") -> DataFrame:
     """The rows with lang_pred, score and margin: the language of every whole text, how sure it is (0 to 1), and the largest margin that a language's own classifier gives.
 
@@ -248,7 +262,7 @@ def claimed(model: Classifier, least: list[float], texts: list[bytes]) -> list[b
 def known_languages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents go whose text has no letter, or is in none of the learned languages (see :func:`claimed`); texts that mix learned languages stay.
 
-    The margins' floors are set on labelled documents that were not learned from (see :func:`floors`). If no language was learned, all rows stay. Columns may have any names; null
+    The margins' floors are set on all labelled documents of the fifth that is not learned from (see :func:`floors`). If no language was learned, all rows stay. Columns may have any names; null
     ids and repeated rows are rows of their own.
     """
     model = fit(docs.where(remainder("doc_id", 5) != 0))

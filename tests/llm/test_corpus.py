@@ -745,3 +745,25 @@ def test_gates_are_those_of_the_plain_recursion():
             h = c + z * (h - c)
             assert np.allclose(gates[i].T, np.concatenate([z, r, c], axis=1), atol=1e-4) and np.allclose(states[i], h, atol=1e-4)
         assert np.allclose(last, h, atol=1e-4)
+
+
+def test_floors_count_every_document(spark):
+    """No document is left out, wherever it lies: a few of very many decide the lowest hundredth, and another layout gives the same floors."""
+    model = language.Classifier(["x"], np.zeros((language.BITS, 1), dtype=np.float32))
+    row = np.zeros(language.BITS, dtype=np.float32)
+    language.presence(b"b" * 16, row)
+    model.weights[row > 0] = -1.0
+    texts = [("b" if i % 50 == 0 else "a") * 16 for i in range(3000)]
+    docs = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts)], "doc_id long, text string, lang string")
+    seen, margins = [], model.scores([t.encode() for t in texts]).max(axis=1)
+    want = min(language.TOP, float(np.quantile(margins, 0.01)) - language.SLACK)
+    for d in (docs, docs.repartition(7, "text").orderBy(F.desc("doc_id"))):
+        seen.append(language.floors(d, model))
+    assert seen[0] == seen[1] and seen[0][5] == pytest.approx(want, abs=2 * language.STEP) and want < -1
+    counted = language.counted_quantile(np.array([1.0, 2.0, 5.0]), np.array([1, 2, 98]), 0.01)
+    assert counted == pytest.approx(np.quantile([1.0] + [2.0] * 2 + [5.0] * 98, 0.01))
+    read = []
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(language, "_sample", lambda *x: read.append(x))
+        language.floors(docs, model)
+    assert not read
